@@ -7,10 +7,15 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, mixing, secrets
+from . import chat, mixing, neardup, secrets
 from .common import table
 
 
+def op2_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    groups = neardup.group(table(spark, sf_dir, "documents"))
+    return groups.select(F.col("d_id").alias("doc_id"), F.col("d_n").alias("n_shingles"), "component_id", F.col("d_id").eqNullSafe(F.col("component_id")).alias("kept"))
+
+
 def op6_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.render(chat.collapse(table(spark, sf_dir, "conversations")))
 
@@ -27,4 +32,4 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {"op6_chat": op6_chat, "op8_secrets": op8_secrets, "op9_mixing": op9_mixing}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {"op2_neardup": op2_neardup, "op6_chat": op6_chat, "op8_secrets": op8_secrets, "op9_mixing": op9_mixing}

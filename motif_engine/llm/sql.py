@@ -27,4 +27,17 @@ p AS (SELECT conv_id, unnest(range(0, CAST((len(turns) + 1023) // 1024 AS BIGINT
 SELECT conv_id, CAST(part AS BIGINT) AS part, CAST(len(turns[part * 1024 + 1:part * 1024 + 1024]) AS BIGINT) AS n_turns, array_to_string(turns[part * 1024 + 1:part * 1024 + 1024], '') AS rendered FROM p
 """
 
-SQL: dict[str, str] = {"op6_chat": CHAT, "op9_mixing": MIXING}
+NEARDUP = f"""
+WITH RECURSIVE w AS (SELECT doc_id, {sql_words("translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')")} AS ws FROM documents),
+s AS (SELECT doc_id, list_sort(list_distinct(CASE WHEN len(ws) = 0 THEN [] WHEN len(ws) < 5 THEN [array_to_string(ws, ' ')]
+  ELSE list_transform(range(1, len(ws) - 3), lambda i: array_to_string(ws[i:i + 4], ' ')) END)) AS sh FROM w),
+c AS (SELECT sh, min(doc_id) AS cls, len(sh) AS n FROM s WHERE len(sh) > 0 GROUP BY sh),
+u AS (SELECT cls, n, unnest(sh) AS g FROM c),
+e AS (SELECT a.cls AS x, b.cls AS y FROM u a JOIN u b ON a.g = b.g AND a.cls <> b.cls GROUP BY a.cls, b.cls, a.n, b.n HAVING 100 * count(*) >= 85 * (a.n + b.n - count(*))),
+r(x, y) AS (SELECT cls, cls FROM c UNION SELECT r.x, e.y FROM r JOIN e ON r.y = e.x),
+m AS (SELECT x, min(y) AS component_id FROM r GROUP BY x)
+SELECT s.doc_id, CAST(len(s.sh) AS BIGINT) AS n_shingles, coalesce(m.component_id, s.doc_id) AS component_id, s.doc_id = coalesce(m.component_id, s.doc_id) AS kept
+FROM s LEFT JOIN c ON s.sh = c.sh LEFT JOIN m ON m.x = c.cls
+"""
+
+SQL: dict[str, str] = {"op2_neardup": NEARDUP, "op6_chat": CHAT, "op9_mixing": MIXING}
