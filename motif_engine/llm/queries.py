@@ -7,8 +7,14 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, mixing, neardup, secrets
-from .common import table
+from . import chat, langid, mixing, neardup, secrets, toxicity
+from .common import bucket_of, table
+
+
+def op1_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    found = langid.predict(docs, langid.train(docs))
+    return found.select(F.col("x_id").alias("doc_id"), (bucket_of(F.col("x_id"), 4) == 2).alias("held_out"), "lang_pred", "score")
 
 
 def op2_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -32,4 +38,10 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {"op2_neardup": op2_neardup, "op6_chat": op6_chat, "op8_secrets": op8_secrets, "op9_mixing": op9_mixing}
+def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    found = toxicity.score(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
+    return found.select(F.col("x_id").alias("doc_id"), (bucket_of(F.col("x_id"), 5) == 0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"), "worst_start", "worst_end", "worst_score")
+
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {"op1_langid": op1_langid, "op2_neardup": op2_neardup, "op6_chat": op6_chat, "op8_secrets": op8_secrets, "op9_mixing": op9_mixing, "op10_toxicity": op10_toxicity}
