@@ -55,3 +55,10 @@ def joined(parts: Iterable[str]) -> str:
 
 
 LETTER = re.compile(r"[^\W\d_]")
+
+
+def sample_rows(df: DataFrame, id_column: str, most: int) -> DataFrame:
+    """About ``most`` rows (all, if there are fewer): those whose id's digest is low. One pass, no shuffle, reruns agree."""
+    n = df.count()
+    number = F.conv(F.substring(digest(col(id_column)), 1, 8), 16, 10).cast("long") / F.lit(4294967296.0)
+    return df.filter(number < F.lit(min(1.0, most / n))) if n > most else df

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, langid, mixing, neardup, secrets, toxicity
+from . import chat, langid, mixing, neardup, pieces, pii, secrets, toxicity
 from .common import bucket_of, table
 
 
@@ -22,10 +22,20 @@ def op2_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return groups.select(F.col("d_id").alias("doc_id"), F.col("d_n").alias("n_shingles"), "component_id", F.col("d_id").eqNullSafe(F.col("component_id")).alias("kept"))
 
 
+def op5_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = pieces.encode(table(spark, sf_dir, "documents"), pieces.PieceModel.load(pieces.default_model()))
+    return found.withColumnRenamed("x_id", "doc_id")
+
+
 def op6_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.render(chat.collapse(table(spark, sf_dir, "conversations")))
 
 
+def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return pii.scan(docs, pii.train(docs))
+
+
 def op8_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return secrets.scan(docs, secrets.train(docs))
@@ -44,4 +54,4 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select(F.col("x_id").alias("doc_id"), (bucket_of(F.col("x_id"), 5) == 0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"), "worst_start", "worst_end", "worst_score")
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {"op1_langid": op1_langid, "op2_neardup": op2_neardup, "op6_chat": op6_chat, "op8_secrets": op8_secrets, "op9_mixing": op9_mixing, "op10_toxicity": op10_toxicity}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {"op1_langid": op1_langid, "op2_neardup": op2_neardup, "op5_pieces": op5_pieces, "op6_chat": op6_chat, "op7_pii": op7_pii, "op8_secrets": op8_secrets, "op9_mixing": op9_mixing, "op10_toxicity": op10_toxicity}
