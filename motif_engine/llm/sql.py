@@ -40,4 +40,12 @@ SELECT s.doc_id, CAST(len(s.sh) AS BIGINT) AS n_shingles, coalesce(m.component_i
 FROM s LEFT JOIN c ON s.sh = c.sh LEFT JOIN m ON m.x = c.cls
 """
 
-SQL: dict[str, str] = {"op2_neardup": NEARDUP, "op6_chat": CHAT, "op9_mixing": MIXING}
+ANN = """
+WITH v AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings),
+n AS (SELECT vec_id, e, sqrt(list_dot_product(e, e)) AS norm FROM v),
+p AS (SELECT q.vec_id AS query_id, c.vec_id, list_dot_product(q.e, c.e) / (q.norm * c.norm) AS score FROM n q JOIN n c ON q.vec_id % 50 = 0 AND q.vec_id <> c.vec_id),
+r AS (SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank, vec_id, score FROM p)
+SELECT query_id, rank, vec_id, score FROM r WHERE rank <= 5
+"""
+
+SQL: dict[str, str] = {"op4_ann": ANN, "op2_neardup": NEARDUP, "op6_chat": CHAT, "op9_mixing": MIXING}
