@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import ann, chat, langid, mixing, neardup, pieces, pii, secrets, toxicity
+from . import ann, chat, langid, media, mixing, neardup, pieces, pii, secrets, toxicity
 from .common import bucket_of, table
 
 
@@ -22,6 +22,12 @@ def op2_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return groups.select(F.col("d_id").alias("doc_id"), F.col("d_n").alias("n_shingles"), "component_id", F.col("d_id").eqNullSafe(F.col("component_id")).alias("kept"))
 
 
+def op3_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The tables hold no images, so every vector of ``embeddings`` is drawn as one, with an edited copy."""
+    found = media.copies(media.render(table(spark, sf_dir, "embeddings")))
+    return found.withColumnRenamed("x_id", "image_id")
+
+
 def op4_ann(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ann.search(table(spark, sf_dir, "embeddings"))
 
@@ -58,4 +64,4 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select(F.col("x_id").alias("doc_id"), (bucket_of(F.col("x_id"), 5) == 0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"), "worst_start", "worst_end", "worst_score")
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {"op1_langid": op1_langid, "op2_neardup": op2_neardup, "op4_ann": op4_ann, "op5_pieces": op5_pieces, "op6_chat": op6_chat, "op7_pii": op7_pii, "op8_secrets": op8_secrets, "op9_mixing": op9_mixing, "op10_toxicity": op10_toxicity}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {"op1_langid": op1_langid, "op2_neardup": op2_neardup, "op3_media": op3_media, "op4_ann": op4_ann, "op5_pieces": op5_pieces, "op6_chat": op6_chat, "op7_pii": op7_pii, "op8_secrets": op8_secrets, "op9_mixing": op9_mixing, "op10_toxicity": op10_toxicity}
