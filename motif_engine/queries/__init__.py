@@ -4,8 +4,12 @@ from __future__ import annotations
 
 
 def graph_queries() -> dict:
-    return {}
+    from .graph import QUERIES
+
+    return QUERIES
 
 
 def graph_sql() -> dict:
-    return {}
+    from .sql import SQL
+
+    return SQL
