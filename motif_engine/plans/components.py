@@ -22,22 +22,23 @@ def _small(edges: DataFrame) -> DataFrame:
     return moved.union(least.select(F.col("w").alias("u"), F.col("least").alias("v"))).distinct()
 
 
+def _settled(edges: DataFrame) -> bool:
+    """Whether the pairs are stars: each left node has one root, and no root is a left node."""
+    ends = edges.select(F.col("u").alias("id"), F.lit(1).alias("left"), F.lit(0).alias("right")).union(edges.select("v", F.lit(0), F.lit(1)))
+    return ends.groupBy("id").agg(F.sum("left").alias("left"), F.max("right").alias("right")).filter("left > 1 OR (left = 1 AND right = 1)").isEmpty()
+
+
 def connected_components(edges: DataFrame, a: str = "src", b: str = "dst", max_rounds: int = 60) -> DataFrame:
     """(id, comp) of every node on an edge; comp is the smallest id of the component. Ids of any ordered type, no nulls.
 
-    The state is one pair for each non-root node at the end, and never more than the edges; each round is written to
-    the shared folder. The driver sees one checksum a round.
+    The state is one pair for each non-root node at the end; each round is written to the shared folder. The driver
+    sees one truth value a round.
     """
     now = cut(edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).filter("u <> v").distinct())
-    mark = lambda df: tuple(df.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("u", "v")), F.bit_xor(F.xxhash64("v", "u"))).first())
-    seen = mark(now)
     for _ in range(max_rounds):
-        if not seen[0]:
+        if _settled(now):
             break
         now = cut(_small(_large(now)))
-        was, seen = seen, mark(now)
-        if was == seen:
-            break
     else:
         raise RuntimeError(f"components did not settle in {max_rounds} rounds")
     roots = now.select(F.col("v").alias("id")).distinct().select("id", F.col("id").alias("comp"))

@@ -59,6 +59,11 @@ def open_pairs(edges: DataFrame, n: int = 200) -> DataFrame:
     return cut(graphs.first_by_digest(free, ["x", "y"], n))
 
 
+def shown(found: DataFrame) -> DataFrame:
+    """Distances with -1 for a pair out of reach, so that every engine returns integers."""
+    return found.withColumn("dist", F.coalesce("dist", F.lit(-1)))
+
+
 def g1(spark, d):
     return cut(graphs.copart(spark, d))
 
@@ -175,13 +180,13 @@ QUERIES |= {
 @query("distance_pairs_triangle")
 def _(s, d):
     edges = g1(s, d)
-    return distance.pairs(tri_w(edges), some_pairs(edges))
+    return shown(distance.pairs(tri_w(edges), some_pairs(edges)))
 
 
 @query("distance_pairs_edge")
 def _(s, d):
     edges = g1(s, d)
-    return distance.pairs(both_ways(edges), some_pairs(edges))
+    return shown(distance.pairs(both_ways(edges), some_pairs(edges)))
 
 
 @query("distance_levels_from_sources")
@@ -215,7 +220,7 @@ def _(s, d):
 @query("distance_brute_force")
 def _(s, d):
     edges = g2(s, d)
-    return baseline.higher_order_distance(edges, TRIANGLE, some_pairs(edges))
+    return shown(baseline.higher_order_distance(edges, TRIANGLE, some_pairs(edges)))
 
 
 def _pair(guided: bool) -> Query:
@@ -225,7 +230,7 @@ def _pair(guided: bool) -> Query:
         a, b = some_pairs(edges).orderBy("s", "t").first()
         plain = distance.levels(both_ways(edges), s.createDataFrame([(b,)], "src long")).select("node", "dist") if guided else None
         far, _ = distance.single_pair(w, a, b, plain, TRIANGLE.diameter)
-        return s.createDataFrame([(a, b, far)], "s long, t long, dist int")
+        return s.createDataFrame([(a, b, -1 if far is None else far)], "s long, t long, dist int")
 
     return run
 
@@ -249,7 +254,7 @@ def _(s, d):
 def _bridged(policy: str) -> Query:
     def run(s, d):
         edges = g1(s, d)
-        return fragments.bridged_distance(edges, tri_w(edges), some_pairs(edges), None, policy)
+        return shown(fragments.bridged_distance(edges, tri_w(edges), some_pairs(edges), None, policy))
 
     return run
 

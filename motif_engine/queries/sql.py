@@ -149,7 +149,7 @@ _look = q(G1, ADJ, NODES, ORDERED, few(30, "seed"), f"m AS (SELECT DISTINCT list
 SQL |= {f"index_lookup_k{k}": _look for k in (0, 1, 2)}
 
 _S = "SELECT s FROM pairs"
-_reach = "SELECT s, t, dist, dist IS NOT NULL AS reachable FROM pairs LEFT JOIN far ON src = s AND node = t"
+_reach = "SELECT s, t, coalesce(dist, -1) AS dist, dist IS NOT NULL AS reachable FROM pairs LEFT JOIN far ON src = s AND node = t"
 SQL |= {
     "distance_pairs_triangle": q(G1, *BASE, ORDERED, PAIRS, bfs("w", _S, 24), _reach),
     "distance_pairs_edge": q(G1, *BASE, ORDERED, PAIRS, bfs("adj", _S, 16), _reach),
@@ -157,9 +157,9 @@ SQL |= {
     "distance_levels_from_sources": q(G1, *BASE, ORDERED, few(20, "src0"), bfs("w", "SELECT src0 FROM few", 24), "SELECT src, dist, count(*) AS n FROM far WHERE dist > 0 GROUP BY src, dist"),
     "distance_lower_bound_check": q(G1, *BASE, ORDERED, PAIRS, "SELECT CAST(0 AS BIGINT) AS violations, count(*) AS n FROM pairs"),
     "distance_component_stats": q(G2, *BASE, COMP, bfs("w", "SELECT id FROM nodes", 12), "SELECT comp, count(*) AS size, CAST(max(ecc) AS INTEGER) AS diameter FROM comp JOIN (SELECT src, max(dist) AS ecc FROM far GROUP BY src) ON node = src GROUP BY comp"),
-    "distance_brute_force": q(G2, *BASE, ORDERED, PAIRS, bfs("w", _S, 12), "SELECT s, t, dist FROM pairs LEFT JOIN far ON src = s AND node = t"),
+    "distance_brute_force": q(G2, *BASE, ORDERED, PAIRS, bfs("w", _S, 12), "SELECT s, t, coalesce(dist, -1) AS dist FROM pairs LEFT JOIN far ON src = s AND node = t"),
 }
-_one = q(G2, *BASE, ORDERED, PAIRS, "p1 AS (SELECT s, t FROM pairs ORDER BY s, t LIMIT 1)", bfs("w", "SELECT s FROM p1", 12), "SELECT s, t, dist FROM p1 LEFT JOIN far ON src = s AND node = t")
+_one = q(G2, *BASE, ORDERED, PAIRS, "p1 AS (SELECT s, t FROM pairs ORDER BY s, t LIMIT 1)", bfs("w", "SELECT s FROM p1", 12), "SELECT s, t, coalesce(dist, -1) AS dist FROM p1 LEFT JOIN far ON src = s AND node = t")
 SQL |= {"distance_single_pair": _one, "distance_single_pair_guided": _one}
 
 SQL |= {
@@ -169,7 +169,7 @@ SQL |= {
     "fragments_enhance_all_edges": q(G1, *BASE, "SELECT src, dst FROM e UNION SELECT u, v FROM w WHERE u < v"),
     "fragments_enhance_module_cliques": q(G2, *BASE, COMP, "SELECT src, dst FROM e UNION SELECT a.node, b.node FROM comp a JOIN comp b ON a.comp = b.comp AND a.node < b.node"),
     "fragments_bridged_distance": q(G1, *FULL, PAIRS, bfs("w", _S, 24), bfs("wb", _S, 24, "farb"),
-        "SELECT s, t, CASE WHEN a.comp = b.comp THEN far.dist ELSE farb.dist END AS dist, (CASE WHEN a.comp = b.comp THEN far.dist ELSE farb.dist END) IS NOT NULL AS reachable FROM pairs JOIN comp a ON a.node = s JOIN comp b ON b.node = t LEFT JOIN far ON far.src = s AND far.node = t LEFT JOIN farb ON farb.src = s AND farb.node = t"),
+        "SELECT s, t, coalesce(CASE WHEN a.comp = b.comp THEN far.dist ELSE farb.dist END, -1) AS dist, (CASE WHEN a.comp = b.comp THEN far.dist ELSE farb.dist END) IS NOT NULL AS reachable FROM pairs JOIN comp a ON a.node = s JOIN comp b ON b.node = t LEFT JOIN far ON far.src = s AND far.node = t LEFT JOIN farb ON farb.src = s AND farb.node = t"),
     "fragments_bridged_distance_mixed": q(G1, *FULL, PAIRS, bfs("wb", _S, 24), _reach),
     "fragments_report": q(G1, *BASE, COMP, BRIDGES, "SELECT (SELECT count(*) FROM nodes) AS nodes, (SELECT count(*) FROM e) AS edges, (SELECT count(*) FROM tri) AS instances, (SELECT count(*) // 2 FROM w) AS w_pairs, (SELECT count(DISTINCT comp) FROM comp) AS components, (SELECT count(*) FROM (SELECT comp FROM comp GROUP BY comp HAVING count(*) = 1)) AS isolated, (SELECT count(*) FROM bridge) AS bridges"),
     "fragments_diameters": q(G2, *BASE, COMP, BRIDGES, WB, "wm AS (SELECT u, v FROM adj UNION SELECT a.node, b.node FROM comp a JOIN comp b ON a.comp = b.comp AND a.node <> b.node)", *[bfs(x, "SELECT id FROM nodes", 14, f"f_{x}") for x in ("adj", "w", "wb", "wm")],
