@@ -27,7 +27,7 @@ MARK = "▁"
 #: Lengths of pieces too short to have three last characters.
 SHORT = (2, 1)
 #: Pair checks and encoded words that a worker remembers.
-MOST_PAIRS, MOST_WORDS = 1_000_000, 300_000
+MOST_PAIRS, MOST_WORDS = 200_000, 100_000
 
 
 @dataclass
@@ -205,8 +205,6 @@ class Encoder:
 
     def __call__(self, texts: list[str | None]) -> list[list[int]]:
         cut = [marked_words(t) if t else [] for t in texts]
-        if len(self.known) > MOST_WORDS:
-            self.known.clear()
         fresh = set().union(*cut).difference(self.known)
         self.known.update(self.model.encode_words(list(fresh)))
         known = self.known
@@ -216,11 +214,14 @@ class Encoder:
             for w in words:
                 ids += known[w]
             out.append(ids)
+        if len(known) > MOST_WORDS:  # the words met first stay, which the frequent ones are among
+            for w in fresh:
+                del known[w]
         return out
 
 
 #: Texts that share one walk.
-AT_ONCE = 1024
+AT_ONCE = 512
 
 
 def default_model() -> str:
