@@ -157,7 +157,7 @@ def fit(texts: list[str], labels: list[int], *, epochs: int = 200, rate: float =
     return SentenceModel(float(bias), {f: round(float(weight[i]), 4) for f, i in feature_id.items() if abs(weight[i]) >= drop_below})
 
 
-def train(docs: DataFrame, labels: DataFrame, *, id_col="doc_id", text_col="text", label_col="toxic", holdout_mod: int = 5, holdout: int = 0, per_label: int = 1800, **options) -> SentenceModel:
+def train(docs: DataFrame, labels: DataFrame, *, id_col="doc_id", text_col="text", label_col="toxic", holdout_mod: int = 5, holdout: int = 0, per_label: int = 800, **options) -> SentenceModel:
     """Fit on at most ``per_label`` labelled documents of each label: those first by digest of the id, held-out ids left out.
 
     Labels other than 0 and 1 are left out; an id with both counts as 1.
