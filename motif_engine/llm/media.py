@@ -1,16 +1,18 @@
 """Cropped and edited copies of images by local descriptors.
 
 Corners are found at several scales, each gets an orientation from its patch's intensity centroid, and 256 comparisons
-of smoothed pixel pairs, turned by that orientation, make its descriptor. Descriptors of different images meet in eight
-hash tables over 32 of the bits each; a meeting counts if the full Hamming distance is small. Two images are linked if
-enough of their meetings agree on scale, turn and shift.
+of smoothed pixel pairs, turned by that orientation, make its descriptor. Descriptors of different images meet in four
+hash tables over 64 of the bits each; a meeting counts if the Hamming distance over a sample of all bits is small. Two
+images are linked if enough of their meetings agree on scale, turn and shift.
 
-Byte-equal images become one class first. In a table's bucket of a few images all pairs are formed; in a larger one
-every image is paired with the bucket's most met image only, so that a group of copies costs a pair for each copy.
+Byte-equal images share a name, the first 60 bits of their SHA-256, so that no image is shuffled. A table's entries are dealt by key and sorted, and
+each entry is paired with the first one of its key and with the three before it: all pairs of a small bucket, and a few
+for each copy of a large one, in a stream that holds no bucket in memory.
 """
 
 from __future__ import annotations
 
+import hashlib
 import struct
 import zlib
 from collections.abc import Iterator
@@ -26,13 +28,13 @@ from .common import col, need
 
 SCALES = (1.0, 0.75)
 #: Corners kept for each scale and image, the strongest first: part of what a descriptor set is.
-CORNERS = 32
+CORNERS = 14
 HALF = 9  # half a patch
-TABLES, BITS = 8, 256
-#: Largest Hamming distance of a meeting, meetings that must agree, and the shift (pixels) that counts as one.
-DISTANCE, VOTES, SHIFT = 48, 5, 6
-#: Buckets up to this many images form all pairs.
-SMALL = 4
+TABLES, BITS = 4, 256
+#: Bits of the sample and its largest Hamming distance; meetings that must agree; the shift (pixels) that counts as one.
+SAMPLE, DISTANCE, VOTES, SHIFT = 31, 6, 5, 6
+#: Entries before one that it is paired with.
+BACK = 3
 
 
 def decode(data: bytes | None) -> np.ndarray | None:
@@ -182,64 +184,91 @@ def describe(images: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np
 
 def _described(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        ids = batch.column(0)
+        seen: set[int] = set()
         for i in range(0, batch.num_rows, 128):
             shapes: dict[tuple[int, int], list[tuple[int, np.ndarray]]] = {}
-            for j, data in enumerate(batch.column(1).slice(i, 128).to_pylist(), i):
-                image = decode(data)
+            for data in batch.column(0).slice(i, 128).to_pylist():
+                name = int(hashlib.sha256(data).hexdigest()[:15], 16) if data else None
+                image = decode(data) if name is not None and name not in seen else None
                 if image is not None:
-                    shapes.setdefault(image.shape, []).append((j, image))
+                    seen.add(name)
+                    shapes.setdefault(image.shape, []).append((name, image))
             for same in shapes.values():
                 which, y, x, level, turn, bits = describe(np.stack([im for _, im in same]))
-                rows = np.array([j for j, _ in same])[which] if len(which) else np.zeros(0, np.int64)
-                words = bits.view(">u8").astype(np.uint64).view(np.int64).reshape(-1, 4)
-                chunk = bits.view(">u4").astype(np.int64).reshape(-1, TABLES)
-                lists = lambda v, k: pa.ListArray.from_arrays(np.arange(0, len(v) * k + 1, k, dtype=np.int32), pa.array(v.reshape(-1)))
-                yield pa.RecordBatch.from_arrays([ids.take(pa.array(rows)), pa.array(y), pa.array(x), pa.array(level.astype(np.int32)), pa.array(turn.astype(np.int32)), lists(words, 4), lists(chunk, TABLES)], ["m_class", "y", "x", "level", "turn", "words", "chunks"])
+                names = np.array([j for j, _ in same], np.int64)[which]
+                words = bits.view(">u8").astype(np.uint64).view(np.int64).reshape(-1, TABLES)
+                sample = (np.unpackbits(bits, axis=1)[:, 3 :: BITS // SAMPLE][:, :SAMPLE].astype(np.int64) << np.arange(SAMPLE)).sum(axis=1)
+                at = np.rint(y).astype(np.int64) % 4096 << 20 | np.rint(x).astype(np.int64) % 4096 << 8 | level << 5 | turn
+                packed = sample << 32 | at
+                yield pa.RecordBatch.from_arrays([pa.array(words.T.reshape(-1)), pa.array(np.tile(names, TABLES)), pa.array(np.tile(packed, TABLES))], ["key", "m_id", "point"])
+
+
+def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows sorted by key -> a_id, a_point, b_id, b_point of entries that share a key and not the image."""
+    held = (np.zeros(0, np.int64),) * 3
+    lead: tuple[int, int, int] | None = None
+    for batch in batches:
+        key, who, point = (np.concatenate([h, c.to_numpy()]) for h, c in zip(held, batch.columns, strict=True))
+        old = len(held[0])
+        if len(key) == old:
+            continue
+        fresh = np.ones(len(key), bool)
+        fresh[1:] = key[1:] != key[:-1]
+        first = np.maximum.accumulate(np.where(fresh, np.arange(len(key)), 0))
+        lead_who, lead_point = who[first], point[first]
+        if lead is not None:
+            same = key == lead[0]
+            lead_who[same], lead_point[same] = lead[1], lead[2]
+        out = [(lead_who[old:], lead_point[old:], who[old:], point[old:])]
+        for back in range(1, BACK + 1):
+            i = np.arange(max(old, back), len(key))
+            i = i[key[i] == key[i - back]]
+            out.append((who[i - back], point[i - back], who[i], point[i]))
+        a, ap, b, bp = (np.concatenate(x) for x in zip(*out, strict=True))
+        far = np.bitwise_count((ap ^ bp).view(np.uint64) >> np.uint64(32))
+        ok = (a != b) & (far <= DISTANCE)
+        swap = (a > b)[ok]
+        a, ap, b, bp = a[ok], ap[ok], b[ok], bp[ok]
+        yield pa.RecordBatch.from_arrays([pa.array(np.where(swap, b, a)), pa.array(np.where(swap, bp, ap)), pa.array(np.where(swap, a, b)), pa.array(np.where(swap, ap, bp))], ["a", "a_point", "b", "b_point"])
+        lead = (int(key[-1]), int(lead_who[-1]), int(lead_point[-1]))
+        held = tuple(v[-BACK:] for v in (key, who, point))
 
 
 def links(classes: DataFrame) -> DataFrame:
-    """classes(m_class binary, m_image binary) -> a, b, votes: pairs of classes that enough agreeing meetings link."""
-    points = cut(classes.mapInArrow(_described, "m_class binary, y double, x double, level int, turn int, words array<long>, chunks array<long>"))
-    spread = points.select("m_class", "y", "x", "level", "turn", "words", F.posexplode("chunks").alias("table", "chunk"))
-    sizes = spread.groupBy("table", "chunk").agg(F.approx_count_distinct("m_class").alias("n"), F.min("m_class").alias("low"), F.max("m_class").alias("high")).filter("low <> high").select(F.col("table").alias("t2"), F.col("chunk").alias("c2"), "n")
-    shared = cut(spread.join(sizes, (F.col("table") == F.col("t2")) & (F.col("chunk") == F.col("c2"))).drop("t2", "c2"))
-    weight = shared.groupBy("m_class").agg(F.count(F.lit(1)).alias("weight")).withColumnRenamed("m_class", "w_class")
-    centre = shared.join(weight, F.col("m_class") == F.col("w_class")).groupBy("table", "chunk").agg(F.max_by("m_class", F.struct("weight", "m_class")).alias("centre")).withColumnRenamed("table", "t3").withColumnRenamed("chunk", "c3")
-    right = shared.join(centre, (F.col("table") == F.col("t3")) & (F.col("chunk") == F.col("c3"))).select(*[F.col(c).alias(f"r_{c}") for c in ("m_class", "y", "x", "level", "turn", "words", "table", "chunk", "n")], "centre")
-    lead = right.filter((F.col("r_n") <= SMALL) | (F.col("r_m_class") == F.col("centre")))
-    apart = lambda k: F.bit_count(F.element_at("words", k).bitwiseXOR(F.element_at("r_words", k)))
-    met = shared.join(lead, (F.col("table") == F.col("r_table")) & (F.col("chunk") == F.col("r_chunk")) & (F.col("m_class") != F.col("r_m_class")) & ((F.col("n") > SMALL) | (F.col("m_class") < F.col("r_m_class"))))
-    near = met.filter(apart(1) + apart(2) + apart(3) + apart(4) <= DISTANCE)
-    flip = F.col("m_class") > F.col("r_m_class")
-    side = lambda name, first: F.when(flip == F.lit(not first), F.col(name)).otherwise(F.col(f"r_{name}"))
-    pairs = near.select(*[side(c, True).alias(f"a_{c}") for c in ("m_class", "y", "x", "level", "turn")], *[side(c, False).alias(f"b_{c}") for c in ("m_class", "y", "x", "level", "turn")]).distinct()
+    """classes(m_image binary) -> a, b, votes: names of images that enough agreeing meetings link; equal images share a name."""
+    entries = classes.mapInArrow(_described, "key long, m_id long, point long")
+    dealt = entries.repartition(F.col("key")).sortWithinPartitions("key", "m_id", "point")
+    pairs = dealt.mapInArrow(_meet, "a long, a_point long, b long, b_point long").distinct()
+    y = lambda p: F.shiftright(F.col(p), 20).bitwiseAND(F.lit(4095))
+    x = lambda p: F.shiftright(F.col(p), 8).bitwiseAND(F.lit(4095))
+    level = lambda p: F.shiftright(F.col(p), 5).bitwiseAND(F.lit(7))
+    turn = lambda p: F.col(p).bitwiseAND(F.lit(31))
     grid = F.explode(F.array(F.lit(0.0), F.lit(SHIFT / 2)))
     votes = pairs.withColumn("off", grid).groupBy(
-        "a_m_class", "b_m_class", (F.col("a_level") - F.col("b_level")).alias("scale"), F.pmod(F.round((F.col("a_turn") - F.col("b_turn")) / 2), F.lit(_TURNS // 2)).alias("turned"), "off",
-        F.floor((F.col("a_y") - F.col("b_y") + F.col("off")) / SHIFT).alias("dy"), F.floor((F.col("a_x") - F.col("b_x") + F.col("off")) / SHIFT).alias("dx"),
-    ).agg(F.count_distinct("a_y", "a_x", "a_level").alias("votes"))
-    return votes.filter(F.col("votes") >= VOTES).groupBy(F.col("a_m_class").alias("a"), F.col("b_m_class").alias("b")).agg(F.max("votes").alias("votes"))
+        "a", "b", (level("a_point") - level("b_point")).alias("scale"), F.pmod(F.round((turn("a_point") - turn("b_point")) / 2), F.lit(_TURNS // 2)).alias("turned"), "off",
+        F.floor((y("a_point") - y("b_point") + F.col("off")) / SHIFT).alias("dy"), F.floor((x("a_point") - x("b_point") + F.col("off")) / SHIFT).alias("dx"),
+    ).agg(F.count_distinct(F.col("a_point").bitwiseAND(F.lit(0xFFFFFFE0))).alias("votes"))
+    return votes.filter(F.col("votes") >= VOTES).groupBy("a", "b").agg(F.max("votes").alias("votes"))
 
 
 def copies(images: DataFrame, *, id_col="image_id", data_col="image") -> DataFrame:
     """x_id, component_id (smallest id of the group), n_links (linked classes), one row per row of ``images``.
 
     Null, empty and undecodable images, and images without corners, are alone unless byte-equal to another. Null images
-    are not equal to each other. Repeated rows are byte-equal copies.
+    are not equal to each other. Repeated rows are byte-equal copies. Coordinates are kept modulo 4096 pixels.
     """
     need(images, id_col, data_col)
-    marked = cut(images.select(col(id_col).alias("x_id"), F.unhex(F.substring(F.sha2(col(data_col), 256), 1, 32)).alias("m_class")))
-    firsts = marked.filter("m_class IS NOT NULL").groupBy("m_class").agg(F.min("x_id").alias("first"))
-    held = images.select(col(id_col).alias("x_id"), col(data_col).alias("m_image")).join(firsts, F.col("x_id").eqNullSafe(F.col("first"))).select("m_class", "m_image")
-    whole = held.filter(F.unhex(F.substring(F.sha2("m_image", 256), 1, 32)) == F.col("m_class")).groupBy("m_class").agg(F.any_value("m_image").alias("m_image"))
-    found = cut(links(whole))
-    comps = connected_components(found, "a", "b").select(F.col("id").alias("k_id"), "comp")
+    name = F.conv(F.substring(F.sha2(col(data_col), 256), 1, 15), 16, 10).cast("long")
+    marked = cut(images.select(col(id_col).cast("long").alias("x_id"), name.alias("m_id")))
+    firsts = marked.filter("m_id IS NOT NULL").groupBy("m_id").agg(F.min("x_id").alias("first"))
+    found = cut(links(images.select(col(data_col).alias("m_image"))))
+    comps = connected_components(found, "a", "b").select(F.col("id").alias("k_id"), F.col("comp").alias("k_comp"))
     degree = found.select(F.col("a").alias("g_id")).union(found.select("b")).groupBy("g_id").agg(F.count(F.lit(1)).alias("n_links"))
-    named = firsts.join(comps, F.col("m_class") == F.col("k_id"), "left").join(degree, F.col("m_class") == F.col("g_id"), "left").select("m_class", "first", F.coalesce("comp", "m_class").alias("comp"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
+    named = firsts.join(comps, F.col("m_id") == F.col("k_id"), "left").join(degree, F.col("m_id") == F.col("g_id"), "left").select("m_id", "first", F.coalesce("k_comp", "m_id").alias("comp"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
     least = named.groupBy("comp").agg(F.min("first").alias("component_id")).withColumnRenamed("comp", "l_comp")
-    answer = named.join(least, F.col("comp") == F.col("l_comp")).select(F.col("m_class").alias("n_class"), "component_id", "n_links")
-    return marked.join(answer, F.col("m_class") == F.col("n_class"), "left").select("x_id", F.when(F.col("m_class").isNull(), F.col("x_id")).otherwise(F.col("component_id")).alias("component_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
+    answer = named.join(least, F.col("comp") == F.col("l_comp")).select(F.col("m_id").alias("n_id"), "component_id", "n_links")
+    out = marked.join(answer, F.col("m_id") == F.col("n_id"), "left")
+    return out.select("x_id", F.when(F.col("m_id").isNull(), F.col("x_id")).otherwise(F.col("component_id")).alias("component_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
 
 
 def render(vectors: DataFrame, *, id_col="vec_id", vec_col="embedding", side: int = 16, tile: int = 6) -> DataFrame:
