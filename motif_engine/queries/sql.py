@@ -198,11 +198,11 @@ SQL |= {
 
 
 def _walks(length: int) -> list[str]:
-    out = ["k0 AS (SELECT DISTINCT x AS root, x AS at, CAST(1 AS BIGINT) AS n FROM pairs)"]
-    return out + [f"k{i} AS (SELECT root, v AS at, CAST(sum(n) AS BIGINT) AS n FROM k{i - 1} JOIN adj ON u = at GROUP BY root, v)" for i in range(1, length + 1)]
+    out = ["k0 AS (SELECT DISTINCT x AS root, x AS pos_, CAST(1 AS BIGINT) AS n FROM pairs)"]
+    return out + [f"k{i} AS (SELECT root, v AS pos_, CAST(sum(n) AS BIGINT) AS n FROM k{i - 1} JOIN adj ON u = pos_ GROUP BY root, v)" for i in range(1, length + 1)]
 
 
-SQL["links_katz_walk"] = scored(G1, ADJ, OPEN, *_walks(4), "SELECT x, y, sum(s) AS score FROM (" + " UNION ALL ".join(f"SELECT x, y, n * pow(0.01, {i - 1}) AS s FROM pairs JOIN k{i} ON root = x AND at = y" for i in range(1, 5)) + ") GROUP BY x, y")
+SQL["links_katz_walk"] = scored(G1, ADJ, OPEN, *_walks(4), "SELECT x, y, sum(s) AS score FROM (" + " UNION ALL ".join(f"SELECT x, y, n * pow(0.01, {i - 1}) AS s FROM pairs JOIN k{i} ON root = x AND pos_ = y" for i in range(1, 5)) + ") GROUP BY x, y")
 SQL["links_katz_simple"] = scored(
     G1, ADJ, OPEN,
     "SELECT x, y, sum(s) AS score FROM (SELECT x, y, 0.01 AS s FROM pairs JOIN adj a ON a.u = x JOIN adj b ON b.u = a.v AND b.v = y UNION ALL SELECT x, y, 0.0001 FROM pairs JOIN adj a ON a.u = x JOIN adj b ON b.u = a.v AND b.v <> x JOIN adj c ON c.u = b.v AND c.v = y AND a.v <> y AND b.v <> y) GROUP BY x, y",
@@ -210,11 +210,11 @@ SQL["links_katz_simple"] = scored(
 
 
 def _masses(steps: int) -> list[str]:
-    out = ["m0 AS (SELECT x, y, x AS at, CAST(1 AS DOUBLE) AS mass FROM pairs)"]
-    return out + [f"m{i} AS (SELECT x, y, v AS at, sum(mass / d) AS mass FROM m{i - 1} JOIN deg ON deg.u = at JOIN adj ON adj.u = at WHERE at <> y GROUP BY x, y, v)" for i in range(1, steps)]
+    out = ["m0 AS (SELECT x, y, x AS pos_, CAST(1 AS DOUBLE) AS mass FROM pairs)"]
+    return out + [f"m{i} AS (SELECT x, y, v AS pos_, sum(mass / d) AS mass FROM m{i - 1} JOIN deg ON deg.u = pos_ JOIN adj ON adj.u = pos_ WHERE pos_ <> y GROUP BY x, y, v)" for i in range(1, steps)]
 
 
-SQL["links_hitting_time"] = scored(G1, ADJ, DEG, OPEN, *_masses(10), "SELECT x, y, -sum(mass) AS score FROM (" + " UNION ALL ".join(f"SELECT * FROM m{i} WHERE at <> y" for i in range(10)) + ") GROUP BY x, y")
+SQL["links_hitting_time"] = scored(G1, ADJ, DEG, OPEN, *_masses(10), "SELECT x, y, -sum(mass) AS score FROM (" + " UNION ALL ".join(f"SELECT * FROM m{i} WHERE pos_ <> y" for i in range(10)) + ") GROUP BY x, y")
 _ppr = ["r0 AS (SELECT DISTINCT x AS root, x AS node, CAST(1 AS DOUBLE) AS r FROM pairs)"] + [
     f"r{i} AS (SELECT root, node, sum(r) AS r FROM (SELECT root, v AS node, r / d * 0.85 AS r FROM r{i - 1} JOIN deg ON deg.u = node JOIN adj ON adj.u = node UNION ALL SELECT root, root, 0.15::DOUBLE FROM (SELECT DISTINCT root FROM r0)) GROUP BY root, node)" for i in range(1, 21)
 ]
