@@ -4,11 +4,12 @@ SuperMinHash gives each element a random permutation of the signature's places,
 the value j plus a fraction. A place keeps its least value. Once every place of a set holds a value below j + 1, later
 steps can change nothing, so large sets stop after the first steps. All sets of a chunk take a step together.
 
-Equal sets become one class before banding. In a band's bucket every class is paired with the bucket's least class (the
-centre), so a group of copies costs one pair a copy and band, not all pairs. After those links are verified and joined
-to components, what is left is exact: in each bucket that still holds more than one component, every class outside the
-bucket's largest component is paired with every class of another component. A link is lost only if no band agrees,
-which at 85 % similarity has probability below 1e-6 with the 25 bands of 5.
+Equal sets become one class before banding. In a band's bucket every class is paired with the bucket's centre, the class
+that meets most others over all bands (of a group of copies that is the original or close to it), so such a group costs
+one pair a copy and band, not all pairs. After those links are verified and joined to components, what is left is exact:
+the classes of buckets that still hold more than one component are joined by their rarest shingles, which finds every
+pair of them that could be linked. A link is lost only if no band agrees, which at 85 % similarity has probability below
+1e-6 with the 25 bands of 5.
 """
 
 from __future__ import annotations
@@ -125,12 +126,13 @@ def _compare(percent: int):
     return run
 
 
-def verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame, id_col: str, text_col: str, percent: int) -> DataFrame:
-    """Of the pairs (a, b) of classes those with 100 * intersection >= percent * union, as (u, v)."""
-    by_centre = pairs.groupBy("a").agg(F.count(F.lit(1)).alias("n")).select(F.col("a").alias("c"), F.ceil(F.col("n") / STAR).cast("int").alias("runs"))
-    salted = cut(pairs.join(by_centre, F.col("a") == F.col("c")).select("a", "b", F.pmod(F.xxhash64("b"), F.col("runs")).cast("int").alias("salt")))
-    wanted = salted.unionByName(salted.select("a", F.col("a").alias("b"), "salt").distinct())
-    home = cut(wanted.select("b").distinct().join(classes.select(F.col("d_class").alias("h_class"), "d_first"), F.col("b") == F.col("h_class")).select("h_class", "d_first"))
+def class_texts(wanted: DataFrame, classes: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """wanted(w_class) -> h_class, t_text: the text of each class's first document (and of rows that share its id).
+
+    Texts that cannot be wanted are dropped before the shuffle by a bitmap over hashed ids. The bitmap has FILTER_BITS
+    bits however many classes there are, so it can be broadcast; when it is full it only stops filtering.
+    """
+    home = cut(wanted.join(classes.select(F.col("d_class").alias("h_class"), "d_first"), F.col("w_class") == F.col("h_class")).select("h_class", "d_first"))
     slot = lambda c: F.pmod(F.xxhash64(c), F.lit(FILTER_BITS))
     bits = home.select(slot(F.col("d_first")).alias("s")).selectExpr("shiftright(s, 6) AS word", "shiftleft(1L, cast(s & 63 AS int)) AS bit").groupBy("word").agg(F.bit_or("bit").alias("bits"))
     texts = (
@@ -138,22 +140,61 @@ def verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame, id_col: str,
         .join(F.broadcast(bits), F.expr("shiftright(t_slot, 6) = word")).filter(F.expr("getbit(bits, cast(t_slot & 63 AS int)) = 1"))
         .select("t_id", "t_text")
     )
-    held = texts.join(home, F.col("t_id").eqNullSafe(F.col("d_first"))).select("h_class", "t_text")
+    return texts.join(home, F.col("t_id").eqNullSafe(F.col("d_first"))).select("h_class", "t_text")
+
+
+def verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame, id_col: str, text_col: str, percent: int) -> DataFrame:
+    """Of the pairs (a, b) of classes those with 100 * intersection >= percent * union, as (u, v)."""
+    by_centre = pairs.groupBy("a").agg(F.count(F.lit(1)).alias("n")).select(F.col("a").alias("c"), F.ceil(F.col("n") / STAR).cast("int").alias("runs"))
+    salted = cut(pairs.join(by_centre, F.col("a") == F.col("c")).select("a", "b", F.pmod(F.xxhash64("b"), F.col("runs")).cast("int").alias("salt")))
+    wanted = salted.unionByName(salted.select("a", F.col("a").alias("b"), "salt").distinct())
+    held = class_texts(wanted.select(F.col("b").alias("w_class")).distinct(), classes, docs, id_col, text_col)
     rows = wanted.join(held, F.col("b") == F.col("h_class")).select("a", "salt", "b", "t_text", (F.col("a") != F.col("b")).alias("later"))
     dealt = rows.repartition(F.col("a"), F.col("salt")).sortWithinPartitions("a", "salt", "later")
     return dealt.select("a", "salt", "b", "t_text").mapInArrow(_compare(percent), "u binary, v binary")
 
 
-def _rest(buckets: DataFrame, comps: DataFrame) -> DataFrame:
-    """Pairs of classes of different components in one bucket, with one of them outside the bucket's largest component."""
-    tagged = buckets.join(comps.select(F.col("id").alias("k_id"), F.col("comp")), F.col("d_class") == F.col("k_id"), "left").select("bucket", "d_class", F.coalesce("comp", "d_class").alias("comp"))
+def _spell(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        names = batch.column(0)
+        for first, hashes, ends in sets_of(batch.column(1)):
+            marks = fingerprints(hashes, ends)
+            right = np.array([marks[i] == names[first + i].as_py() for i in range(len(ends))], bool)
+            per = np.diff(ends, prepend=0)
+            of = np.repeat(np.arange(len(ends)), per)
+            use = right[of]
+            yield pa.RecordBatch.from_arrays([names.take(pa.array(first + of[use])), pa.array(hashes[use].view(np.int64))], ["s_class", "shingle"])
+
+
+def _rest(shared: DataFrame, comps: DataFrame, classes: DataFrame, docs: DataFrame, id_col: str, text_col: str, percent: int) -> DataFrame:
+    """Pairs of classes of different components, both of buckets with several components, that could still be linked.
+
+    One of the two lies outside the largest component of some bucket. The shingles of these classes are put in one
+    order, rarest first. Linked classes share their first common shingle at a place early enough in both: of n shingles
+    at most n - place + 1 can still be common. So the classes meet by their early shingles only, and a shingle that many
+    copies share is early in few of them. No pair that could be linked is left out.
+    """
+    tagged = shared.join(comps.select(F.col("id").alias("k_id"), F.col("comp")), F.col("d_class") == F.col("k_id"), "left").select("bucket", "d_class", F.coalesce("comp", "d_class").alias("comp"))
     per = tagged.groupBy("bucket", "comp").agg(F.count(F.lit(1)).alias("n"))
     top = per.groupBy("bucket").agg(F.count(F.lit(1)).alias("comps"), F.max_by("comp", F.struct("n", "comp")).alias("top")).filter("comps > 1").select(F.col("bucket").alias("t_bucket"), "top")
-    open_ = cut(tagged.join(top, F.col("bucket") == F.col("t_bucket")).select("bucket", "d_class", "comp", "top"))
-    a = open_.filter("comp <> top").select(F.col("bucket").alias("a_bucket"), F.col("d_class").alias("a"), F.col("comp").alias("a_comp"))
-    b = open_.select("bucket", F.col("d_class").alias("b"), "comp", "top")
-    met = a.join(b, (F.col("a_bucket") == F.col("bucket")) & (F.col("a_comp") != F.col("comp")) & ((F.col("comp") == F.col("top")) | (F.col("a") < F.col("b"))))
-    return met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    open_ = tagged.join(top, F.col("bucket") == F.col("t_bucket")).groupBy(F.col("d_class").alias("o_class"), "comp").agg(F.max(F.col("comp") != F.col("top")).alias("outside"))
+    open_ = cut(open_.join(classes.select("d_class", F.col("d_n").alias("size")), F.col("o_class") == F.col("d_class")).drop("d_class"))
+    spelled = cut(class_texts(open_.select(F.col("o_class").alias("w_class")), classes, docs, id_col, text_col).mapInArrow(_spell, "s_class binary, shingle long"))
+    common = spelled.groupBy("shingle").agg(F.count(F.lit(1)).alias("often")).withColumnRenamed("shingle", "c_shingle")
+    place = F.row_number().over(Window.partitionBy("s_class").orderBy("often", "shingle"))
+    early = (
+        spelled.join(common, F.col("shingle") == F.col("c_shingle")).withColumn("place", place).join(open_, F.col("s_class") == F.col("o_class"))
+        .withColumn("left", F.col("size") - F.col("place") + 1).filter((F.col("often") > 1) & (100 * F.col("left") >= percent * F.col("size")))
+    )
+    early = cut(early.select("shingle", "s_class", "comp", "outside", "size", "left"))
+    a = early.filter("outside").select(F.col("shingle").alias("a_shingle"), F.col("s_class").alias("a"), F.col("comp").alias("a_comp"), F.col("size").alias("a_size"), F.col("left").alias("a_left"))
+    b = early.withColumnRenamed("s_class", "b")
+    met = a.join(
+        b,
+        (F.col("a_shingle") == F.col("shingle")) & (F.col("a_comp") != F.col("comp")) & (~F.col("outside") | (F.col("a") < F.col("b")))
+        & ((100 + percent) * F.least("a_left", "left") >= percent * (F.col("a_size") + F.col("size"))),
+    )
+    return met.select("a", "b").distinct()
 
 
 def group(docs: DataFrame, *, id_col="doc_id", text_col="text", percent: int = 85, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
@@ -167,16 +208,21 @@ def group(docs: DataFrame, *, id_col="doc_id", text_col="text", percent: int = 8
     need(docs, id_col, text_col)
     marked = cut(signed(docs, id_col, text_col, bands, rows))
     some = marked.filter("d_n > 0")
-    classes = cut(some.groupBy("d_class").agg(F.min("d_id").alias("d_first"), F.any_value("d_bands").alias("d_bands")))
+    classes = cut(some.groupBy("d_class").agg(F.min("d_id").alias("d_first"), F.any_value("d_n").alias("d_n"), F.any_value("d_bands").alias("d_bands")))
     banded = classes.select("d_class", F.explode("d_bands").alias("bucket"))
-    centres = banded.groupBy("bucket").agg(F.count(F.lit(1)).alias("n"), F.min("d_class").alias("a")).filter("n > 1").select(F.col("bucket").alias("c_bucket"), "a")
-    shared = cut(banded.join(centres, F.col("bucket") == F.col("c_bucket")).select("bucket", "d_class", "a"))
-    star = shared.filter("d_class <> a").select("a", F.col("d_class").alias("b")).distinct()
+    counts = banded.groupBy("bucket").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").withColumnRenamed("bucket", "c_bucket")
+    shared = cut(banded.join(counts, F.col("bucket") == F.col("c_bucket")).select("bucket", "d_class", "n"))
+    weights = shared.groupBy("d_class").agg(F.sum("n").alias("weight")).withColumnRenamed("d_class", "w_class")
+    centres = shared.join(weights, F.col("d_class") == F.col("w_class")).groupBy("bucket").agg(F.max_by("d_class", F.struct("weight", "d_class")).alias("a")).withColumnRenamed("bucket", "m_bucket")
+    star = cut(shared.join(centres, F.col("bucket") == F.col("m_bucket")).filter("d_class <> a").select("a", F.col("d_class").alias("b")).distinct())
     links = cut(verified(star, classes, docs, id_col, text_col, percent))
-    rest = cut(_rest(shared.select("bucket", "d_class"), connected_components(links, "u", "v")).join(star, ["a", "b"], "left_anti"))
+    comps = connected_components(links, "u", "v")
+    rest = cut(_rest(shared, comps, classes, docs, id_col, text_col, percent).join(star.union(star.select("b", "a")), ["a", "b"], "left_anti"))
     if not rest.isEmpty():
-        links = links.unionByName(verified(rest, classes, docs, id_col, text_col, percent))
-    comps = connected_components(links, "u", "v").select(F.col("id").alias("k_id"), "comp")
+        more = cut(verified(rest, classes, docs, id_col, text_col, percent))
+        if not more.isEmpty():
+            comps = connected_components(links.unionByName(more), "u", "v")
+    comps = comps.select(F.col("id").alias("k_id"), "comp")
     named = classes.select("d_class", "d_first").join(comps, F.col("d_class") == F.col("k_id"), "left").select("d_class", "d_first", F.coalesce("comp", "d_class").alias("comp"))
     least = named.groupBy("comp").agg(F.min("d_first").alias("least")).withColumnRenamed("comp", "l_comp")
     answer = named.join(least, F.col("comp") == F.col("l_comp")).select(F.col("d_class").alias("n_class"), "least", "d_first")
