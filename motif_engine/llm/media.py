@@ -1,9 +1,9 @@
 """Cropped and edited copies of images by local descriptors.
 
 Corners are found at several scales, each gets an orientation from its patch's intensity centroid, and 256 comparisons
-of smoothed pixel pairs, turned by that orientation, make its descriptor. Descriptors of different images meet in four
-hash tables over 64 of the bits each; a meeting counts if the Hamming distance over a sample of all bits is small. Two
-images are linked if enough of their meetings agree on scale, turn and shift.
+of smoothed pixel pairs, turned by that orientation, make its descriptor. Descriptors of different images meet in eight
+hash tables over 32 of the bits each; a meeting counts if the Hamming distance over all bits is small. Two images are
+linked if enough of their meetings agree on scale, turn and shift.
 
 Byte-equal images share a name, the first 60 bits of their SHA-256, so that no image is shuffled. A table's entries are dealt by key and sorted, and
 each entry is paired with the first one of its key and with the three before it: all pairs of a small bucket, and a few
@@ -27,14 +27,16 @@ from ..plans.lineage import cut
 from .common import col, need
 
 SCALES = (1.0, 0.75)
-#: Corners kept for each scale and image, the strongest first: part of what a descriptor set is.
-CORNERS = 14
+#: Corners kept in each square of CELL pixels of each scale, the strongest first, so that their number grows with the
+#: image and every crop holds its share: part of what a descriptor set is.
+CORNERS, CELL = 8, 48
 HALF = 9  # half a patch
-TABLES, BITS = 4, 256
-#: Bits of the sample and its largest Hamming distance; meetings that must agree; the shift (pixels) that counts as one.
-SAMPLE, DISTANCE, VOTES, SHIFT = 31, 6, 5, 6
+TABLES, BITS = 8, 256
+#: Largest Hamming distance of a meeting; meetings that must agree; the shift (pixels) that counts as one.
+DISTANCE, VOTES, SHIFT = 48, 5, 6
 #: Entries before one that it is paired with.
 BACK = 3
+WORDS = ("w1", "w2", "w3", "w4")
 
 
 def decode(data: bytes | None) -> np.ndarray | None:
@@ -163,12 +165,13 @@ def describe(images: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np
         ok = (corner >= best) & (corner > 1.0)
         m = HALF + 1
         ok[:, :m] = ok[:, -m:] = ok[:, :, :m] = ok[:, :, -m:] = False
-        strength = np.where(ok, corner, -1).reshape(n, -1)
-        k = min(CORNERS, strength.shape[1])
-        top = np.argpartition(-strength, k - 1, axis=1)[:, :k]
-        good = np.take_along_axis(strength, top, 1) > 0
-        i, place = np.broadcast_to(np.arange(n)[:, None], top.shape)[good], top[good]
-        y, xx = place // w, place % w
+        rows, cols = -(-h // CELL), -(-w // CELL)
+        strength = np.pad(np.where(ok, corner, -1), ((0, 0), (0, rows * CELL - h), (0, cols * CELL - w)), constant_values=-1)
+        strength = strength.reshape(n, rows, CELL, cols, CELL).swapaxes(2, 3).reshape(n, rows * cols, CELL * CELL)
+        top = np.argpartition(-strength, CORNERS - 1, axis=2)[:, :, :CORNERS]
+        i, cell, rank = np.nonzero(np.take_along_axis(strength, top, 2) > 0)
+        place = top[i, cell, rank]
+        y, xx = cell // cols * CELL + place // CELL, cell % cols * CELL + place % CELL
         patch = x[i[:, None, None], y[:, None, None] + _GRID[0], xx[:, None, None] + _GRID[1]] * _DISC
         angle = np.arctan2((patch * _GRID[0]).sum((1, 2)), (patch * _GRID[1]).sum((1, 2)))
         turn = np.rint(angle / (2 * np.pi) * _TURNS).astype(np.int64) % _TURNS
@@ -196,58 +199,60 @@ def _described(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for same in shapes.values():
                 which, y, x, level, turn, bits = describe(np.stack([im for _, im in same]))
                 names = np.array([j for j, _ in same], np.int64)[which]
-                words = bits.view(">u8").astype(np.uint64).view(np.int64).reshape(-1, TABLES)
-                sample = (np.unpackbits(bits, axis=1)[:, 3 :: BITS // SAMPLE][:, :SAMPLE].astype(np.int64) << np.arange(SAMPLE)).sum(axis=1)
-                at = np.rint(y).astype(np.int64) % 4096 << 20 | np.rint(x).astype(np.int64) % 4096 << 8 | level << 5 | turn
-                packed = sample << 32 | at
-                yield pa.RecordBatch.from_arrays([pa.array(words.T.reshape(-1)), pa.array(np.tile(names, TABLES)), pa.array(np.tile(packed, TABLES))], ["key", "m_id", "point"])
+                words = bits.view(">u8").astype(np.uint64).view(np.int64).reshape(-1, len(WORDS))
+                at = np.rint(y).astype(np.int64) << 32 | np.rint(x).astype(np.int64) << 12 | level << 8 | turn
+                yield pa.RecordBatch.from_arrays([pa.array(names), pa.array(at), *map(pa.array, words.T)], ["m_id", "point", *WORDS])
+
+
+def _entries(points: DataFrame) -> DataFrame:
+    """``points`` once for each table, with the table's number and its 32 bits as ``key``."""
+    halves = [half for w in WORDS for half in (F.shiftrightunsigned(w, 32), F.col(w).bitwiseAND(F.lit(0xFFFFFFFF)))]
+    return points.select(F.explode(F.array(*[F.lit(t << 32).bitwiseOR(half) for t, half in enumerate(halves)])).alias("key"), *points.columns)
 
 
 def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Rows sorted by key -> a_id, a_point, b_id, b_point of entries that share a key and not the image."""
-    held = (np.zeros(0, np.int64),) * 3
-    lead: tuple[int, int, int] | None = None
+    held = (np.zeros(0, np.int64),) * 7
+    lead = np.zeros((7, 0), np.int64)
     for batch in batches:
-        key, who, point = (np.concatenate([h, c.to_numpy()]) for h, c in zip(held, batch.columns, strict=True))
-        old = len(held[0])
+        rows = np.stack([np.concatenate([h, c.to_numpy()]) for h, c in zip(held, batch.columns, strict=True)])
+        key, old = rows[0], len(held[0])
         if len(key) == old:
             continue
         fresh = np.ones(len(key), bool)
         fresh[1:] = key[1:] != key[:-1]
-        first = np.maximum.accumulate(np.where(fresh, np.arange(len(key)), 0))
-        lead_who, lead_point = who[first], point[first]
-        if lead is not None:
-            same = key == lead[0]
-            lead_who[same], lead_point[same] = lead[1], lead[2]
-        out = [(lead_who[old:], lead_point[old:], who[old:], point[old:])]
+        first = rows[:, np.maximum.accumulate(np.where(fresh, np.arange(len(key)), 0))]
+        if lead.size:
+            first[:, key == lead[0]] = lead
+        out = [(first[:, old:], rows[:, old:])]
         for back in range(1, BACK + 1):
             i = np.arange(max(old, back), len(key))
             i = i[key[i] == key[i - back]]
-            out.append((who[i - back], point[i - back], who[i], point[i]))
-        a, ap, b, bp = (np.concatenate(x) for x in zip(*out, strict=True))
-        far = np.bitwise_count((ap ^ bp).view(np.uint64) >> np.uint64(32))
-        ok = (a != b) & (far <= DISTANCE)
-        swap = (a > b)[ok]
-        a, ap, b, bp = a[ok], ap[ok], b[ok], bp[ok]
-        yield pa.RecordBatch.from_arrays([pa.array(np.where(swap, b, a)), pa.array(np.where(swap, bp, ap)), pa.array(np.where(swap, a, b)), pa.array(np.where(swap, ap, bp))], ["a", "a_point", "b", "b_point"])
-        lead = (int(key[-1]), int(lead_who[-1]), int(lead_point[-1]))
-        held = tuple(v[-BACK:] for v in (key, who, point))
+            out.append((rows[:, i - back], rows[:, i]))
+        a, b = (np.concatenate(x, axis=1) for x in zip(*out, strict=True))
+        far = np.bitwise_count((a[3:] ^ b[3:]).view(np.uint64)).sum(axis=0, dtype=np.int64)
+        ok = (a[1] != b[1]) & (far <= DISTANCE)
+        a, b = a[1:3, ok], b[1:3, ok]
+        swap = a[0] > b[0]
+        yield pa.RecordBatch.from_arrays([pa.array(np.where(swap, v, u)) for u, v in ((a[0], b[0]), (a[1], b[1]), (b[0], a[0]), (b[1], a[1]))], ["a", "a_point", "b", "b_point"])
+        lead = first[:, -1:].copy()
+        held = tuple(v[-BACK:].copy() for v in rows)
 
 
 def links(classes: DataFrame) -> DataFrame:
     """classes(m_image binary) -> a, b, votes: names of images that enough agreeing meetings link; equal images share a name."""
-    entries = classes.mapInArrow(_described, "key long, m_id long, point long")
-    dealt = entries.repartition(F.col("key")).sortWithinPartitions("key", "m_id", "point")
+    points = classes.mapInArrow(_described, "m_id long, point long, w1 long, w2 long, w3 long, w4 long")
+    dealt = _entries(points).repartition(F.col("key")).sortWithinPartitions("key", "m_id", "point")
     pairs = dealt.mapInArrow(_meet, "a long, a_point long, b long, b_point long").distinct()
-    y = lambda p: F.shiftright(F.col(p), 20).bitwiseAND(F.lit(4095))
-    x = lambda p: F.shiftright(F.col(p), 8).bitwiseAND(F.lit(4095))
-    level = lambda p: F.shiftright(F.col(p), 5).bitwiseAND(F.lit(7))
-    turn = lambda p: F.col(p).bitwiseAND(F.lit(31))
+    y = lambda p: F.shiftright(F.col(p), 32)
+    x = lambda p: F.shiftright(F.col(p), 12).bitwiseAND(F.lit(0xFFFFF))
+    level = lambda p: F.shiftright(F.col(p), 8).bitwiseAND(F.lit(15))
+    turn = lambda p: F.col(p).bitwiseAND(F.lit(255))
     grid = F.explode(F.array(F.lit(0.0), F.lit(SHIFT / 2)))
     votes = pairs.withColumn("off", grid).groupBy(
         "a", "b", (level("a_point") - level("b_point")).alias("scale"), F.pmod(F.round((turn("a_point") - turn("b_point")) / 2), F.lit(_TURNS // 2)).alias("turned"), "off",
         F.floor((y("a_point") - y("b_point") + F.col("off")) / SHIFT).alias("dy"), F.floor((x("a_point") - x("b_point") + F.col("off")) / SHIFT).alias("dx"),
-    ).agg(F.count_distinct(F.col("a_point").bitwiseAND(F.lit(0xFFFFFFE0))).alias("votes"))
+    ).agg(F.count_distinct(F.col("a_point").bitwiseAND(F.lit(~255))).alias("votes"))
     return votes.filter(F.col("votes") >= VOTES).groupBy("a", "b").agg(F.max("votes").alias("votes"))
 
 
@@ -255,7 +260,7 @@ def copies(images: DataFrame, *, id_col="image_id", data_col="image") -> DataFra
     """x_id, component_id (smallest id of the group), n_links (linked classes), one row per row of ``images``.
 
     Null, empty and undecodable images, and images without corners, are alone unless byte-equal to another. Null images
-    are not equal to each other. Repeated rows are byte-equal copies. Coordinates are kept modulo 4096 pixels.
+    are not equal to each other. Repeated rows are byte-equal copies.
     """
     need(images, id_col, data_col)
     name = F.conv(F.substring(F.sha2(col(data_col), 256), 1, 15), 16, 10).cast("long")
