@@ -5,9 +5,11 @@ of smoothed pixel pairs, turned by that orientation, make its descriptor. Descri
 hash tables over 32 of the bits each; a meeting counts if the Hamming distance over all bits is small. Two images are
 linked if enough of their meetings agree on scale, turn and shift.
 
-Byte-equal images share a name, the first 60 bits of their SHA-256, so that no image is shuffled. A table's entries are dealt by key and sorted, and
-each entry is paired with the first one of its key and with the three before it: all pairs of a small bucket, and a few
-for each copy of a large one, in a stream that holds no bucket in memory.
+Byte-equal images share a name, the first 60 bits of their SHA-256, so that no image is shuffled. A table's entries are
+dealt by key and sorted, and each entry is first paired with the first one of its key and with the three before it, in
+a stream that holds no bucket in memory. The links of these meetings are joined to components. What is left is exact:
+in buckets that still hold more than one component, every entry outside the largest one is compared with all entries of
+other components, so the components are those of all pairs of all buckets.
 """
 
 from __future__ import annotations
@@ -19,7 +21,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.components import connected_components
@@ -34,8 +36,8 @@ HALF = 9  # half a patch
 TABLES, BITS = 8, 256
 #: Largest Hamming distance of a meeting; meetings that must agree; the shift (pixels) that counts as one.
 DISTANCE, VOTES, SHIFT = 48, 5, 6
-#: Entries before one that it is paired with.
-BACK = 3
+#: Entries before one that it is paired with in the first pass; entries of a large bucket that are compared in one place.
+BACK, BLOCK = 3, 1024
 WORDS = ("w1", "w2", "w3", "w4")
 
 
@@ -239,11 +241,40 @@ def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = tuple(v[-BACK:].copy() for v in rows)
 
 
+def _rest(points: DataFrame, comps: DataFrame) -> DataFrame:
+    """All meetings of images of different components. One of the two lies outside its bucket's largest component."""
+    tagged = points.join(comps.select(F.col("id").alias("k_id"), "comp"), F.col("m_id") == F.col("k_id"), "left").select(*points.columns, F.coalesce("comp", "m_id").alias("comp"))
+    keyed = Window.partitionBy("key")
+    spread = _entries(tagged).withColumn("low", F.min("comp").over(keyed)).withColumn("high", F.max("comp").over(keyed))
+    open_ = cut(spread.filter("low <> high").drop("low", "high"))
+    per = open_.groupBy("key", "comp").agg(F.count(F.lit(1)).alias("n"))
+    top = cut(per.groupBy(F.col("key").alias("t_key")).agg(F.max_by("comp", F.struct("n", "comp")).alias("top"), F.ceil(F.sum("n") / BLOCK).cast("int").alias("blocks")))
+    entries = open_.join(top, F.col("key") == F.col("t_key")).withColumn("outside", F.col("comp") != F.col("top"))
+    one = entries.filter("outside").withColumn("block", F.explode(F.expr("sequence(0, blocks - 1)"))).select(*[F.col(c).alias(f"a_{c}") for c in ("key", "block", "m_id", "point", "comp", *WORDS)])
+    other = entries.withColumn("block", F.pmod(F.xxhash64("m_id", "point"), F.col("blocks")).cast("int"))
+    apart = sum((F.bit_count(F.col(w).bitwiseXOR(F.col(f"a_{w}"))) for w in WORDS), F.lit(0))
+    met = one.join(
+        other,
+        (F.col("a_key") == F.col("key")) & (F.col("a_block") == F.col("block")) & (F.col("a_comp") != F.col("comp")) & (~F.col("outside") | (F.col("a_m_id") < F.col("m_id"))) & (apart <= DISTANCE),
+    )
+    side = lambda c, low: F.when((F.col("a_m_id") < F.col("m_id")) == F.lit(low), F.col(f"a_{c}")).otherwise(F.col(c))
+    return met.select(side("m_id", True).alias("a"), side("point", True).alias("a_point"), side("m_id", False).alias("b"), side("point", False).alias("b_point"))
+
+
 def links(classes: DataFrame) -> DataFrame:
-    """classes(m_image binary) -> a, b, votes: names of images that enough agreeing meetings link; equal images share a name."""
-    points = classes.mapInArrow(_described, "m_id long, point long, w1 long, w2 long, w3 long, w4 long")
+    """classes(m_image binary) -> a, b, votes: names of images that enough agreeing meetings link; equal images share a name.
+
+    The links join what all links would join, but within a group some of them are left out.
+    """
+    points = cut(classes.mapInArrow(_described, "m_id long, point long, w1 long, w2 long, w3 long, w4 long"))
     dealt = _entries(points).repartition(F.col("key")).sortWithinPartitions("key", "m_id", "point")
-    pairs = dealt.mapInArrow(_meet, "a long, a_point long, b long, b_point long").distinct()
+    first = cut(_agreeing(dealt.mapInArrow(_meet, "a long, a_point long, b long, b_point long")))
+    return first.unionByName(_agreeing(_rest(points, connected_components(first, "a", "b"))))
+
+
+def _agreeing(meetings: DataFrame) -> DataFrame:
+    """a, b, votes of the pairs with enough meetings that agree."""
+    pairs = meetings.distinct()
     y = lambda p: F.shiftright(F.col(p), 32)
     x = lambda p: F.shiftright(F.col(p), 12).bitwiseAND(F.lit(0xFFFFF))
     level = lambda p: F.shiftright(F.col(p), 8).bitwiseAND(F.lit(15))
@@ -257,7 +288,7 @@ def links(classes: DataFrame) -> DataFrame:
 
 
 def copies(images: DataFrame, *, id_col="image_id", data_col="image") -> DataFrame:
-    """x_id, component_id (smallest id of the group), n_links (linked classes), one row per row of ``images``.
+    """x_id, component_id (smallest id of the group), n_classes (different images of the group), one row per row of ``images``.
 
     Null, empty and undecodable images, and images without corners, are alone unless byte-equal to another. Null images
     are not equal to each other. Repeated rows are byte-equal copies.
@@ -268,12 +299,11 @@ def copies(images: DataFrame, *, id_col="image_id", data_col="image") -> DataFra
     firsts = marked.filter("m_id IS NOT NULL").groupBy("m_id").agg(F.min("x_id").alias("first"))
     found = cut(links(images.select(col(data_col).alias("m_image"))))
     comps = connected_components(found, "a", "b").select(F.col("id").alias("k_id"), F.col("comp").alias("k_comp"))
-    degree = found.select(F.col("a").alias("g_id")).union(found.select("b")).groupBy("g_id").agg(F.count(F.lit(1)).alias("n_links"))
-    named = firsts.join(comps, F.col("m_id") == F.col("k_id"), "left").join(degree, F.col("m_id") == F.col("g_id"), "left").select("m_id", "first", F.coalesce("k_comp", "m_id").alias("comp"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
-    least = named.groupBy("comp").agg(F.min("first").alias("component_id")).withColumnRenamed("comp", "l_comp")
-    answer = named.join(least, F.col("comp") == F.col("l_comp")).select(F.col("m_id").alias("n_id"), "component_id", "n_links")
+    named = firsts.join(comps, F.col("m_id") == F.col("k_id"), "left").select("m_id", "first", F.coalesce("k_comp", "m_id").alias("comp"))
+    least = named.groupBy("comp").agg(F.min("first").alias("component_id"), F.count(F.lit(1)).alias("n_classes")).withColumnRenamed("comp", "l_comp")
+    answer = named.join(least, F.col("comp") == F.col("l_comp")).select(F.col("m_id").alias("n_id"), "component_id", "n_classes")
     out = marked.join(answer, F.col("m_id") == F.col("n_id"), "left")
-    return out.select("x_id", F.when(F.col("m_id").isNull(), F.col("x_id")).otherwise(F.col("component_id")).alias("component_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
+    return out.select("x_id", F.when(F.col("m_id").isNull(), F.col("x_id")).otherwise(F.col("component_id")).alias("component_id"), F.coalesce("n_classes", F.lit(1)).cast("long").alias("n_classes"))
 
 
 def render(vectors: DataFrame, *, id_col="vec_id", vec_col="embedding", side: int = 16, tile: int = 6) -> DataFrame:

@@ -1,8 +1,10 @@
 """Image copies: noise, deep crops, turns, resizing, and buckets that many images share."""
 
 import numpy as np
+import pyarrow as pa
 
 from motif_engine.llm import media
+from motif_engine.plans.components import connected_components
 
 
 def drawn(seed, side=96, cell=6):
@@ -38,3 +40,25 @@ def test_deep_crops_of_a_large_image(spark):
     originals = [dull(drawn(i, side=512)) for i in range(8)]
     got = groups(spark, originals + [p[300:420, 330:450] for p in originals])
     assert [got[8 + i] for i in range(8)] == list(range(8))
+
+
+def test_partners_anywhere_in_a_large_bucket_are_compared(spark, monkeypatch):
+    """100 groups of 3 images, whose points agree with their partners' in one table only, in buckets of all 300."""
+
+    def points(batches):
+        for _ in batches:
+            r = np.random.default_rng(3)
+            words = r.integers(-(2**63), 2**63, (100, 6, 4), dtype=np.int64)
+            words[:, :, 0] = words[:, :, 0] & 0xFFFFFFFF | words[0, :, 0] >> 32 << 32
+            names = r.permutation(300)
+            flips = [np.array([1 << j, 1 << j | 1 << (j + 32), 1 << j | 1 << (j + 32), 1 << j | 1 << (j + 32)]) for j in range(3)]
+            rows = [(int(names[3 * c + j]), (20 * y) << 32 | (15 * y) << 12, *(words[c, y] ^ flips[j]).tolist()) for c in range(100) for j in range(3) for y in range(6)]
+            yield pa.RecordBatch.from_arrays([pa.array(v, pa.int64()) for v in zip(*rows, strict=True)], ["m_id", "point", *media.WORDS])
+
+    monkeypatch.setattr(media, "_described", points)
+    links = media.links(spark.createDataFrame([(b"",)], "m_image binary").coalesce(1)).select("a", "b")
+    got = {r.id: r.comp for r in connected_components(links, "a", "b").collect()}
+    names = np.random.default_rng(3)
+    names.integers(-(2**63), 2**63, (100, 6, 4), dtype=np.int64)
+    names = names.permutation(300).reshape(100, 3)
+    assert got == {int(i): int(min(group)) for group in names for i in group}
