@@ -3,7 +3,8 @@
 Corners are found at several scales, each gets an orientation from its patch's intensity centroid, and 256 comparisons
 of smoothed pixel pairs, turned by that orientation, make its descriptor. Descriptors of different images meet in eight
 hash tables over 32 of the bits each; a meeting counts if the Hamming distance over all bits is small. Two images are
-linked if enough of their meetings agree on scale, turn and shift.
+linked if enough of their meetings agree on one transform: scale and turn of a meeting place all others, and a
+similarity fitted to those that lie near enough there must put enough of them within a few pixels.
 
 Byte-equal images share a name, the first 60 bits of their SHA-256, so that no image is shuffled. A table's entries are
 dealt by key and sorted, and each entry is first paired with the first one of its key and with the three before it, in
@@ -36,6 +37,8 @@ HALF = 9  # half a patch
 TABLES, BITS = 8, 256
 #: Largest Hamming distance of a meeting; meetings that must agree; the shift (pixels) that counts as one.
 DISTANCE, VOTES, SHIFT = 48, 5, 6
+#: What scale and turn of one meeting may be wrong by, as a share of the distance from it; turns in steps of 1/256.
+SLACK, STEPS = 0.25, 256
 #: Entries before one that it is paired with in the first pass; entries of a large bucket that are compared in one place.
 BACK, BLOCK = 3, 1024
 WORDS = ("w1", "w2", "w3", "w4")
@@ -144,13 +147,13 @@ def _resize(x: np.ndarray, scale: float) -> np.ndarray:
 _PAIRS = np.clip(np.random.default_rng(5).normal(0, HALF / 2.2, (BITS, 2, 2)), -HALF + 2, HALF - 2)
 _TURNS = 24
 _ANGLES = np.arange(_TURNS) * 2 * np.pi / _TURNS
-_TURNED = np.stack([np.rint(_PAIRS @ np.array([[np.cos(a), np.sin(a)], [-np.sin(a), np.cos(a)]])).astype(np.int64) for a in _ANGLES])
+_TURNED = np.stack([np.rint(_PAIRS @ np.array([[np.cos(a), -np.sin(a)], [np.sin(a), np.cos(a)]])).astype(np.int64) for a in _ANGLES])
 _GRID = np.mgrid[-HALF : HALF + 1, -HALF : HALF + 1]
 _DISC = (_GRID**2).sum(0) <= HALF * HALF
 
 
 def describe(images: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Same-sized images (n, height, width) -> image number, y, x (of the full size), scale number, turn, 32 bytes of bits."""
+    """Same-sized images (n, height, width) -> image number, y, x (of the full size), scale number, turn (1/STEPS), 32 bytes of bits."""
     out = []
     for level, scale in enumerate(SCALES):
         x = _box(_resize(images.astype(np.float32), scale), 1)
@@ -180,7 +183,8 @@ def describe(images: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np
         p = _TURNED[turn]
         first = x[i[:, None], y[:, None] + p[:, :, 0, 0], xx[:, None] + p[:, :, 0, 1]]
         second = x[i[:, None], y[:, None] + p[:, :, 1, 0], xx[:, None] + p[:, :, 1, 1]]
-        out.append((i, y / scale, xx / scale, np.full(len(i), level), turn, np.packbits(first < second, axis=1)))
+        fine = np.rint(angle / (2 * np.pi) * STEPS).astype(np.int64) % STEPS
+        out.append((i, (y + 0.5) / scale - 0.5, (xx + 0.5) / scale - 0.5, np.full(len(i), level), fine, np.packbits(first < second, axis=1)))
     if not out:
         z = np.zeros(0, np.int64)
         return z, z.astype(float), z.astype(float), z, z, np.zeros((0, BITS // 8), np.uint8)
@@ -274,17 +278,48 @@ def links(classes: DataFrame) -> DataFrame:
 
 def _agreeing(meetings: DataFrame) -> DataFrame:
     """a, b, votes of the pairs with enough meetings that agree."""
-    pairs = meetings.distinct()
-    y = lambda p: F.shiftright(F.col(p), 32)
-    x = lambda p: F.shiftright(F.col(p), 12).bitwiseAND(F.lit(0xFFFFF))
-    level = lambda p: F.shiftright(F.col(p), 8).bitwiseAND(F.lit(15))
-    turn = lambda p: F.col(p).bitwiseAND(F.lit(255))
-    grid = F.explode(F.array(F.lit(0.0), F.lit(SHIFT / 2)))
-    votes = pairs.withColumn("off", grid).groupBy(
-        "a", "b", (level("a_point") - level("b_point")).alias("scale"), F.pmod(F.round((turn("a_point") - turn("b_point")) / 2), F.lit(_TURNS // 2)).alias("turned"), "off",
-        F.floor((y("a_point") - y("b_point") + F.col("off")) / SHIFT).alias("dy"), F.floor((x("a_point") - x("b_point") + F.col("off")) / SHIFT).alias("dx"),
-    ).agg(F.count_distinct(F.col("a_point").bitwiseAND(F.lit(~255))).alias("votes"))
-    return votes.filter(F.col("votes") >= VOTES).groupBy("a", "b").agg(F.max("votes").alias("votes"))
+    met = meetings.groupBy("a", "b").agg(F.collect_set(F.struct(F.col("a_point").alias("p"), F.col("b_point").alias("q"))).alias("met")).filter(F.size("met") >= VOTES)
+    return met.select("a", "b", F.col("met.p").alias("p"), F.col("met.q").alias("q")).mapInArrow(_fitted, "a long, b long, votes long")
+
+
+def _fitted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        p, q = (c.flatten().to_numpy() for c in batch.columns[2:])
+        ends = np.cumsum(batch.column(2).value_lengths().to_numpy())
+        votes = np.array([agreement(p[i:j], q[i:j]) for i, j in zip(np.r_[0, ends[:-1]], ends, strict=True)], np.int64)
+        keep = pa.array(votes >= VOTES)
+        yield pa.RecordBatch.from_arrays([batch.column(0).filter(keep), batch.column(1).filter(keep), pa.array(votes).filter(keep)], ["a", "b", "votes"])
+
+
+def agreement(p: np.ndarray, q: np.ndarray) -> int:
+    """Points of either image that one similarity explains, if VOTES or more; p and q are the packed points of the meetings.
+
+    Points are complex numbers x + iy. Each meeting is tried in turn: those that it places roughly, with its own scale
+    and turn, give the similarity, and all meetings of about that scale and turn are counted anew by it.
+    """
+    if min(len(np.unique(p >> 12)), len(np.unique(q >> 12))) < VOTES:
+        return 0
+    z, w = (((v >> 12 & 0xFFFFF) + 1j * (v >> 32)).astype(complex) for v in (p, q))
+    sizes = np.array(SCALES)
+    factor = sizes[q >> 8 & 15] / sizes[p >> 8 & 15] * np.exp(2j * np.pi * ((p & 255) - (q & 255)) / STEPS)
+    for i in range(len(p)):
+        like = np.abs(factor / factor[i] - 1) <= 1.5 * SLACK
+        moved = factor[i] * (w - w[i])
+        near = like & (np.abs(z - z[i] - moved) <= SHIFT + SLACK * np.abs(moved))
+        for _ in range(3):
+            if min(len(np.unique(z[near])), len(np.unique(w[near]))) < VOTES:
+                break
+            mz, mw = z[near].mean(), w[near].mean()
+            spread = (np.abs(w[near] - mw) ** 2).sum()
+            turn = ((z[near] - mz) * (w[near] - mw).conj()).sum() / spread
+            if abs(turn / factor[i] - 1) > SLACK:
+                break
+            near = like & (np.abs(z - mz - turn * (w - mw)) <= SHIFT)
+        else:
+            votes = min(len(np.unique(p[near] >> 8)), len(np.unique(q[near] >> 8)))
+            if votes >= VOTES:
+                return votes
+    return 0
 
 
 def copies(images: DataFrame, *, id_col="image_id", data_col="image") -> DataFrame:

@@ -62,3 +62,21 @@ def test_partners_anywhere_in_a_large_bucket_are_compared(spark, monkeypatch):
     names.integers(-(2**63), 2**63, (100, 6, 4), dtype=np.int64)
     names = names.permutation(300).reshape(100, 3)
     assert got == {int(i): int(min(group)) for group in names for i in group}
+
+
+def turned(picture, degrees):
+    a, c = np.deg2rad(degrees), (np.array(picture.shape) - 1) / 2
+    yy, xx = np.mgrid[: picture.shape[0], : picture.shape[1]] - c[:, None, None]
+    y, x = c[0] + np.cos(a) * yy - np.sin(a) * xx, c[1] + np.sin(a) * yy + np.cos(a) * xx
+    at = lambda i, j: picture[np.clip(i, 0, picture.shape[0] - 1), np.clip(j, 0, picture.shape[1] - 1)]
+    i, j = np.floor(y).astype(int), np.floor(x).astype(int)
+    top, low = at(i, j) * (1 - x + j) + at(i, j + 1) * (x - j), at(i + 1, j) * (1 - x + j) + at(i + 1, j + 1) * (x - j)
+    return top * (1 - y + i) + low * (y - i)
+
+
+def test_turned_and_resized_copies(spark):
+    def edit(p, r):
+        kind = r.integers(4)
+        return (np.rot90(p), turned(p, 30), media._resize(p[None].astype(np.float32), 0.75)[0], media._resize(p[None].astype(np.float32), 0.85)[0])[kind]
+
+    assert found(spark, edit, 32) >= 0.9
