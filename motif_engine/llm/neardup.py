@@ -8,8 +8,8 @@ Equal sets become one class before banding. In a band's bucket every class is pa
 that meets most others over all bands (of a group of copies that is the original or close to it), so such a group costs
 one pair a copy and band, not all pairs. After those links are verified and joined to components, what is left is exact:
 the classes of buckets that still hold more than one component are joined by their rarest shingles, which finds every
-pair of them that could be linked. A link is lost only if no band agrees, which at 85 % similarity has probability below
-1e-6 with the 25 bands of 5.
+pair of them that could be linked. A link is lost only if no band agrees, which with the 25 bands of 5 has probability of about
+5e-5 at 80 % similarity and below 1e-6 at 85 %.
 """
 
 from __future__ import annotations
@@ -231,9 +231,9 @@ def group(docs: DataFrame, *, id_col="doc_id", text_col="text", percent: int = 8
     return grouped.unionByName(alone)
 
 
-def keep_one(docs: DataFrame, *, id_col="doc_id", text_col="text", **options) -> DataFrame:
+def keep_one(docs: DataFrame, *, id_col="doc_id", text_col="text", percent: int = 80, **options) -> DataFrame:
     """The rows of ``docs`` that stand for their group: one row of each component, and every row without words."""
-    groups = group(docs, id_col=id_col, text_col=text_col, **options)
+    groups = group(docs, id_col=id_col, text_col=text_col, percent=percent, **options)
     row = free_name(docs, "one_of")
     kept = groups.filter(F.col("d_id").eqNullSafe(F.col("component_id"))).select(F.col("d_id").alias("k_id")).distinct()
     out = docs.join(kept, col(id_col).eqNullSafe(F.col("k_id")), "left_semi")

@@ -18,7 +18,7 @@ def op1_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    groups = neardup.group(table(spark, sf_dir, "documents"))
+    groups = neardup.group(table(spark, sf_dir, "documents"), percent=85)
     return groups.select(F.col("d_id").alias("doc_id"), F.col("d_n").alias("n_shingles"), "component_id", F.col("d_id").eqNullSafe(F.col("component_id")).alias("kept"))
 
 
