@@ -316,7 +316,7 @@ def agreement(p: np.ndarray, q: np.ndarray) -> int:
                 break
             near = like & (np.abs(z - mz - turn * (w - mw)) <= SHIFT)
         else:
-            votes = min(len(np.unique(p[near] >> 8)), len(np.unique(q[near] >> 8)))
+            votes = min(len(np.unique(np.round(v[near] / (2 * SHIFT)))) for v in (z, w))  # squares, so that one corner counts once
             if votes >= VOTES:
                 return votes
     return 0
