@@ -9,9 +9,12 @@ from .lineage import cut
 
 
 def _large(edges: DataFrame) -> DataFrame:
-    """Every larger neighbour of a node is hung on the least of the node and its neighbours."""
+    """Every larger neighbour of a node is hung on the least of the node and its neighbours.
+
+    ``least`` is cut, so that the join reads two plain shuffles, of which adaptive execution can split a hub's part.
+    """
     both = edges.select("u", "v").union(edges.select("v", "u"))
-    least = both.groupBy("u").agg(F.min("v").alias("least")).select(F.col("u").alias("w"), F.least("u", "least").alias("least"))
+    least = cut(both.groupBy("u").agg(F.min("v").alias("least")).select(F.col("u").alias("w"), F.least("u", "least").alias("least")))
     return both.filter("v > u").join(least, F.col("u") == F.col("w")).select(F.col("v").alias("u"), F.col("least").alias("v")).distinct()
 
 
