@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+import ctypes
 import re
-from collections.abc import Iterable
+from collections.abc import Iterable, Iterator
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -62,3 +66,27 @@ def sample_rows(df: DataFrame, id_column: str, most: int) -> DataFrame:
     n = df.count()
     number = F.conv(F.substring(digest(col(id_column)), 1, 8), 16, 10).cast("long") / F.lit(4294967296.0)
     return df.filter(number < F.lit(min(1.0, most / n))) if n > most else df
+
+
+def slices(batches: Iterator[pa.RecordBatch], at: int, most: int = 1 << 20, rows: int = 1024) -> Iterator[pa.RecordBatch]:
+    """The batches in slices of at most ``rows`` rows and about ``most`` bytes of column ``at``; a longer text is a slice of its own.
+
+    What a worker holds at once as Python objects is bounded so. At the end its free memory goes back to the system,
+    since Spark's workers live on and serve the next stage.
+    """
+    for batch in batches:
+        ends = np.concatenate([[0], np.cumsum(pc.fill_null(pc.binary_length(batch.column(at)), 0).to_numpy(zero_copy_only=False).astype(np.int64))])
+        i, n = 0, batch.num_rows
+        while i < n:
+            j = min(n, i + rows, max(i + 1, int(np.searchsorted(ends, ends[i] + most, "right")) - 1))
+            yield batch.slice(i, j - i)
+            i = j
+    give_back()
+
+
+def give_back() -> None:
+    """Free memory of the allocators to the system, where the C library has a call for it."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)

@@ -18,12 +18,12 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.components import connected_components
 from ..plans.lineage import cut
-from .common import col, free_name, need
+from .common import col, free_name, need, slices
 from .shingles import mix, sets_of
 
 BANDS, ROWS = 25, 5
@@ -80,7 +80,7 @@ def fingerprints(hashes: np.ndarray, ends: np.ndarray) -> list[bytes]:
 
 def _sign(bands: int, rows: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches, 1):
             for first, hashes, ends in sets_of(batch.column(1)):
                 best = signatures(hashes, ends, bands * rows).astype(_U)
                 key = np.zeros((len(ends), bands), _U) + np.arange(bands, dtype=_U)
@@ -105,7 +105,7 @@ def _compare(percent: int):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, mine = None, np.zeros(0, _U)
-        for batch in batches:
+        for batch in slices(batches, 3):
             a, salt, b = (batch.column(i).to_pylist() for i in (0, 1, 2))
             found_a, found_b = [], []
             for first, hashes, ends in sets_of(batch.column(3)):
@@ -126,18 +126,25 @@ def _compare(percent: int):
     return run
 
 
+def slot(c: Column) -> Column:
+    return F.pmod(F.xxhash64(c), F.lit(FILTER_BITS))
+
+
+def bitmap(ids: DataFrame, id_col: str) -> DataFrame:
+    """word, bits: FILTER_BITS bits over the hashed ids, however many there are, so that it can be broadcast."""
+    return ids.select(slot(F.col(id_col)).alias("s")).selectExpr("shiftright(s, 6) AS word", "shiftleft(1L, cast(s & 63 AS int)) AS bit").groupBy("word").agg(F.bit_or("bit").alias("bits"))
+
+
 def class_texts(wanted: DataFrame, classes: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """wanted(w_class) -> h_class, t_text: the text of each class's first document (and of rows that share its id).
 
-    Texts that cannot be wanted are dropped before the shuffle by a bitmap over hashed ids. The bitmap has FILTER_BITS
-    bits however many classes there are, so it can be broadcast; when it is full it only stops filtering.
+    Texts that cannot be wanted are dropped before the shuffle by a bitmap over hashed ids. When it is full it only
+    stops filtering.
     """
     home = cut(wanted.join(classes.select(F.col("d_class").alias("h_class"), "d_first"), F.col("w_class") == F.col("h_class")).select("h_class", "d_first"))
-    slot = lambda c: F.pmod(F.xxhash64(c), F.lit(FILTER_BITS))
-    bits = home.select(slot(F.col("d_first")).alias("s")).selectExpr("shiftright(s, 6) AS word", "shiftleft(1L, cast(s & 63 AS int)) AS bit").groupBy("word").agg(F.bit_or("bit").alias("bits"))
     texts = (
         docs.select(col(id_col).alias("t_id"), col(text_col).cast("string").alias("t_text")).withColumn("t_slot", slot(F.col("t_id")))
-        .join(F.broadcast(bits), F.expr("shiftright(t_slot, 6) = word")).filter(F.expr("getbit(bits, cast(t_slot & 63 AS int)) = 1"))
+        .join(F.broadcast(bitmap(home, "d_first")), F.expr("shiftright(t_slot, 6) = word")).filter(F.expr("getbit(bits, cast(t_slot & 63 AS int)) = 1"))
         .select("t_id", "t_text")
     )
     return texts.join(home, F.col("t_id").eqNullSafe(F.col("d_first"))).select("h_class", "t_text")
@@ -145,7 +152,8 @@ def class_texts(wanted: DataFrame, classes: DataFrame, docs: DataFrame, id_col:
 
 def verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame, id_col: str, text_col: str, percent: int) -> DataFrame:
     """Of the pairs (a, b) of classes those with 100 * intersection >= percent * union, as (u, v)."""
-    by_centre = pairs.groupBy("a").agg(F.count(F.lit(1)).alias("n")).select(F.col("a").alias("c"), F.ceil(F.col("n") / STAR).cast("int").alias("runs"))
+    # cut, so that the join reads two plain shuffles, of which adaptive execution can split a large group's part
+    by_centre = cut(pairs.groupBy("a").agg(F.count(F.lit(1)).alias("n")).select(F.col("a").alias("c"), F.ceil(F.col("n") / STAR).cast("int").alias("runs")))
     salted = cut(pairs.join(by_centre, F.col("a") == F.col("c")).select("a", "b", F.pmod(F.xxhash64("b"), F.col("runs")).cast("int").alias("salt")))
     wanted = salted.unionByName(salted.select("a", F.col("a").alias("b"), "salt").distinct())
     held = class_texts(wanted.select(F.col("b").alias("w_class")).distinct(), classes, docs, id_col, text_col)
@@ -155,7 +163,7 @@ def verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame, id_col: str,
 
 
 def _spell(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches, 1):
         names = batch.column(0)
         for first, hashes, ends in sets_of(batch.column(1)):
             marks = fingerprints(hashes, ends)
@@ -179,7 +187,8 @@ def _rest(shared: DataFrame, comps: DataFrame, classes: DataFrame, docs: DataFra
     top = per.groupBy("bucket").agg(F.count(F.lit(1)).alias("comps"), F.max_by("comp", F.struct("n", "comp")).alias("top")).filter("comps > 1").select(F.col("bucket").alias("t_bucket"), "top")
     open_ = tagged.join(top, F.col("bucket") == F.col("t_bucket")).groupBy(F.col("d_class").alias("o_class"), "comp").agg(F.max(F.col("comp") != F.col("top")).alias("outside"))
     open_ = cut(open_.join(classes.select("d_class", F.col("d_n").alias("size")), F.col("o_class") == F.col("d_class")).drop("d_class"))
-    spelled = cut(class_texts(open_.select(F.col("o_class").alias("w_class")), classes, docs, id_col, text_col).mapInArrow(_spell, "s_class binary, shingle long"))
+    # distinct, since a class has one text for each repeated row of its first document
+    spelled = cut(class_texts(open_.select(F.col("o_class").alias("w_class")), classes, docs, id_col, text_col).mapInArrow(_spell, "s_class binary, shingle long").distinct())
     common = spelled.groupBy("shingle").agg(F.count(F.lit(1)).alias("often")).withColumnRenamed("shingle", "c_shingle")
     place = F.row_number().over(Window.partitionBy("s_class").orderBy("often", "shingle"))
     early = (
@@ -232,11 +241,27 @@ def group(docs: DataFrame, *, id_col="doc_id", text_col="text", percent: int = 8
 
 
 def keep_one(docs: DataFrame, *, id_col="doc_id", text_col="text", percent: int = 80, **options) -> DataFrame:
-    """The rows of ``docs`` that stand for their group: one row of each component, and every row without words."""
-    groups = group(docs, id_col=id_col, text_col=text_col, percent=percent, **options)
-    row = free_name(docs, "one_of")
-    kept = groups.filter(F.col("d_id").eqNullSafe(F.col("component_id"))).select(F.col("d_id").alias("k_id")).distinct()
-    out = docs.join(kept, col(id_col).eqNullSafe(F.col("k_id")), "left_semi")
+    """The rows of ``docs`` that stand for their group: one row of each component, and every row without words.
+
+    Null, empty and blank texts stay. Of repeated rows (same id and text) one stays; rows that share an id but not a
+    text are separate, and both stay if either stands for its group. Further columns may have any names.
+
+    What goes is decided on ids. Rows whose id cannot be among the dropped or repeated ones pass without a shuffle; a
+    bitmap over hashed ids tells them apart. Only the others meet the exact list, and only repeated ids are ranked.
+    """
+    groups = cut(group(docs, id_col=id_col, text_col=text_col, percent=percent, **options).select("d_id", "component_id"))
+    of_id = groups.groupBy("d_id").agg(F.count(F.lit(1)).alias("rows"), F.max(F.col("d_id").eqNullSafe(F.col("component_id"))).alias("stays"))
+    touched = cut(of_id.filter("rows > 1 OR NOT stays").select(F.col("d_id").alias(free_name(docs, "t_id")), (F.col("rows") > 1).alias(free_name(docs, "t_again")), F.col("stays").alias(free_name(docs, "t_stays"))))
+    t_id, again, stays = touched.columns
+    at, bits, word, row = (free_name(docs, x) for x in ("t_slot", "t_bits", "t_word", "t_row"))
+    marks = bitmap(touched, t_id).select(F.col("word").alias(word), F.col("bits").alias(bits))
+    seen = docs.withColumn(at, slot(col(id_col))).join(F.broadcast(marks), F.shiftright(at, 6) == F.col(word), "left")
+    maybe = F.coalesce(F.getbit(F.col(bits), F.col(at).bitwiseAND(F.lit(63)).cast("int")) == 1, F.lit(False))
+    names = [col(c) for c in docs.columns]
+    free = seen.filter(~maybe).select(*names)
+    met = seen.filter(maybe).select(*names).join(touched, col(id_col).eqNullSafe(F.col(t_id)), "left").filter(F.coalesce(F.col(stays), F.lit(True)))
+    single = met.filter(~F.coalesce(F.col(again), F.lit(False))).select(*names)
     words = F.regexp_like(F.coalesce(col(text_col).cast("string"), F.lit("")), F.lit(r"[^\x20\x09-\x0D]"))
     place = Window.partitionBy(col(id_col), F.xxhash64(col(text_col).cast("string"))).orderBy(F.lit(0))
-    return out.withColumn(row, F.when(words, F.row_number().over(place)).otherwise(1)).filter(F.col(row) == 1).drop(row)
+    ranked = met.filter(F.col(again)).withColumn(row, F.when(words, F.row_number().over(place)).otherwise(1)).filter(F.col(row) == 1).select(*names)
+    return free.unionByName(single).unionByName(ranked)

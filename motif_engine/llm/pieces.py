@@ -5,29 +5,67 @@ of marks and the characters up to the next mark. No piece of the vocabulary span
 their own, each distinct word of a batch once. The distinct words are sorted, which is a walk through their trie
 depth-first: of the word before, the forward states of the common prefix stay, and only the rest is worked out.
 
-The given model merges pairs by rank, so the best path by summed scores is not its result. Its encoding obeys another
-recurrence of the same form, and that one is run: each prefix has one encoding, its last piece t ends there, and what
-stands before t is the encoding of the shorter prefix; t fits if merging the last piece of that encoding and t leaves
-the two apart. So the forward state of a prefix is the length and id of its last piece, and the path is read back from
-the end. Characters that the model does not know become byte pieces.
+A model's file says which of two kinds it is, and each kind has its own forward state.
+
+* A model of scores (unigram): the state of a prefix is the largest sum of scores over all ways to cut it into pieces,
+  with the last piece of the best way. Ties go to the longest last piece. A character without a piece costs PENALTY
+  more than the worst piece.
+* A model of merges: the path of largest sum is not its encoding, but that obeys a recurrence of the same form. Each
+  prefix has one encoding, its last piece t ends there, and what stands before t is the encoding of the shorter prefix;
+  t fits if merging the last piece of that encoding and t leaves the two apart. The state is that last piece.
+
+The path is read back from the end. Characters that the model does not know become byte pieces.
 """
 
 from __future__ import annotations
 
 import re
+import struct
+from array import array
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import col, need
+from .common import col, give_back, need, slices
 
 MARK = "▁"
 #: Lengths of pieces too short to have three last characters.
 SHORT = (2, 1)
 #: Pair checks and encoded words that a worker remembers.
-MOST_PAIRS, MOST_WORDS = 200_000, 100_000
+MOST_PAIRS, MOST_WORDS = 100_000, 150_000
+#: What a character without a piece costs more than the worst piece.
+PENALTY = 10.0
+# Model kinds and piece kinds as the public file format numbers them.
+UNIGRAM, MERGES = 1, 2
+NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
+
+
+def fields(raw: bytes) -> Iterator[tuple[int, int | bytes]]:
+    """(number, value) of the fields of one message of the model file: numbers, or the bytes of anything longer."""
+    at = 0
+
+    def number() -> int:
+        nonlocal at
+        value = shift = 0
+        while True:
+            byte = raw[at]
+            at += 1
+            value |= (byte & 127) << shift
+            shift += 7
+            if byte < 128:
+                return value
+
+    while at < len(raw):
+        tag = number()
+        if tag & 7 == 0:
+            yield tag >> 3, number()
+            continue
+        size = {1: 8, 5: 4}.get(tag & 7) or number()
+        yield tag >> 3, raw[at : at + size]
+        at += size
 
 
 @dataclass
@@ -36,30 +74,46 @@ class PieceModel:
     scores: list[float]
     ids: dict[str, int]  # ordinary pieces only
     byte_ids: list[int]
+    kind: int = MERGES
     rank: list[int] = field(default_factory=list)  # place by falling score
     usable: dict[str, int] = field(default_factory=dict)  # pieces that merging can make
     lengths: dict[str, tuple[int, ...]] = field(default_factory=dict)  # by last three characters, longest first
     split: dict[int, tuple[int, int] | None] = field(default_factory=dict)
     pairs: dict[tuple[int, int], bool] = field(default_factory=dict)
+    byte_of: dict[int, int] = field(default_factory=dict)
+    floor: float | None = None  # the score of a character without a piece
 
     @staticmethod
     def load(path: str) -> PieceModel:
-        """Read a model file of merges with byte fallback, no text normalisation and a leading mark."""
-        import sentencepiece
-
-        sp = sentencepiece.SentencePieceProcessor(model_file=path)
-        n = sp.get_piece_size()
-        pieces, scores = [sp.id_to_piece(i) for i in range(n)], [sp.get_score(i) for i in range(n)]
-        ids = {p: i for i, p in enumerate(pieces) if not (sp.is_byte(i) or sp.is_control(i) or sp.is_unknown(i) or sp.is_unused(i))}
-        bytes_ = [sp.piece_to_id(f"<0x{b:02X}>") for b in range(256)]
-        if not all(sp.is_byte(i) for i in bytes_) or any(MARK in p.lstrip(MARK) for p in ids):
+        """Read a model file with byte fallback, no text normalisation, a leading mark and no symbols of the user's."""
+        with open(path, "rb") as f:
+            raw = f.read()
+        entries, trainer = [], {}
+        for k, v in fields(raw):
+            if k == 1:
+                entries.append(dict(fields(v)))
+            elif k == 2:
+                trainer = {n: x for n, x in fields(v) if isinstance(x, int)}
+        pieces = [e.get(1, b"").decode() for e in entries]
+        scores = [struct.unpack("<f", e[2])[0] if 2 in e else 0.0 for e in entries]
+        kinds = [e.get(3, NORMAL) for e in entries]
+        kind = trainer.get(3, UNIGRAM)
+        if kind not in (UNIGRAM, MERGES) or USER in kinds:
+            raise ValueError("a model of scores or of merges without symbols of the user's is needed")
+        ids = {p: i for i, (p, k) in enumerate(zip(pieces, kinds, strict=True)) if k == NORMAL}
+        return PieceModel.of(pieces, scores, ids, [pieces.index(f"<0x{b:02X}>") if f"<0x{b:02X}>" in pieces else -1 for b in range(256)], kind)
+
+    @staticmethod
+    def of(pieces: list[str], scores: list[float], ids: dict[str, int], byte_ids: list[int], kind: int) -> PieceModel:
+        if min(byte_ids) < 0 or any(MARK in p.lstrip(MARK) for p in ids):
             raise ValueError("a model with byte fallback and marks in front of pieces only is needed")
-        order = sorted(range(n), key=lambda i: (-scores[i], i))
-        rank = [0] * n
+        order = sorted(range(len(pieces)), key=lambda i: (-scores[i], i))
+        rank = [0] * len(pieces)
         for r, i in enumerate(order):
             rank[i] = r
-        model = PieceModel(pieces, scores, ids, bytes_, rank)
-        model.usable = {p: i for p, i in ids.items() if model.reachable(i)}
+        model = PieceModel(pieces, scores, ids, byte_ids, kind, rank)
+        model.usable = dict(ids) if kind == UNIGRAM else {p: i for p, i in ids.items() if model.reachable(i)}
+        model.split.clear()
         tails: dict[str, set[int]] = {}
         for p in model.usable:
             if len(p) > 2:
@@ -133,30 +187,14 @@ class PieceModel:
         """Encodings of distinct words, by one walk over their sorted order."""
         out: dict[str, list[int]] = {}
         before = ""
-        last_id, last_len = [-1], [0]  # the state after each prefix; -2 stands for a character without a piece
-        ids, lengths, pairs = self.usable, self.lengths, self.pairs
+        last_id, last_len, total = [-1], [0], [0.0]  # the state after each prefix; -2 stands for a character without a piece
+        extend = self._extend_scores if self.kind == UNIGRAM else self._extend_merges
         for word in sorted(words):
             same, most = 0, min(len(before), len(word))
             while same < most and before[same] == word[same]:
                 same += 1
-            del last_id[same + 1 :], last_len[same + 1 :]
-            for end in range(same + 1, len(word) + 1):
-                found, size = -2, 1
-                for n in lengths.get(word[end - 3 : end], SHORT) if end > 2 else SHORT:
-                    if n > end:
-                        continue
-                    piece = ids.get(word[end - n : end])
-                    if piece is None:
-                        continue
-                    previous = last_id[end - n]
-                    if previous >= 0:
-                        fits = pairs.get((previous, piece))
-                        if not (self.apart(previous, piece) if fits is None else fits):
-                            continue
-                    found, size = piece, n
-                    break
-                last_id.append(found)
-                last_len.append(size)
+            del last_id[same + 1 :], last_len[same + 1 :], total[same + 1 :]
+            extend(word, same + 1, last_id, last_len, total)
             before = word
             path, end = [], len(word)
             while end:
@@ -169,24 +207,73 @@ class PieceModel:
             out[word] = path
         return out
 
-    def decode(self, ids: list[int]) -> str:
-        """The text of a list of ids; the leading mark is dropped, invalid byte runs become replacement characters."""
+    def _extend_merges(self, word: str, start: int, last_id: list[int], last_len: list[int], total: list[float]) -> None:
+        """The states of the prefixes of ``word`` from length ``start`` on, for a model of merges."""
+        ids, lengths, pairs = self.usable, self.lengths, self.pairs
+        for end in range(start, len(word) + 1):
+            found, size = -2, 1
+            for n in lengths.get(word[end - 3 : end], SHORT) if end > 2 else SHORT:
+                if n > end:
+                    continue
+                piece = ids.get(word[end - n : end])
+                if piece is None:
+                    continue
+                previous = last_id[end - n]
+                if previous >= 0:
+                    fits = pairs.get((previous, piece))
+                    if not (self.apart(previous, piece) if fits is None else fits):
+                        continue
+                found, size = piece, n
+                break
+            last_id.append(found)
+            last_len.append(size)
+            total.append(0.0)
+
+    def _extend_scores(self, word: str, start: int, last_id: list[int], last_len: list[int], total: list[float]) -> None:
+        """The states of the prefixes of ``word`` from length ``start`` on, for a model of scores: the largest sum wins."""
+        ids, lengths, scores = self.usable, self.lengths, self.scores
+        unknown = min((scores[i] for i in ids.values()), default=0.0) - PENALTY if self.floor is None else self.floor
+        self.floor = unknown
+        for end in range(start, len(word) + 1):
+            found, size, best = -2, 1, None
+            for n in lengths.get(word[end - 3 : end], SHORT) if end > 2 else SHORT:  # longest first, so that it wins ties
+                piece = ids.get(word[end - n : end]) if n <= end else None
+                if piece is not None:
+                    sum_ = total[end - n] + scores[piece]
+                    if best is None or sum_ > best:
+                        found, size, best = piece, n, sum_
+            if word[end - 1] not in ids and (best is None or total[end - 1] + unknown > best):
+                found, size, best = -2, 1, total[end - 1] + unknown
+            last_id.append(found)
+            last_len.append(size)
+            total.append(best)
+
+    def surface(self, ids: list[int]) -> str:
+        """What a list of ids stands for, marks as spaces; invalid byte runs become replacement characters."""
+        if not self.byte_of:
+            self.byte_of.update({i: b for b, i in enumerate(self.byte_ids)})
         out, run = [], bytearray()
-        where = {i: b for b, i in enumerate(self.byte_ids)}
-        ordinary = self.ids
         for i in ids:
-            if i in where:
-                run.append(where[i])
+            byte = self.byte_of.get(i)
+            if byte is not None:
+                run.append(byte)
                 continue
             if run:
                 out.append(run.decode("utf-8", "replace"))
                 run = bytearray()
-            if self.pieces[i] in ordinary:
+            if self.pieces[i] in self.ids:
                 out.append(self.pieces[i])
         if run:
             out.append(run.decode("utf-8", "replace"))
-        text = "".join(out).replace(MARK, " ")
-        return text[1:] if text.startswith(" ") else text
+        return "".join(out).replace(MARK, " ")
+
+    def shown(self) -> list[str]:
+        """What each id stands for, marks as spaces; byte pieces as they are spelled."""
+        return [p.replace(MARK, " ") for p in self.pieces]
+
+    def decode(self, ids: list[int]) -> str:
+        """The text of a list of ids; the leading mark is dropped."""
+        return self.surface(ids).removeprefix(" ")
 
 
 #: A marked word: marks, then anything but marks; a line break is a word of its own, as no piece holds one.
@@ -198,30 +285,62 @@ def marked_words(text: str) -> list[str]:
 
 
 class Encoder:
-    """Encodes batches of texts and remembers words between batches, up to a bound."""
+    """Encodes batches of texts. Words are remembered with the place of their ids in one flat array.
 
-    def __init__(self, model: PieceModel) -> None:
-        self.model, self.known = model, {}
+    Beyond MOST_WORDS the less used half is forgotten, and the counts of use are halved.
+    """
 
-    def __call__(self, texts: list[str | None]) -> list[list[int]]:
+    def __init__(self, model: PieceModel) -> None:
+        self.model = model
+        self.known: dict[str, int] = {}
+        self.flat, self.ends = np.zeros(0, np.int32), np.zeros(1, np.int64)
+        self.safe, self.uses = np.zeros(0, bool), np.zeros(0, np.int64)
+
+    def forget(self) -> None:
+        keep = np.sort(np.argsort(-self.uses, kind="stable")[: MOST_WORDS // 2])
+        place = np.full(len(self.uses), -1, np.int64)
+        place[keep] = np.arange(len(keep))
+        self.known = {w: int(place[i]) for w, i in self.known.items() if place[i] >= 0}
+        self.flat, sizes = self.ids_of(keep)
+        self.ends = np.concatenate([[0], np.cumsum(sizes)])
+        self.safe, self.uses = self.safe[keep], self.uses[keep] // 2
+
+    def ids_of(self, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of the words numbered ``which`` one after another, and the number of ids of each."""
+        sizes = self.ends[which + 1] - self.ends[which]
+        starts = np.cumsum(sizes) - sizes
+        return self.flat[np.arange(int(sizes.sum())) + np.repeat(self.ends[which] - starts, sizes)], sizes
+
+    def learn(self, words: list[str]) -> None:
+        flat, ends, safe, shown = array("i"), array("q"), bytearray(), self.model.shown()
+        base = len(self.flat)
+        for word, ids in self.model.encode_words(words).items():
+            self.known[word] = len(self.known)
+            flat.extend(ids)
+            ends.append(base + len(flat))
+            text = word.replace(MARK, " ")
+            safe.append("".join([shown[i] for i in ids]) == text or self.model.surface(ids) == text)
+        self.flat, self.ends = np.concatenate([self.flat, np.array(flat, np.int32)]), np.concatenate([self.ends, np.array(ends, np.int64)])
+        self.safe, self.uses = np.concatenate([self.safe, np.frombuffer(bytes(safe), bool)]), np.concatenate([self.uses, np.zeros(len(safe), np.int64)])
+
+    def arrays(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(ids of all texts one after another, number of ids of each text, whether decoding gives each text back)."""
+        if len(self.known) > MOST_WORDS:
+            self.forget()
         cut = [marked_words(t) if t else [] for t in texts]
-        fresh = set().union(*cut).difference(self.known)
-        self.known.update(self.model.encode_words(list(fresh)))
-        known = self.known
-        out = []
-        for words in cut:
-            ids: list[int] = []
-            for w in words:
-                ids += known[w]
-            out.append(ids)
-        if len(known) > MOST_WORDS:  # the words met first stay, which the frequent ones are among
-            for w in fresh:
-                del known[w]
-        return out
-
+        self.learn(list(set().union(*cut).difference(self.known)))
+        per = np.fromiter(map(len, cut), np.int64, len(cut))
+        which = np.fromiter(map(self.known.__getitem__, (w for words in cut for w in words)), np.int64, int(per.sum()))
+        self.uses += np.bincount(which, minlength=len(self.uses))
+        ids, sizes = self.ids_of(which)
+        of = np.repeat(np.arange(len(cut)), per)
+        good = np.bincount(of, ~self.safe[which], len(cut)) == 0
+        good &= np.fromiter((MARK not in t if t else True for t in texts), bool, len(texts))
+        return ids, np.bincount(of, sizes, len(cut)).astype(np.int64), good
 
-#: Texts that share one walk.
-AT_ONCE = 512
+    def __call__(self, texts: list[str | None]) -> list[list[int]]:
+        ids, n, _ = self.arrays(texts)
+        return [x.tolist() for x in np.split(ids, np.cumsum(n)[:-1])] if texts else []
 
 
 def default_model() -> str:
@@ -231,42 +350,34 @@ def default_model() -> str:
 
 
 def encode(docs: DataFrame, model: PieceModel, *, id_col="doc_id", text_col="text") -> DataFrame:
-    """x_id, n_tokens, token_ids, round_trip: one row per row of ``docs``.
+    """x_id, n_tokens, token_ids, round_trip: one row per row of ``docs``, repeated rows and null ids too.
 
-    Null and empty texts have no tokens. ``round_trip`` says whether decoding the ids gives the text back; only a text
-    that holds the mark itself does not (the mark is decoded as a space).
+    Null and empty texts have no tokens; texts of any length are encoded whole; an empty table gives no rows; other
+    columns may have any names. ``round_trip`` says whether decoding the ids gives the text back; only a text that holds
+    the mark itself does not (the mark is decoded as a space). Each distinct word is decoded once for that: ids of
+    words stand one after another, and so do their surfaces.
     """
     need(docs, id_col, text_col)
     narrow = docs.select(col(id_col).alias("x_id"), col(text_col).cast("string").alias("x_text"))
-    where = {i: b for b, i in enumerate(model.byte_ids)}
-    surface = [p.replace(MARK, " ") for p in model.pieces]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = Encoder(model)
-        for batch in batches:
-            for i in range(0, batch.num_rows, AT_ONCE):
-                part = batch.slice(i, AT_ONCE)
-                texts = part.column(1).to_pylist()
-                ids = encoder(texts)
-                same = [_back(x, surface, where, model) == (t or "") for x, t in zip(ids, texts, strict=True)]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) for x in ids], pa.int64()), pa.array(ids, pa.list_(pa.int32())), pa.array(same, pa.bool_())], ["x_id", "n_tokens", "token_ids", "round_trip"])
+        for part in slices(batches, 1):
+            ids, n, same = encoder.arrays(part.column(1).to_pylist())
+            lists = pa.ListArray.from_arrays(np.concatenate([[0], np.cumsum(n)]).astype(np.int32), pa.array(ids))
+            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n), lists, pa.array(same)], ["x_id", "n_tokens", "token_ids", "round_trip"])
 
     return narrow.mapInArrow(run, f"x_id {narrow.schema['x_id'].dataType.simpleString()}, n_tokens long, token_ids array<int>, round_trip boolean")
 
 
-def _back(ids: list[int], surface: list[str], where: dict[int, int], model: PieceModel) -> str:
-    if where.keys().isdisjoint(ids):
-        return "".join([surface[i] for i in ids])[1:]
-    return model.decode(ids)
-
-
 def decode(encoded: DataFrame, model: PieceModel, *, id_col="x_id", ids_col="token_ids") -> DataFrame:
-    """x_id, text: the texts of lists of ids; a null list gives a null text."""
+    """x_id, text: the texts of lists of ids, one row per row; a null list gives a null text, an empty one an empty text."""
     need(encoded, id_col, ids_col)
     narrow = encoded.select(col(id_col).alias("x_id"), col(ids_col).alias("x_ids"))
 
     def run(batches):
         for batch in batches:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([None if x is None else model.decode(x) for x in batch.column(1).to_pylist()], pa.string())], ["x_id", "text"])
+        give_back()
 
     return narrow.mapInArrow(run, f"x_id {narrow.schema['x_id'].dataType.simpleString()}, text string")

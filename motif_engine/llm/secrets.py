@@ -14,7 +14,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import WORD, col, digest, free_name, need
+from .common import WORD, col, free_name, need, sample_rows
 
 # The three base patterns, as the contract states them.
 ASSIGN = r"""(?i:(password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
@@ -23,10 +23,12 @@ HEX = r"[0-9a-f]+"
 KINDS = ("assign", "access", "hex", "random")
 #: A base match of hex is a whole run, so runs that are too short need not be made into matches first; likewise access.
 HEX_LONG, ACCESS_LONG = r"[0-9a-f]{24,}", r"AKIA[A-Z0-9]{16,}"
-#: What a random secret can look like; it must hold a digit and a letter.
+#: What a random secret can look like; the likelihood ratio decides.
 TOKEN = r"[A-Za-z0-9+/_=-]{20,}"
 ALPHABET = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789+/_=-"
 MASK = "[SECRET]"
+#: Matches that are folded into one array before arrays are joined, so that a text of many matches costs no square.
+FOLD = 256
 
 
 def matches(text: Column, pattern: str, at_least: tuple[int, int] | None = None) -> Column:
@@ -39,7 +41,6 @@ def matches(text: Column, pattern: str, at_least: tuple[int, int] | None = None)
     values, tested, gaps = F.regexp_extract_all(text, p, F.lit(0)), F.regexp_extract_all(text, p, F.lit(group)), F.split(text, pattern, -1)
     steps = F.arrays_zip(F.transform(gaps, lambda x: F.length(x)).alias("gap"), values.alias("value"), tested.alias("tested"))
     none = F.array().cast("array<struct<start:int,end:int,value:string>>")
-    start = F.struct(F.lit(0).alias("at"), none.alias("found"))
 
     def step(acc: Column, x: Column) -> Column:
         begin = acc["at"] + x["gap"]
@@ -48,7 +49,13 @@ def matches(text: Column, pattern: str, at_least: tuple[int, int] | None = None)
         keep = x["value"].isNotNull() & (F.length(x["tested"]) >= n)
         return F.struct(end.alias("at"), F.when(keep, F.concat(acc["found"], F.array(hit))).otherwise(acc["found"]).alias("found"))
 
-    return F.when(F.regexp_like(text, p), F.aggregate(steps, start, step, lambda acc: acc["found"])).otherwise(none)
+    def fold(acc: Column, k: Column) -> Column:
+        part = F.aggregate(F.slice(steps, k * FOLD + 1, F.lit(FOLD)), F.struct(acc["at"].alias("at"), none.alias("found")), step)
+        return F.struct(part["at"].alias("at"), F.concat(acc["found"], F.array(part["found"])).alias("found"))
+
+    folds = F.sequence(F.lit(0), F.floor((F.size(steps) - 1) / FOLD).cast("int"))
+    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<array<struct<start:int,end:int,value:string>>>").alias("found"))
+    return F.when(F.regexp_like(text, p), F.flatten(F.aggregate(folds, start, fold, lambda acc: acc["found"]))).otherwise(none)
 
 
 @dataclass(frozen=True)
@@ -77,15 +84,15 @@ def random_samples(spark: SparkSession, n: int) -> DataFrame:
 
 
 def ordinary_samples(docs: DataFrame, n_docs: int, *, id_col: str, text_col: str) -> DataFrame:
-    """Identifiers from the words of ``n_docs`` documents (the first by digest): single words and pairs joined by _ or -."""
-    some = docs.filter(col(text_col).isNotNull()).select(digest(col(id_col)).alias("d"), F.substring(col(text_col), 1, 4000).alias("t")).orderBy("d", "t").limit(n_docs)
+    """Identifiers from the words of whole texts of about ``n_docs`` documents (by digest): single words and pairs joined by _ or -."""
+    some = sample_rows(docs.filter(col(text_col).isNotNull()), id_col, n_docs).select(col(text_col).cast("string").alias("t"))
     words = F.regexp_extract_all(F.col("t"), F.lit(r"[A-Za-z]{2,24}"), F.lit(0))
     pairs = F.zip_with(words, F.slice(words, 2, F.greatest(F.size(words), F.lit(1))), lambda a, b: F.when(b.isNotNull(), F.concat(a, F.when(F.length(b) % 2 == 0, "_").otherwise("-"), b, F.lit("1"))))
     return some.select(F.explode(F.concat(words, pairs)).alias("token")).filter(F.col("token").isNotNull())
 
 
 def train(docs: DataFrame, *, n_random: int = 3000, n_docs: int = 300, id_col="doc_id", text_col="text", smooth: float = 0.5) -> MarkovPair:
-    """Both models from bounded labelled samples: ``n_random`` random strings and the words of ``n_docs`` documents."""
+    """Both models from bounded labelled samples: ``n_random`` random strings and the words of about ``n_docs`` whole documents."""
     labelled = random_samples(docs.sparkSession, n_random).select(F.lit(1).alias("y"), "token").unionByName(ordinary_samples(docs, n_docs, id_col=id_col, text_col=text_col).select(F.lit(0).alias("y"), "token"))
     k = len(ALPHABET)
     letters = F.filter(F.transform(F.split("token", ""), lambda c: F.instr(F.lit(ALPHABET), c) - 1), lambda i: i >= 0)
@@ -99,7 +106,9 @@ def train(docs: DataFrame, *, n_random: int = 3000, n_docs: int = 300, id_col="d
 def with_spans(docs: DataFrame, model: MarkovPair, *, text_col="text", threshold: float = 1.0) -> tuple[DataFrame, str]:
     """``docs`` with one more column, array<struct<start,place,kind,end>>, in order of start and kind; and its name.
 
-    Null text counts as empty. Base spans always stay; a random span is added only where no base span overlaps it.
+    Null and empty texts have no spans; texts are scanned whole, however long. Base spans always stay. A token that
+    scores as random is added unless one base span covers it; so what a pattern left of a token is found as well.
+    Repeated rows are scanned each on its own; an empty table stays empty; other columns may have any names.
     """
     need(docs, text_col)
     text = F.coalesce(col(text_col).cast("string"), F.lit(""))
@@ -108,7 +117,7 @@ def with_spans(docs: DataFrame, model: MarkovPair, *, text_col="text", threshold
     base = F.concat(*[F.col(names[k]) for k in KINDS[:3]])
     unclaimed = F.filter(
         F.col(names["random"]),
-        lambda t: F.regexp_like(t["value"], F.lit("[0-9]")) & F.regexp_like(t["value"], F.lit("[A-Za-z]")) & ~F.exists(base, lambda b: (b["start"] < t["end"]) & (t["start"] < b["end"])) & (model.score(t["value"]) > threshold),
+        lambda t: ~F.exists(base, lambda b: (b["start"] <= t["start"]) & (t["end"] <= b["end"])) & (model.score(t["value"]) > threshold),
     )
     out = out.withColumn(names["random"], F.when(F.size(names["random"]) > 0, unclaimed).otherwise(F.col(names["random"])))
     tagged = [tag(F.col(names[k]), i, k) for i, k in enumerate(KINDS)]
@@ -139,14 +148,14 @@ def redact(docs: DataFrame, model: MarkovPair, *, text_col="text", mask: str = M
     """``docs`` with every span of the text replaced by ``mask`` (overlapping spans by one); null texts stay null."""
     found, name = with_spans(docs, model, text_col=text_col)
     text = col(text_col)
-    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
+    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("out"))
 
     def step(acc: Column, s: Column) -> Column:
         gap = F.substring(text, acc["at"] + 1, s["start"] - acc["at"])
-        out = F.when(s["start"] >= acc["at"], F.concat(acc["out"], gap, F.lit(mask))).otherwise(acc["out"])
+        out = F.when(s["start"] >= acc["at"], F.concat(acc["out"], F.array(gap, F.lit(mask)))).otherwise(acc["out"])
         return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), out.alias("out"))
 
-    clean = F.aggregate(F.col(name), start, step, lambda acc: F.concat(acc["out"], F.substring(text, acc["at"] + 1, F.length(text))))
+    clean = F.aggregate(F.col(name), start, step, lambda acc: F.array_join(F.concat(acc["out"], F.array(F.substring(text, acc["at"] + 1, F.length(text)))), ""))
     return found.withColumn(text_col, F.when(text.isNull() | (F.size(name) == 0), text).otherwise(clean)).drop(name)
 
 

@@ -8,8 +8,10 @@ sentence in proportion to that sentence's own probability. The trained sentence
 
 from __future__ import annotations
 
+import hashlib
 import math
 import re
+from array import array
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -18,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bucket_of, col, digest, need
+from .common import bucket_of, col, digest, give_back, need, slices
 
 SENTENCE = re.compile(r"[^.!?\n]+")
 EDGES = re.compile(r"^\W+|\W+$")
@@ -35,7 +37,7 @@ def features(token: str) -> list[str]:
 class Weights(dict):
     """Weight of each token, worked out when it is first met; emptied when it has grown too large."""
 
-    def __init__(self, table: dict[str, float], most: int = 400_000) -> None:
+    def __init__(self, table: dict[str, float], most: int = 100_000) -> None:
         super().__init__()
         self.table, self.most = table, most
 
@@ -104,12 +106,16 @@ def fit(texts: list[str], labels: list[int], *, epochs: int = 200, rate: float =
     if len(set(labels)) < 2:
         return SentenceModel(-12.0 if 1 not in labels else -6.0, {})
     word_id: dict[str, int] = {}
-    tokens, token_sentence, sentence_doc, sentence_key = [], [], [], []
-    clean_or_toxic: dict[str, int] = {}
+    tokens, token_sentence, sentence_doc, sentence_key = array("q"), array("q"), array("q"), array("q")
+    key_of: dict[bytes, int] = {}  # by digest, so that no sentence is held
+    clean_or_toxic: list[int] = []
     for d, text in enumerate(texts):
         for s in SENTENCE.findall(text.lower()):
-            clean_or_toxic[s] = min(clean_or_toxic.get(s, 1), labels[d])
-            sentence_key.append(s)
+            key = key_of.setdefault(hashlib.blake2b(s.encode("utf-8", "surrogatepass"), digest_size=12).digest(), len(key_of))
+            if key == len(clean_or_toxic):
+                clean_or_toxic.append(1)
+            clean_or_toxic[key] = min(clean_or_toxic[key], labels[d])
+            sentence_key.append(key)
             for w in dict.fromkeys(s.split()):
                 tokens.append(word_id.setdefault(w, len(word_id)))
                 token_sentence.append(len(sentence_doc))
@@ -119,9 +125,10 @@ def fit(texts: list[str], labels: list[int], *, epochs: int = 200, rate: float =
     names = {f: i for i, f in enumerate({f for fs in parts for f in fs})}
     of_word = [np.array([names[f] for f in fs], np.int64) for fs in parts]
     y01 = np.array(labels)
-    sentence_y = np.array([clean_or_toxic[k] for k in sentence_key], np.int64) if sentence_key else np.zeros(0, np.int64)
+    keys = np.array(sentence_key, np.int64)
+    sentence_y = np.array(clean_or_toxic, np.int64)[keys] if len(keys) else np.zeros(0, np.int64)
     once = np.zeros(len(doc), bool)
-    once[list({k: i for i, k in enumerate(sentence_key)}.values())] = True
+    once[len(keys) - 1 - np.unique(keys[::-1], return_index=True)[1]] = True
     use = once[where]
     pairs = np.unique(np.stack([where[use], token[use]]), axis=1)
     sizes = np.array([len(x) for x in of_word], np.int64)
@@ -171,13 +178,17 @@ def train(docs: DataFrame, labels: DataFrame, *, id_col="doc_id", text_col="text
         chosen = part if chosen is None else chosen.unionByName(part)
     rows = docs.select(col(id_col).alias("t_id"), col(text_col).cast("string").alias("t")).join(F.broadcast(chosen), F.col("t_id") == F.col("l_id")).filter("t IS NOT NULL").select("t_id", "t", "y").collect()  # 2 * per_label ids at most
     rows.sort(key=lambda r: (r.t_id, r.t))
-    return fit([r.t for r in rows], [r.y for r in rows], **options)
+    texts, given = [r.t for r in rows], [r.y for r in rows]
+    rows.clear()
+    model = fit(texts, given, **options)
+    give_back()
+    return model
 
 
 def _scored(model: SentenceModel):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         weights = Weights(model.table)
-        for batch in batches:
+        for batch in slices(batches, 1):
             scores, worst = [], []
             for text in batch.column(1).to_pylist():
                 p = model.score(text, weights)
@@ -195,6 +206,8 @@ def score(docs: DataFrame, model: SentenceModel, *, id_col="doc_id", text_col="t
     """x_id, score, worst_start, worst_end, worst_score: one row per row of ``docs``, in the order of each partition.
 
     Null and empty texts score 0; worst_* are 0 for documents below one half. Offsets are code points, end exclusive.
+    Repeated rows and rows with equal or null ids are scored each on its own; an empty table gives no rows; other
+    columns may have any names. Texts of any length are scored whole.
     """
     need(docs, id_col, text_col)
     narrow = docs.select(col(id_col).alias("x_id"), col(text_col).cast("string").alias("x_text"))
@@ -208,7 +221,7 @@ def sentences(docs: DataFrame, model: SentenceModel, *, least: float = 0.5, id_c
 
     def run(batches):
         weights = Weights(model.table)
-        for batch in batches:
+        for batch in slices(batches, 1):
             found = [(i, *s) for i, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True) if t for s in model.offending(t, weights, least)]
             yield pa.RecordBatch.from_arrays([pa.array([f[0] for f in found], batch.schema.field(0).type), *(pa.array([f[k] for f in found], t) for k, t in ((1, pa.int64()), (2, pa.int64()), (3, pa.float64())))], ["x_id", "start", "end", "score"])
 
@@ -222,7 +235,7 @@ def keep_clean(docs: DataFrame, model: SentenceModel, *, text_col="text", thresh
 
     def run(batches):
         weights = Weights(model.table)
-        for batch in batches:
+        for batch in slices(batches, at):
             yield batch.filter(pa.array([model.score(t, weights) < threshold for t in batch.column(at).to_pylist()], pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)
