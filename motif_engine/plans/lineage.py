@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -25,3 +26,25 @@ def cut(df: DataFrame) -> DataFrame:
     """``df`` computed once and written to the shared folder; what reads it no longer depends on its inputs."""
     checkpoint_dir(df.sparkSession)
     return df.checkpoint(eager=True)
+
+
+_TIDY = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
+def stored(df: DataFrame) -> DataFrame:
+    """``df`` written as a table in the shared folder and read back: compressed, and its shuffle files go at once.
+
+    For large steps of a loop. The setting that lets a finished query remove its shuffle files is a runtime one; it is
+    put back as it was, and where Spark lacks it the files wait for the driver's garbage collection.
+    """
+    spark = df.sparkSession
+    at = f"{checkpoint_dir(spark)}/stored-{uuid.uuid4().hex}"
+    before = spark.conf.get(_TIDY, None)
+    if before is not None:
+        spark.conf.set(_TIDY, "true")
+    try:
+        df.write.parquet(at)
+    finally:
+        if before is not None:
+            spark.conf.set(_TIDY, before)
+    return spark.read.schema(df.schema).parquet(at)
