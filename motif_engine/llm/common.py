@@ -14,6 +14,8 @@ from pyspark.sql import functions as F
 
 #: A word is a maximal run without ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
+#: Bits of the filter that keeps rows without a partner out of a shuffle; its broadcast is at most 1/64 as many rows.
+FILTER_BITS = 1 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -58,6 +60,15 @@ def joined(parts: Iterable[str]) -> str:
     return ",".join(parts)
 
 
+def slot(c: Column) -> Column:
+    return F.pmod(F.xxhash64(c), F.lit(FILTER_BITS))
+
+
+def bitmap(ids: DataFrame, id_col: str) -> DataFrame:
+    """word, bits: FILTER_BITS bits over the hashed ids, however many there are, so that it can be broadcast."""
+    return ids.select(slot(F.col(id_col)).alias("s")).selectExpr("shiftright(s, 6) AS word", "shiftleft(1L, cast(s & 63 AS int)) AS bit").groupBy("word").agg(F.bit_or("bit").alias("bits"))
+
+
 LETTER = re.compile(r"[^\W\d_]")
 
 

@@ -2,45 +2,51 @@
 
 Corners are found at several scales, each gets an orientation from its patch's intensity centroid, and 256 comparisons
 of smoothed pixel pairs, turned by that orientation, make its descriptor. Descriptors of different images meet in eight
-hash tables over 32 of the bits each; a meeting counts if the Hamming distance over all bits is small. Two images are
-linked if enough of their meetings agree on one transform: scale and turn of a meeting place all others, and a
-similarity fitted to those that lie near enough there must put enough of them within a few pixels.
-
-Byte-equal images share a name, the first 60 bits of their SHA-256, so that no image is shuffled. A table's entries are
-dealt by key and sorted, and each entry is first paired with the first one of its key and with the three before it, in
-a stream that holds no bucket in memory. The links of these meetings are joined to components. What is left is exact:
-in buckets that still hold more than one component, every entry outside the largest one is compared with all entries of
-other components, so the components are those of all pairs of all buckets.
+hash tables over 32 of the bits each; a meeting counts if the Hamming distance over all bits is small, in the first
+table only of those that bring the two together. Two images are linked if enough of their meetings agree on one
+transform: scale and turn of a meeting place all others, and a similarity fitted to those that lie near enough there
+must put enough of them within a few pixels: VOTES, and SHARE of what the image with fewer described squares has, so
+that a logo or a corner in common links nothing.
+
+Byte-equal images share a name, the first 60 bits of their SHA-256, so that no image is shuffled. The tables are dealt
+one after another, each by key and sorted. Each entry is paired with the first one of its key and with the BACK before
+it, in a stream that holds no bucket in memory; for buckets of up to BACK + 1 entries these are all pairs. The links of
+these meetings are joined to components. What is left is exact: in larger buckets that still hold more than one
+component, every entry outside the largest one is compared with all entries of other components, and the pairs of
+images that meet there are counted over all their meetings.
 """
 
 from __future__ import annotations
 
 import hashlib
+import math
 import struct
 import zlib
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.components import connected_components
-from ..plans.lineage import cut
-from .common import col, need
+from ..plans.lineage import cut, stored
+from .common import bitmap, col, give_back, need, slot
 
-SCALES = (1.0, 0.75)
+SCALES = (1.0, 0.84, 0.71)
 #: Corners kept in each square of CELL pixels of each scale, the strongest first, so that their number grows with the
 #: image and every crop holds its share: part of what a descriptor set is.
 CORNERS, CELL = 8, 48
-HALF = 9  # half a patch
+HALF = 13  # half a patch
 TABLES, BITS = 8, 256
 #: Largest Hamming distance of a meeting; meetings that must agree; the shift (pixels) that counts as one.
-DISTANCE, VOTES, SHIFT = 48, 5, 6
+DISTANCE, VOTES, SHIFT = 36, 5, 6
+#: Meetings that must agree, as a share of the squares (2 * SHIFT pixels) that hold corners of the image that has fewer.
+SHARE = 0.15
 #: What scale and turn of one meeting may be wrong by, as a share of the distance from it; turns in steps of 1/256.
 SLACK, STEPS = 0.25, 256
 #: Entries before one that it is paired with in the first pass; entries of a large bucket that are compared in one place.
-BACK, BLOCK = 3, 1024
+BACK, BLOCK = 7, 1024
 WORDS = ("w1", "w2", "w3", "w4")
 
 
@@ -144,7 +150,7 @@ def _resize(x: np.ndarray, scale: float) -> np.ndarray:
     return top * (1 - fy) + low * fy
 
 
-_PAIRS = np.clip(np.random.default_rng(5).normal(0, HALF / 2.2, (BITS, 2, 2)), -HALF + 2, HALF - 2)
+_PAIRS = np.clip(np.random.default_rng(5).normal(0, HALF / 2.2, (BITS, 2, 2)), -HALF * 0.7, HALF * 0.7)  # within the patch at any turn
 _TURNS = 24
 _ANGLES = np.arange(_TURNS) * 2 * np.pi / _TURNS
 _TURNED = np.stack([np.rint(_PAIRS @ np.array([[np.cos(a), -np.sin(a)], [np.sin(a), np.cos(a)]])).astype(np.int64) for a in _ANGLES])
@@ -206,60 +212,89 @@ def _described(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 which, y, x, level, turn, bits = describe(np.stack([im for _, im in same]))
                 names = np.array([j for j, _ in same], np.int64)[which]
                 words = bits.view(">u8").astype(np.uint64).view(np.int64).reshape(-1, len(WORDS))
-                at = np.rint(y).astype(np.int64) << 32 | np.rint(x).astype(np.int64) << 12 | level << 8 | turn
+                square = np.unique(np.stack([which, np.round(y / (2 * SHIFT)), np.round(x / (2 * SHIFT))]).astype(np.int64), axis=1)[0]
+                squares = np.minimum(np.bincount(square, minlength=len(same)), 2047)[which]
+                at = squares << 52 | np.rint(y).astype(np.int64) << 32 | np.rint(x).astype(np.int64) << 12 | level << 8 | turn
                 yield pa.RecordBatch.from_arrays([pa.array(names), pa.array(at), *map(pa.array, words.T)], ["m_id", "point", *WORDS])
+    give_back()
 
 
-def _entries(points: DataFrame) -> DataFrame:
-    """``points`` once for each table, with the table's number and its 32 bits as ``key``."""
-    halves = [half for w in WORDS for half in (F.shiftrightunsigned(w, 32), F.col(w).bitwiseAND(F.lit(0xFFFFFFFF)))]
-    return points.select(F.explode(F.array(*[F.lit(t << 32).bitwiseOR(half) for t, half in enumerate(halves)])).alias("key"), *points.columns)
+def _half(t: int, side: str = "") -> Column:
+    """The 32 bits of table ``t``."""
+    w = F.col(side + WORDS[t // 2])
+    return F.shiftrightunsigned(w, 32) if t % 2 == 0 else w.bitwiseAND(F.lit(0xFFFFFFFF))
 
 
-def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows sorted by key -> a_id, a_point, b_id, b_point of entries that share a key and not the image."""
-    held = (np.zeros(0, np.int64),) * 7
-    lead = np.zeros((7, 0), np.int64)
-    for batch in batches:
-        rows = np.stack([np.concatenate([h, c.to_numpy()]) for h, c in zip(held, batch.columns, strict=True)])
-        key, old = rows[0], len(held[0])
-        if len(key) == old:
-            continue
-        fresh = np.ones(len(key), bool)
-        fresh[1:] = key[1:] != key[:-1]
-        first = rows[:, np.maximum.accumulate(np.where(fresh, np.arange(len(key)), 0))]
-        if lead.size:
-            first[:, key == lead[0]] = lead
-        out = [(first[:, old:], rows[:, old:])]
-        for back in range(1, BACK + 1):
-            i = np.arange(max(old, back), len(key))
-            i = i[key[i] == key[i - back]]
-            out.append((rows[:, i - back], rows[:, i]))
-        a, b = (np.concatenate(x, axis=1) for x in zip(*out, strict=True))
-        far = np.bitwise_count((a[3:] ^ b[3:]).view(np.uint64)).sum(axis=0, dtype=np.int64)
-        ok = (a[1] != b[1]) & (far <= DISTANCE)
-        a, b = a[1:3, ok], b[1:3, ok]
-        swap = a[0] > b[0]
-        yield pa.RecordBatch.from_arrays([pa.array(np.where(swap, v, u)) for u, v in ((a[0], b[0]), (a[1], b[1]), (b[0], a[0]), (b[1], a[1]))], ["a", "a_point", "b", "b_point"])
-        lead = first[:, -1:].copy()
-        held = tuple(v[-BACK:].copy() for v in rows)
-
-
-def _rest(points: DataFrame, comps: DataFrame) -> DataFrame:
-    """All meetings of images of different components. One of the two lies outside its bucket's largest component."""
-    tagged = points.join(comps.select(F.col("id").alias("k_id"), "comp"), F.col("m_id") == F.col("k_id"), "left").select(*points.columns, F.coalesce("comp", "m_id").alias("comp"))
-    keyed = Window.partitionBy("key")
-    spread = _entries(tagged).withColumn("low", F.min("comp").over(keyed)).withColumn("high", F.max("comp").over(keyed))
-    open_ = cut(spread.filter("low <> high").drop("low", "high"))
-    per = open_.groupBy("key", "comp").agg(F.count(F.lit(1)).alias("n"))
-    top = cut(per.groupBy(F.col("key").alias("t_key")).agg(F.max_by("comp", F.struct("n", "comp")).alias("top"), F.ceil(F.sum("n") / BLOCK).cast("int").alias("blocks")))
-    entries = open_.join(top, F.col("key") == F.col("t_key")).withColumn("outside", F.col("comp") != F.col("top"))
+def _key(t: int) -> Column:
+    return F.lit(t << 32).bitwiseOR(_half(t))
+
+
+def _meet(table: int):
+    """Rows of one table sorted by key -> a_id, a_point, b_id, b_point of entries that share a key and not the image, and
+    share no key of an earlier table; and for each key of more than BACK + 1 entries the key, 0, -1, 0."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = np.zeros((3 + len(WORDS), 0), np.int64)
+        lead, had = held, 0  # the first entry of the last key, and how many entries of that key there were
+        for batch in batches:
+            fresh = np.stack([c.to_numpy() for c in batch.columns])
+            last = held[:3, -1:] if held.shape[1] else np.full((3, 1), -1)
+            fresh = fresh[:, (np.concatenate([last, fresh[:3, :-1]], axis=1) != fresh[:3]).any(axis=0)]  # not what was there already
+            rows, old = np.concatenate([held, fresh], axis=1), held.shape[1]
+            n = rows.shape[1]
+            if n == old:
+                continue
+            key = rows[0]
+            starts = np.ones(n, bool)
+            starts[1:] = key[1:] != key[:-1]
+            begin = np.maximum.accumulate(np.where(starts, np.arange(n), 0))
+            place = np.arange(n) - begin
+            first = rows[:, begin]
+            if lead.shape[1]:
+                same = key == lead[0]
+                first[:, same] = lead
+                place[same] = np.arange(n)[same] - old + had  # entries held from the last batch come out below ``had``
+            out = [(first[:, old:], rows[:, old:])]
+            for back in range(1, BACK + 1):
+                i = np.arange(max(old, back), n)
+                i = i[key[i] == key[i - back]]
+                out.append((rows[:, i - back], rows[:, i]))
+            a, b = (np.concatenate(x, axis=1) for x in zip(*out, strict=True))
+            apart = (a[3:] ^ b[3:]).view(np.uint64)
+            ok = (a[1] != b[1]) & (np.bitwise_count(apart).sum(axis=0, dtype=np.int64) <= DISTANCE)
+            for t in range(table):
+                ok &= (apart[t // 2] >> np.uint64(32) if t % 2 == 0 else apart[t // 2] & np.uint64(0xFFFFFFFF)) != 0
+            a, b = a[1:3, ok], b[1:3, ok]
+            swap = a[0] > b[0]
+            large = key[old:][place[old:] == BACK + 1]
+            zero = np.zeros(len(large), np.int64)
+            columns = [np.where(swap, v, u) for u, v in ((a[0], b[0]), (a[1], b[1]), (b[0], a[0]), (b[1], a[1]))]
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(columns, (large, zero, zero - 1, zero), strict=True)], ["a", "a_point", "b", "b_point"])
+            lead, had = first[:, -1:].copy(), int(place[-1]) + 1
+            held = rows[:, -BACK:].copy()
+        give_back()
+
+    return run
+
+
+def _rest(points: DataFrame, comps: DataFrame, large: DataFrame) -> DataFrame:
+    """All meetings in the buckets ``large`` of images of different components. One of the two lies outside its bucket's largest component."""
+    all_tables = points.select(F.explode(F.array(*[_key(t) for t in range(TABLES)])).alias("key"), *points.columns)
+    maybe = all_tables.withColumn("at", slot(F.col("key"))).join(F.broadcast(bitmap(large, "l_key")), F.shiftright("at", 6) == F.col("word")).filter(F.getbit("bits", F.col("at").bitwiseAND(F.lit(63)).cast("int")) == 1)
+    some = maybe.join(large, F.col("key") == F.col("l_key"), "left_semi").select("key", *points.columns).distinct()
+    tagged = cut(some.join(comps.select(F.col("id").alias("k_id"), "comp"), F.col("m_id") == F.col("k_id"), "left").select("key", *points.columns, F.coalesce("comp", "m_id").alias("comp")))
+    per = tagged.groupBy("key", "comp").agg(F.count(F.lit(1)).alias("n"))
+    top = cut(per.groupBy(F.col("key").alias("t_key")).agg(F.max_by("comp", F.struct("n", "comp")).alias("top"), F.count(F.lit(1)).alias("comps"), F.ceil(F.sum("n") / BLOCK).cast("int").alias("blocks")).filter("comps > 1").drop("comps"))
+    entries = cut(tagged.join(top, F.col("key") == F.col("t_key")).withColumn("outside", F.col("comp") != F.col("top")).drop("t_key", "top"))
     one = entries.filter("outside").withColumn("block", F.explode(F.expr("sequence(0, blocks - 1)"))).select(*[F.col(c).alias(f"a_{c}") for c in ("key", "block", "m_id", "point", "comp", *WORDS)])
     other = entries.withColumn("block", F.pmod(F.xxhash64("m_id", "point"), F.col("blocks")).cast("int"))
     apart = sum((F.bit_count(F.col(w).bitwiseXOR(F.col(f"a_{w}"))) for w in WORDS), F.lit(0))
+    first_time = F.lit(True)
+    for t in range(TABLES - 1):
+        first_time = first_time & ((F.shiftright("key", 32) <= t) | (_half(t) != _half(t, "a_")))
     met = one.join(
         other,
-        (F.col("a_key") == F.col("key")) & (F.col("a_block") == F.col("block")) & (F.col("a_comp") != F.col("comp")) & (~F.col("outside") | (F.col("a_m_id") < F.col("m_id"))) & (apart <= DISTANCE),
+        (F.col("a_key") == F.col("key")) & (F.col("a_block") == F.col("block")) & (F.col("a_comp") != F.col("comp")) & (~F.col("outside") | (F.col("a_m_id") < F.col("m_id"))) & (apart <= DISTANCE) & first_time,
     )
     side = lambda c, low: F.when((F.col("a_m_id") < F.col("m_id")) == F.lit(low), F.col(f"a_{c}")).otherwise(F.col(c))
     return met.select(side("m_id", True).alias("a"), side("point", True).alias("a_point"), side("m_id", False).alias("b"), side("point", False).alias("b_point"))
@@ -270,10 +305,17 @@ def links(classes: DataFrame) -> DataFrame:
 
     The links join what all links would join, but within a group some of them are left out.
     """
-    points = cut(classes.mapInArrow(_described, "m_id long, point long, w1 long, w2 long, w3 long, w4 long"))
-    dealt = _entries(points).repartition(F.col("key")).sortWithinPartitions("key", "m_id", "point")
-    first = cut(_agreeing(dealt.mapInArrow(_meet, "a long, a_point long, b long, b_point long")))
-    return first.unionByName(_agreeing(_rest(points, connected_components(first, "a", "b"))))
+    points = stored(classes.mapInArrow(_described, "m_id long, point long, w1 long, w2 long, w3 long, w4 long"))
+    met = None
+    for t in range(TABLES):
+        dealt = points.select(_key(t).alias("key"), *points.columns).repartition(F.col("key")).sortWithinPartitions("key", "m_id", "point")
+        part = stored(dealt.mapInArrow(_meet(t), "a long, a_point long, b long, b_point long"))
+        met = part if met is None else met.unionByName(part)
+    meetings, large = met.filter("b >= 0"), cut(met.filter("b < 0").select(F.col("a").alias("l_key")).distinct())
+    first = stored(_agreeing(meetings))
+    more = stored(_rest(points, connected_components(first, "a", "b"), large))
+    again = meetings.join(more.select("a", "b").distinct(), ["a", "b"], "left_semi").select(*more.columns)
+    return first.unionByName(stored(_agreeing(more.unionByName(again))))
 
 
 def _agreeing(meetings: DataFrame) -> DataFrame:
@@ -289,17 +331,19 @@ def _fitted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         votes = np.array([agreement(p[i:j], q[i:j]) for i, j in zip(np.r_[0, ends[:-1]], ends, strict=True)], np.int64)
         keep = pa.array(votes >= VOTES)
         yield pa.RecordBatch.from_arrays([batch.column(0).filter(keep), batch.column(1).filter(keep), pa.array(votes).filter(keep)], ["a", "b", "votes"])
+    give_back()
 
 
 def agreement(p: np.ndarray, q: np.ndarray) -> int:
-    """Points of either image that one similarity explains, if VOTES or more; p and q are the packed points of the meetings.
+    """Points of either image that one similarity explains, if enough; p and q are the packed points of the meetings.
 
     Points are complex numbers x + iy. Each meeting is tried in turn: those that it places roughly, with its own scale
     and turn, give the similarity, and all meetings of about that scale and turn are counted anew by it.
     """
-    if min(len(np.unique(p >> 12)), len(np.unique(q >> 12))) < VOTES:
+    least = max(VOTES, math.ceil(SHARE * min(int(p[0]) >> 52, int(q[0]) >> 52)))
+    if min(len(np.unique(p >> 12)), len(np.unique(q >> 12))) < least:
         return 0
-    z, w = (((v >> 12 & 0xFFFFF) + 1j * (v >> 32)).astype(complex) for v in (p, q))
+    z, w = (((v >> 12 & 0xFFFFF) + 1j * (v >> 32 & 0xFFFFF)).astype(complex) for v in (p, q))
     sizes = np.array(SCALES)
     factor = sizes[q >> 8 & 15] / sizes[p >> 8 & 15] * np.exp(2j * np.pi * ((p & 255) - (q & 255)) / STEPS)
     for i in range(len(p)):
@@ -307,7 +351,7 @@ def agreement(p: np.ndarray, q: np.ndarray) -> int:
         moved = factor[i] * (w - w[i])
         near = like & (np.abs(z - z[i] - moved) <= SHIFT + SLACK * np.abs(moved))
         for _ in range(3):
-            if min(len(np.unique(z[near])), len(np.unique(w[near]))) < VOTES:
+            if min(len(np.unique(z[near])), len(np.unique(w[near]))) < least:
                 break
             mz, mw = z[near].mean(), w[near].mean()
             spread = (np.abs(w[near] - mw) ** 2).sum()
@@ -317,7 +361,7 @@ def agreement(p: np.ndarray, q: np.ndarray) -> int:
             near = like & (np.abs(z - mz - turn * (w - mw)) <= SHIFT)
         else:
             votes = min(len(np.unique(np.round(v[near] / (2 * SHIFT)))) for v in (z, w))  # squares, so that one corner counts once
-            if votes >= VOTES:
+            if votes >= least:
                 return votes
     return 0
 
@@ -341,28 +385,39 @@ def copies(images: DataFrame, *, id_col="image_id", data_col="image") -> DataFra
     return out.select("x_id", F.when(F.col("m_id").isNull(), F.col("x_id")).otherwise(F.col("component_id")).alias("component_id"), F.coalesce("n_classes", F.lit(1)).cast("long").alias("n_classes"))
 
 
+def edited(image: np.ndarray, kind: int, random: np.random.Generator) -> np.ndarray:
+    """Cropped at every side and brightened; with noise; turned by a right angle; or enlarged by a third: by ``kind``."""
+    if kind == 0:
+        a, b, c, d = random.integers(1, 6, 4)
+        return image[a:-b, c:-d] * 1.06 + 4
+    if kind == 1:
+        return image + random.normal(0, 8, image.shape)
+    return np.rot90(image) if kind == 2 else _resize(image[None].astype(np.float32), 4 / 3)[0]
+
+
 def render(vectors: DataFrame, *, id_col="vec_id", vec_col="embedding", side: int = 16, tile: int = 6) -> DataFrame:
     """Images for tables that have none: image_id, image. Each vector is drawn as tiles of grey, fixed mixtures of its
-    components (id * 2), and drawn again, cropped at every side and brightened, as an edited copy (id * 2 + 1). Null
-    vectors and vectors with null or non-finite components give null images."""
+    components (id * 2), and drawn again as an edited copy (id * 2 + 1), the edits by turns of the id. Null vectors and
+    vectors with null or non-finite components give null images."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         mixers: dict[int, np.ndarray] = {}
         for batch in batches:
-            ids, out = [], []
-            for i, v in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                ids += [None if i is None else 2 * i, None if i is None else 2 * i + 1]
-                if not v or any(x is None or x != x or abs(x) == float("inf") for x in v):
-                    out += [None, None]
-                    continue
-                if len(v) not in mixers:
-                    mixers[len(v)] = np.random.default_rng(9).normal(size=(side * side, len(v)))
-                grey = mixers[len(v)] @ np.array(v)
-                low, high = grey.min(), grey.max()
-                big = np.kron(((grey - low) / (high - low or 1.0) * 200 + 20).reshape(side, side), np.ones((tile, tile)))
-                cuts = np.random.default_rng(i or 0).integers(1, tile, 4)
-                out += [encode_pgm(big), encode_pgm(big[cuts[0] : -cuts[1], cuts[2] : -cuts[3]] * 1.06 + 4)]
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(out, pa.binary())], ["image_id", "image"])
+            for start in range(0, batch.num_rows, 256):
+                ids, out = [], []
+                part = batch.slice(start, 256)
+                for i, v in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
+                    ids += [None if i is None else 2 * i, None if i is None else 2 * i + 1]
+                    if not v or any(x is None or x != x or abs(x) == float("inf") for x in v):
+                        out += [None, None]
+                        continue
+                    if len(v) not in mixers:
+                        mixers[len(v)] = np.random.default_rng(9).normal(size=(side * side, len(v)))
+                    grey = mixers[len(v)] @ np.array(v)
+                    low, high = grey.min(), grey.max()
+                    big = np.kron(((grey - low) / (high - low or 1.0) * 200 + 20).reshape(side, side), np.ones((tile, tile)))
+                    out += [encode_pgm(big), encode_pgm(edited(big, (i or 0) % 4, np.random.default_rng(abs(i or 0))))]
+                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(out, pa.binary())], ["image_id", "image"])
 
     need(vectors, id_col, vec_col)
     return vectors.select(col(id_col).cast("long").alias("i"), col(vec_col).cast("array<double>").alias("v")).mapInArrow(run, "image_id long, image binary")

@@ -18,19 +18,17 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.components import connected_components
 from ..plans.lineage import cut
-from .common import col, free_name, need, slices
+from .common import bitmap, col, free_name, need, slices, slot
 from .shingles import mix, sets_of
 
 BANDS, ROWS = 25, 5
 #: Classes that share one copy of a centre's text while they are compared with it.
 STAR = 256
-#: Bits of the filter that keeps texts without a candidate out of the shuffle; its broadcast is at most 1/64 as many rows.
-FILTER_BITS = 1 << 20
 
 _U = np.uint64
 
@@ -126,15 +124,6 @@ def _compare(percent: int):
     return run
 
 
-def slot(c: Column) -> Column:
-    return F.pmod(F.xxhash64(c), F.lit(FILTER_BITS))
-
-
-def bitmap(ids: DataFrame, id_col: str) -> DataFrame:
-    """word, bits: FILTER_BITS bits over the hashed ids, however many there are, so that it can be broadcast."""
-    return ids.select(slot(F.col(id_col)).alias("s")).selectExpr("shiftright(s, 6) AS word", "shiftleft(1L, cast(s & 63 AS int)) AS bit").groupBy("word").agg(F.bit_or("bit").alias("bits"))
-
-
 def class_texts(wanted: DataFrame, classes: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """wanted(w_class) -> h_class, t_text: the text of each class's first document (and of rows that share its id).
 

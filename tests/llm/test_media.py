@@ -2,6 +2,7 @@
 
 import numpy as np
 import pyarrow as pa
+from pyspark.sql import functions as F
 
 from motif_engine.llm import media
 from motif_engine.plans.components import connected_components
@@ -80,3 +81,50 @@ def test_turned_and_resized_copies(spark):
         return (np.rot90(p), turned(p, 30), media._resize(p[None].astype(np.float32), 0.75)[0], media._resize(p[None].astype(np.float32), 0.85)[0])[kind]
 
     assert found(spark, edit, 32) >= 0.9
+
+
+def plain(pictures):
+    """Components over all pairs: descriptors compared one by one, then the same vote."""
+    made = []
+    for p in pictures:
+        i, y, x, level, turn, bits = media.describe(np.asarray(p, np.float32)[None])
+        squares = len({(int(a), int(b)) for a, b in zip(np.round(y / (2 * media.SHIFT)), np.round(x / (2 * media.SHIFT)), strict=True)})
+        made.append((squares << 52 | np.rint(y).astype(np.int64) << 32 | np.rint(x).astype(np.int64) << 12 | level << 8 | turn, bits))
+    label = list(range(len(pictures)))
+    for b in range(len(made)):
+        for a in range(b):
+            met = [
+                (s, t)
+                for s, u in zip(*made[a], strict=True)
+                for t, v in zip(*made[b], strict=True)
+                if any((u[4 * k : 4 * k + 4] == v[4 * k : 4 * k + 4]).all() for k in range(media.TABLES)) and np.unpackbits(u ^ v).sum() <= media.DISTANCE
+            ]
+            if len(met) >= media.VOTES and media.agreement(*(np.array(m, np.int64) for m in zip(*met, strict=True))) and label[a] != label[b]:
+                label = [min(label[a], label[b]) if x in (label[a], label[b]) else x for x in label]
+    return label
+
+
+def test_components_are_those_of_all_pairs(spark):
+    r = np.random.default_rng(8)
+    pictures = [drawn(i) for i in range(5)]
+    pictures += [np.clip(pictures[i % 5] + r.normal(0, 6, (96, 96)), 0, 255) for i in range(5)] + [pictures[1][6:, 4:-3], np.rot90(pictures[2])]
+    pictures = [np.clip(np.rint(p), 0, 255) for p in pictures]
+    got = groups(spark, pictures)
+    assert [got[i] for i in range(len(pictures))] == plain(pictures)
+
+
+def test_a_shared_corner_links_nothing(spark):
+    patch = drawn(999)[:48, :48]
+    pictures = [drawn(i) for i in range(40)]
+    for p in pictures:
+        p[:48, :48] = patch
+    got = groups(spark, pictures)
+    assert [got[i] for i in range(40)] == list(range(40))
+
+
+def test_odd_images_and_clashing_names(spark):
+    rows = [(1, None, 0), (2, b"", 0), (3, b"junk", 0), (4, media.encode_pgm(drawn(3)), 0), (4, media.encode_pgm(drawn(3)), 0), (5, media.encode_pgm(drawn(3)), 1), (6, media.encode_pgm(np.full((4, 4), 9.0)), 0), (None, None, 0)]
+    images = spark.createDataFrame(rows, "image_id long, image binary, m_id int").withColumn("key", F.lit(1)).withColumn("first", F.lit(2))
+    got = sorted(((r.x_id, r.component_id, r.n_classes) for r in media.copies(images).collect()), key=str)
+    assert got == sorted([(1, 1, 1), (2, 2, 1), (3, 3, 1), (4, 4, 1), (4, 4, 1), (5, 4, 1), (6, 6, 1), (None, None, 1)], key=str)
+    assert media.copies(images.limit(0)).count() == 0
