@@ -46,7 +46,7 @@ SHARE = 0.15
 #: What scale and turn of one meeting may be wrong by, as a share of the distance from it; turns in steps of 1/256.
 SLACK, STEPS = 0.25, 256
 #: Entries before one that it is paired with in the first pass; entries of a large bucket that are compared in one place.
-BACK, BLOCK = 7, 1024
+BACK, BLOCK = 3, 1024
 WORDS = ("w1", "w2", "w3", "w4")
 
 
@@ -282,10 +282,10 @@ def _rest(points: DataFrame, comps: DataFrame, large: DataFrame) -> DataFrame:
     all_tables = points.select(F.explode(F.array(*[_key(t) for t in range(TABLES)])).alias("key"), *points.columns)
     maybe = all_tables.withColumn("at", slot(F.col("key"))).join(F.broadcast(bitmap(large, "l_key")), F.shiftright("at", 6) == F.col("word")).filter(F.getbit("bits", F.col("at").bitwiseAND(F.lit(63)).cast("int")) == 1)
     some = maybe.join(large, F.col("key") == F.col("l_key"), "left_semi").select("key", *points.columns).distinct()
-    tagged = cut(some.join(comps.select(F.col("id").alias("k_id"), "comp"), F.col("m_id") == F.col("k_id"), "left").select("key", *points.columns, F.coalesce("comp", "m_id").alias("comp")))
+    tagged = stored(some.join(comps.select(F.col("id").alias("k_id"), "comp"), F.col("m_id") == F.col("k_id"), "left").select("key", *points.columns, F.coalesce("comp", "m_id").alias("comp")))
     per = tagged.groupBy("key", "comp").agg(F.count(F.lit(1)).alias("n"))
     top = cut(per.groupBy(F.col("key").alias("t_key")).agg(F.max_by("comp", F.struct("n", "comp")).alias("top"), F.count(F.lit(1)).alias("comps"), F.ceil(F.sum("n") / BLOCK).cast("int").alias("blocks")).filter("comps > 1").drop("comps"))
-    entries = cut(tagged.join(top, F.col("key") == F.col("t_key")).withColumn("outside", F.col("comp") != F.col("top")).drop("t_key", "top"))
+    entries = stored(tagged.join(top, F.col("key") == F.col("t_key")).withColumn("outside", F.col("comp") != F.col("top")).drop("t_key", "top"))
     one = entries.filter("outside").withColumn("block", F.explode(F.expr("sequence(0, blocks - 1)"))).select(*[F.col(c).alias(f"a_{c}") for c in ("key", "block", "m_id", "point", "comp", *WORDS)])
     other = entries.withColumn("block", F.pmod(F.xxhash64("m_id", "point"), F.col("blocks")).cast("int"))
     apart = sum((F.bit_count(F.col(w).bitwiseXOR(F.col(f"a_{w}"))) for w in WORDS), F.lit(0))
