@@ -5,30 +5,50 @@ from __future__ import annotations
 import time
 from collections.abc import Callable, Iterable
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.lineage import cut
+
 
 def paired_auc(scores: DataFrame, draws: int = 1000, seed: int = 1) -> DataFrame:
-    """scores(method, is_link, score) -> method, auc, n_draws: a missing link against a non-link, ties a half."""
-    def numbered(link: bool) -> DataFrame:
-        part = scores.filter(F.col("is_link") == link)
-        return part.withColumn("i", F.row_number().over(Window.partitionBy("method").orderBy("x", "y")) - 1)
-
-    pos, neg = numbered(True), numbered(False)
-    sizes = pos.groupBy("method").agg(F.count(F.lit(1)).alias("np")).join(neg.groupBy("method").agg(F.count(F.lit(1)).alias("nn")), "method")
-    drawn = sizes.withColumn("draw", F.explode(F.sequence(F.lit(1), F.lit(draws)))).select("method", F.pmod(F.xxhash64("draw", F.lit(seed)), F.col("np")).alias("a"), F.pmod(F.xxhash64("draw", F.lit(seed + 1)), F.col("nn")).alias("b"))
-    met = drawn.join(pos.select("method", F.col("i").alias("a"), F.col("score").alias("sp")), ["method", "a"]).join(neg.select("method", F.col("i").alias("b"), F.col("score").alias("sn")), ["method", "b"])
+    """scores(method, x, y, is_link, score) -> method, auc, n_draws: a missing link against a non-link, ties a half.
+
+    Both draws pick a pair by hash: of the pairs of its kind the one whose hash is next above a drawn value. The pairs
+    are cut into ranges of the hash, so no window holds more than the rows of one range.
+    """
+    parts = 256
+    mark = F.xxhash64("method", "x", "y", F.lit(seed)).bitwiseAND(F.lit((1 << 62) - 1))
+    rows = scores.select("method", "is_link", "score", mark.alias("h"), (mark / F.lit((1 << 62) // parts)).cast("int").alias("p"))
+    first = rows.groupBy("method", "is_link", "p").agg(F.min(F.struct("h", "score")).alias("lead"))  # parts rows a method and kind
+    around = Window.partitionBy("method", "is_link").orderBy("p")
+    total = Window.partitionBy("method", "is_link")
+    ranges = first.withColumn("next", F.coalesce(F.lead("lead").over(around), F.first("lead").over(around))).withColumn("n", F.count(F.lit(1)).over(total))
+    filled = ranges.groupBy("method", "is_link").agg(F.map_from_entries(F.collect_list(F.struct("p", "lead"))).alias("leads"), F.array_sort(F.collect_list("p")).alias("ps"))
+    draw = F.xxhash64("method", "draw", "is_link", F.lit(seed + 7)).bitwiseAND(F.lit((1 << 62) - 1))
+    asked = filled.withColumn("draw", F.explode(F.sequence(F.lit(1), F.lit(draws)))).withColumn("h", draw).withColumn("want", (F.col("h") / F.lit((1 << 62) // parts)).cast("int"))
+    later = F.element_at(F.filter("ps", lambda p: p > F.col("want")), 1)
+    asked = asked.withColumn("over", F.element_at("leads", F.coalesce(later, F.element_at("ps", 1)))).select("method", "is_link", "draw", "h", "want", "over")
+    own = asked.join(rows.select(F.col("method").alias("m2"), F.col("is_link").alias("l2"), F.col("p"), F.col("h").alias("h2"), F.col("score").alias("s2")), (F.col("method") == F.col("m2")) & (F.col("is_link") == F.col("l2")) & (F.col("want") == F.col("p")) & (F.col("h2") >= F.col("h")), "left")
+    got = own.groupBy("method", "is_link", "draw").agg(F.coalesce(F.min(F.when(F.col("s2").isNotNull(), F.struct("h2", "s2")))["s2"], F.any_value("over")["score"]).alias("score"))
+    pos, neg = got.filter("is_link").select("method", "draw", F.col("score").alias("sp")), got.filter("NOT is_link").select("method", "draw", F.col("score").alias("sn"))
     win = F.when(F.col("sp") > F.col("sn"), 1.0).when(F.col("sp") == F.col("sn"), 0.5).otherwise(0.0)
-    return met.groupBy("method").agg(F.avg(win).alias("auc"), F.count(F.lit(1)).alias("n_draws"))
+    return pos.join(neg, ["method", "draw"]).groupBy("method").agg(F.avg(win).alias("auc"), F.count(F.lit(1)).alias("n_draws"))
+
 
+def exact_auc(scores: DataFrame, parts: int = 64) -> DataFrame:
+    """The same over all pairs, from average ranks: no pair is formed.
 
-def exact_auc(scores: DataFrame) -> DataFrame:
-    """The same over all pairs, from average ranks: no pair is formed."""
-    by = Window.partitionBy("method").orderBy("score")
+    Scores are cut into about ``parts`` ranges of each method by quantiles; a window runs within one range, and what lies
+    below a range is added from a table of a row for each range.
+    """
     groups = scores.groupBy("method", "score").agg(F.sum(F.col("is_link").cast("long")).alias("p"), F.sum((~F.col("is_link")).cast("long")).alias("n"))
-    below = groups.withColumn("under", F.coalesce(F.sum("n").over(by.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
-    return below.groupBy("method").agg((F.sum(F.col("p") * (F.col("under") + F.col("n") / 2)) / (F.sum("p") * F.sum("n"))).alias("auc"))
+    borders = groups.groupBy("method").agg(F.percentile_approx("score", [i / parts for i in range(1, parts)], 10000).alias("cuts")).withColumnRenamed("method", "c_method")
+    dealt = cut(groups.join(borders, F.col("method") == F.col("c_method")).withColumn("range", F.size(F.filter("cuts", lambda c: c < F.col("score")))).select("method", "score", "p", "n", "range"))
+    whole = dealt.groupBy("method", "range").agg(F.sum("n").alias("n")).withColumn("ahead", F.coalesce(F.sum("n").over(Window.partitionBy("method").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+    by = Window.partitionBy("method", "range").orderBy("score").rowsBetween(Window.unboundedPreceding, -1)
+    below = dealt.withColumn("under", F.coalesce(F.sum("n").over(by), F.lit(0))).join(whole.select("method", "range", "ahead"), ["method", "range"])
+    return below.groupBy("method").agg((F.sum(F.col("p") * (F.col("ahead") + F.col("under") + F.col("n") / 2)) / (F.sum("p") * F.sum("n"))).alias("auc"))
 
 
 def holdout(edges: DataFrame, share: int = 10) -> tuple[DataFrame, DataFrame]:
@@ -37,42 +57,50 @@ def holdout(edges: DataFrame, share: int = 10) -> tuple[DataFrame, DataFrame]:
     return edges.filter(part != 0), edges.filter(part == 0)
 
 
-def matched_pairs(training: DataFrame, held: DataFrame, max_distance: int = 5, per_source: int = 400) -> DataFrame:
+def pair_number(x: str, y: str) -> Column:
+    """The first 32 bits of the md5 of x|y: the same in every engine."""
+    return F.conv(F.substring(F.md5(F.concat_ws("|", F.col(x).cast("string"), F.col(y).cast("string"))), 1, 8), 16, 10).cast("long")
+
+
+def matched_pairs(training: DataFrame, held: DataFrame, per_link: int = 20) -> DataFrame:
     """x, y, is_link, stratum: held-out links and as many non-links of the same plain distance in the training graph.
 
-    Non-links are taken by digest from the nodes around the held-out sources; strata without enough of them lose links,
-    so that both sides have the same distances.
+    The stratum is the distance, -1 for pairs out of reach, so links between components are matched as well. Non-links
+    join ends of different held-out links that fall into one bucket by digest, about ``per_link`` candidates a link.
+    Of each stratum as many pairs of either kind are taken, lowest digest first, as the scarcer kind has; links beyond
+    that have no partner and are left out.
     """
     from ..operators import distance
     from ..sources.io import both_ways
 
-    adj = both_ways(training)
-    sources = held.select(F.col("src").alias("id")).distinct()
-    near = distance.levels(adj, sources.select(F.col("id").alias("src")), max_distance).filter("dist > 1")
-    pairs = near.select(F.col("src").alias("x"), F.col("node").alias("y"), F.col("dist").alias("stratum")).filter("x <> y")
-    links = held.select(F.col("src").alias("x"), F.col("dst").alias("y"))
-    mark = F.md5(F.concat_ws("|", F.col("x").cast("string"), F.col("y").cast("string")))
-    order = Window.partitionBy("stratum", "is_link").orderBy("mark", "x", "y")
-    both = pairs.join(links.withColumn("is_link", F.lit(True)), ["x", "y"], "left").withColumn("is_link", F.coalesce("is_link", F.lit(False)))
-    reversed_ = links.select(F.col("y").alias("x"), F.col("x").alias("y"))
-    both = both.join(reversed_, ["x", "y"], "left_anti").withColumn("mark", mark).withColumn("r", F.row_number().over(order))
-    size = both.groupBy("stratum").agg(F.least(F.sum(F.col("is_link").cast("long")), F.sum((~F.col("is_link")).cast("long"))).alias("m"))
-    return both.join(size, "stratum").filter("r <= m").select("x", "y", "is_link", "stratum")
-
-
-def cluster_quality(clusters: DataFrame, community: DataFrame, ks: Iterable[int] = (15,)) -> DataFrame:
+    adj = cut(both_ways(training))
+    links = cut(held.select(F.col("src").alias("x"), F.col("dst").alias("y")).withColumn("z", pair_number("x", "y")))
+    buckets = max(1, links.count() // per_link)
+    ends = links.withColumn("b", F.pmod("z", F.lit(buckets)))
+    met = ends.select("x", "b").join(ends.select("y", "b"), "b").filter("x < y").select("x", "y").distinct()
+    free = met.join(links.select("x", "y"), ["x", "y"], "left_anti").join(training.select(F.col("src").alias("x"), F.col("dst").alias("y")), ["x", "y"], "left_anti")
+    both = cut(links.select("x", "y", F.lit(True).alias("is_link")).unionByName(free.withColumn("is_link", F.lit(False))))
+    far = distance.pairs(adj, both.select(F.col("x").alias("s"), F.col("y").alias("t")))
+    placed = cut(both.join(far.select(F.col("s").alias("x"), F.col("t").alias("y"), F.coalesce("dist", F.lit(-1)).alias("stratum")), ["x", "y"]).withColumn("z", pair_number("x", "y")).withColumn("part", F.shiftright("z", 24).cast("int")))
+    counts = placed.groupBy("stratum").agg(F.least(F.sum(F.col("is_link").cast("long")), F.sum((~F.col("is_link")).cast("long"))).alias("most"))
+    ahead = placed.groupBy("stratum", "is_link", "part").agg(F.count(F.lit(1)).alias("n")).withColumn("ahead", F.coalesce(F.sum("n").over(Window.partitionBy("stratum", "is_link").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).drop("n")
+    rank = F.row_number().over(Window.partitionBy("stratum", "is_link", "part").orderBy("z", "x", "y")) + F.col("ahead")
+    return placed.join(ahead, ["stratum", "is_link", "part"]).withColumn("r", rank).join(counts, "stratum").filter("r <= most").select("x", "y", "is_link", "stratum")
+
+
+def cluster_quality(clusters: DataFrame, community: DataFrame, ks: Iterable[int] = (15,), seeds: DataFrame | None = None) -> DataFrame:
     """clusters(seed, node, pos), community(node, community_id) -> k, precision, recall, f1, n_queries.
 
-    For each prefix of k nodes: hits over k, hits over the seed's community without itself, their harmonic mean;
-    averaged over the seeds that have a community and a cluster.
+    For each prefix of k nodes: hits over k, hits over the whole community of the seed, their harmonic mean; averaged
+    over seeds(seed) that have a community, a seed without a cluster counting 0. Without ``seeds`` the clusters' own.
     """
     own = community.select(F.col("node").alias("seed"), "community_id")
-    size = own.join(community.groupBy("community_id").agg(F.count(F.lit(1)).alias("members")), "community_id").groupBy("seed").agg((F.sum("members") - F.count(F.lit(1))).alias("size"))
+    size = own.join(community.groupBy("community_id").agg(F.count(F.lit(1)).alias("members")), "community_id").groupBy("seed").agg(F.sum("members").alias("size"))
     hit = clusters.join(own, "seed").join(community, ["node", "community_id"], "left_semi").select("seed", "node", "pos").distinct()
     ask = clusters.sparkSession.createDataFrame([(int(k),) for k in ks], "k int")
-    seeds = clusters.select("seed").distinct().join(size, "seed").crossJoin(F.broadcast(ask))
-    counted = seeds.join(hit.select(F.col("seed").alias("s2"), "pos"), (F.col("seed") == F.col("s2")) & (F.col("pos") <= F.col("k")), "left").groupBy("seed", "k", "size").agg(F.count("pos").alias("hits"))
-    p, r = F.col("hits") / F.col("k"), F.when(F.col("size") > 0, F.col("hits") / F.col("size")).otherwise(0.0)
+    asked = (clusters if seeds is None else seeds).select("seed").distinct().join(size, "seed").crossJoin(F.broadcast(ask))
+    counted = asked.join(hit.select(F.col("seed").alias("s2"), "pos"), (F.col("seed") == F.col("s2")) & (F.col("pos") <= F.col("k")), "left").groupBy("seed", "k", "size").agg(F.count("pos").alias("hits"))
+    p, r = F.col("hits") / F.col("k"), F.col("hits") / F.col("size")
     scored = counted.select("k", p.alias("p"), r.alias("r")).withColumn("f", F.when(F.col("p") + F.col("r") > 0, 2 * F.col("p") * F.col("r") / (F.col("p") + F.col("r"))).otherwise(0.0))
     return scored.groupBy("k").agg(F.avg("p").alias("precision"), F.avg("r").alias("recall"), F.avg("f").alias("f1"), F.count(F.lit(1)).alias("n_queries"))
 
@@ -80,15 +108,18 @@ def cluster_quality(clusters: DataFrame, community: DataFrame, ks: Iterable[int]
 def ndcg(ranking: DataFrame, relevance: DataFrame, ks: Iterable[int] = (10, 30, 50), unlabelled: str = "drop") -> DataFrame:
     """ranking(method, node, score), relevance(node, rel) -> method, k, ndcg. Ties in score go to the smaller node."""
     met = ranking.join(relevance, "node", "inner" if unlabelled == "drop" else "left").withColumn("rel", F.coalesce("rel", F.lit(0.0)))
-    place = F.row_number().over(Window.partitionBy("method").orderBy(F.desc("score"), "node"))
-    ideal = F.row_number().over(Window.partitionBy("method").orderBy(F.desc("rel"), "node"))
-    placed = met.select("method", "rel", place.alias("pos"), ideal.alias("best"))
-    parts = None
-    for k in ks:
-        gain = lambda p, k=k: F.sum(F.when(F.col(p) <= k, F.col("rel") / F.log2(F.col(p) + 1)).otherwise(0.0))
-        part = placed.groupBy("method").agg(F.lit(int(k)).alias("k"), gain("pos").alias("dcg"), gain("best").alias("ideal")).select("method", "k", F.when(F.col("ideal") > 0, F.col("dcg") / F.col("ideal")).otherwise(0.0).alias("ndcg"))
-        parts = part if parts is None else parts.unionByName(part)
-    return parts
+    ks = [int(k) for k in ks]
+
+    def top(order: str) -> DataFrame:
+        """The first max(ks) rows of each method: a rank filter that Spark applies within each partition before the shuffle."""
+        place = F.row_number().over(Window.partitionBy("method").orderBy(F.desc(order), "node"))
+        return met.select("method", "node", "score", "rel").withColumn("pos", place).filter(F.col("pos") <= max(ks)).select("method", "rel", "pos")
+
+    gain = lambda k: F.sum(F.when(F.col("pos") <= k, F.col("rel") / F.log2(F.col("pos") + 1)).otherwise(0.0))
+    found = top("score").groupBy("method").agg(*[gain(k).alias(f"d{k}") for k in ks])
+    ideal = top("rel").groupBy("method").agg(*[gain(k).alias(f"i{k}") for k in ks])
+    each = found.join(ideal, "method").select("method", F.explode(F.array(*[F.struct(F.lit(k).alias("k"), F.col(f"d{k}").alias("dcg"), F.col(f"i{k}").alias("ideal")) for k in ks])).alias("x"))
+    return each.select("method", "x.k", F.when(F.col("x.ideal") > 0, F.col("x.dcg") / F.col("x.ideal")).otherwise(0.0).alias("ndcg"))
 
 
 def time_queries(run: Callable[[int, int], object], pairs: Iterable[tuple[int, int]]) -> float:

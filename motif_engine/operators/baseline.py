@@ -18,7 +18,7 @@ def higher_order_graph(edges: DataFrame, m: Motif) -> tuple[DataFrame, DataFrame
     return links, inc
 
 
-def higher_order_distance(edges: DataFrame, m: Motif, wanted: DataFrame, max_depth: int = 64) -> DataFrame:
+def higher_order_distance(edges: DataFrame, m: Motif, wanted: DataFrame, max_depth: int | None = None) -> DataFrame:
     """s, t, dist: the best chain over all pairs of start and end instances."""
     links, inc = higher_order_graph(edges, m)
     starts = wanted.select("s", "t").distinct().join(inc.select(F.col("node").alias("s"), F.col("inst_id").alias("from")), "s")

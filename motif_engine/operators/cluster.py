@@ -7,11 +7,11 @@ from pyspark.sql import functions as F
 
 from ..plans.components import connected_components
 from ..plans.lineage import cut
-from ..sources.io import both_ways, nodes_of, one_way
-from . import fragments
+from ..sources.io import both_ways, nodes_of
+from . import distance, fragments
 
 
-def motif_knn(w: DataFrame, seeds: DataFrame, k: int = 15, ties: str = "id", max_depth: int = 64) -> DataFrame:
+def motif_knn(w: DataFrame, seeds: DataFrame, k: int = 15, ties: str = "id", max_depth: int | None = None) -> DataFrame:
     """seeds(seed) -> seed, node, dist, pos: the k nearest nodes on w, the seed itself left out.
 
     All seeds are searched together; a seed with k nodes is searched no further. ties='id' cuts the last ring by id,
@@ -21,7 +21,7 @@ def motif_knn(w: DataFrame, seeds: DataFrame, k: int = 15, ties: str = "id", max
     start = cut(seeds.select("seed").distinct().select("seed", F.col("seed").alias("node"), F.lit(0).alias("dist")))
     before, now, open_, found = None, start, start, None
     have = None
-    for depth in range(1, max_depth + 1):
+    for depth in distance.depths(max_depth):
         met = open_.join(w, F.col("node") == F.col("u")).select("seed", F.col("v").alias("node")).distinct().join(now.select("seed", "node"), ["seed", "node"], "left_anti")
         if before is not None:
             met = met.join(before.select("seed", "node"), ["seed", "node"], "left_anti")
@@ -115,11 +115,3 @@ def motif_ppr_sweep(edges: DataFrame, weighted: DataFrame, seeds: DataFrame, alp
     best = swept.withColumn("phi", F.when(small > 0, (F.col("vol") - F.col("in")) / small).otherwise(1.0)).filter("pos > 1").groupBy("seed").agg(F.min_by("pos", F.struct("phi", "pos")).alias("cutoff"))
     kept = swept.join(best, "seed").filter("pos <= cutoff AND node <> seed")
     return kept.select("seed", "node", F.lit(1).alias("dist"), F.row_number().over(Window.partitionBy("seed").orderBy("pos")).alias("pos"))
-
-
-def plain_adjacency(edges: DataFrame) -> DataFrame:
-    return both_ways(edges)
-
-
-def graph_of(w: DataFrame) -> DataFrame:
-    return one_way(w)

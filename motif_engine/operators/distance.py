@@ -8,7 +8,8 @@ folder, and the driver sees one truth value.
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterable
+from itertools import count
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -16,15 +17,21 @@ from pyspark.sql import functions as F
 from ..plans.lineage import cut
 
 
-def levels(w: DataFrame, sources: DataFrame, max_depth: int = 64, stop: Callable[[DataFrame], DataFrame] | None = None, strict: bool = False) -> DataFrame:
+def depths(most: int | None) -> Iterable[int]:
+    """1, 2, ... up to the caller's bound, or without an end."""
+    return count(1) if most is None else range(1, most + 1)
+
+
+def levels(w: DataFrame, sources: DataFrame, max_depth: int | None = None, stop: Callable[[DataFrame], DataFrame] | None = None, strict: bool = False) -> DataFrame:
     """sources(src) -> src, node, dist, the sources themselves at 0.
 
-    ``stop`` may narrow a new frontier, given src, node, dist. With ``strict`` reaching max_depth with nodes left is an error.
+    The search ends when no node is left. ``max_depth`` is the caller's own bound; with ``strict`` nodes beyond it are an
+    error. ``stop`` may narrow a new frontier, given src, node, dist.
     """
     w = cut(w.select("u", "v"))
     now = cut(sources.select("src").distinct().select("src", F.col("src").alias("node"), F.lit(0).alias("dist")))
     before, found, open_ = None, now, now
-    for depth in range(1, max_depth + 1):
+    for depth in depths(max_depth):
         met = open_.join(w, F.col("node") == F.col("u")).select("src", F.col("v").alias("node")).distinct()
         met = met.join(now.select("src", "node"), ["src", "node"], "left_anti")
         if before is not None:
@@ -39,13 +46,13 @@ def levels(w: DataFrame, sources: DataFrame, max_depth: int = 64, stop: Callable
     return found
 
 
-def all_pairs(w: DataFrame, sources: DataFrame | None = None, max_depth: int = 64) -> DataFrame:
+def all_pairs(w: DataFrame, sources: DataFrame | None = None, max_depth: int | None = None) -> DataFrame:
     """src, node, dist from every node of w, or from sources(id)."""
     start = (w.select(F.col("u").alias("src")) if sources is None else sources.select(F.col("id").alias("src"))).distinct()
     return levels(w, start, max_depth)
 
 
-def pairs(w: DataFrame, wanted: DataFrame, max_depth: int = 64) -> DataFrame:
+def pairs(w: DataFrame, wanted: DataFrame, max_depth: int | None = None) -> DataFrame:
     """wanted(s, t) -> s, t, dist, reachable. A source is searched no further once all its targets are found.
 
     A pair of equal nodes has distance 0; an unreachable pair has a null distance.
@@ -65,7 +72,7 @@ def pairs(w: DataFrame, wanted: DataFrame, max_depth: int = 64) -> DataFrame:
     return out.select("s", "t", dist.alias("dist"), dist.isNotNull().alias("reachable"))
 
 
-def single_pair(w: DataFrame, s: int, t: int, plain: DataFrame | None = None, diameter: int = 1, max_depth: int = 64) -> tuple[int | None, int]:
+def single_pair(w: DataFrame, s: int, t: int, plain: DataFrame | None = None, diameter: int = 1, max_depth: int | None = None) -> tuple[int | None, int]:
     """(distance or None, frontier rows expanded) of one pair.
 
     With ``plain`` (node, dist: plain distances to t) the search is guided: levels as in the unguided search, but a node
@@ -84,7 +91,7 @@ def single_pair(w: DataFrame, s: int, t: int, plain: DataFrame | None = None, di
         bound = cut(plain.select("node", F.ceil(F.col("dist") / diameter).cast("int").alias("least")))
         edges_in_w = w.join(plain.select(F.col("node").alias("u"), F.col("dist").alias("du")), "u").join(plain.select(F.col("node").alias("v"), F.col("dist").alias("dv")), "v").filter("dv = du - 1").select("u", "v")
         limit = _descends(edges_in_w, plain, s)
-    for depth in range(1, max_depth + 1):
+    for depth in depths(max_depth):
         expanded += now.count()
         met = now.join(w, F.col("node") == F.col("u")).select(F.col("v").alias("node")).distinct().join(now, "node", "left_anti")
         if before is not None:
@@ -118,7 +125,7 @@ def lower_bound(plain: DataFrame, diameter: int) -> DataFrame:
     return plain.select("s", "t", F.ceil(F.col("dist") / diameter).cast("int").alias("least"))
 
 
-def witness(w: DataFrame, s: int, t: int, every: bool = False, max_depth: int = 64) -> DataFrame:
+def witness(w: DataFrame, s: int, t: int, every: bool = False, max_depth: int | None = None) -> DataFrame:
     """path (ARRAY of nodes from s to t): one shortest path of w, or all of them."""
     spark = w.sparkSession
     w = cut(w.select("u", "v"))
@@ -137,6 +144,23 @@ def witness(w: DataFrame, s: int, t: int, every: bool = False, max_depth: int =
     return paths if every else paths.orderBy("path").limit(1)
 
 
+def count_paths(w: DataFrame, s: int, t: int) -> int:
+    """How many shortest paths of w lead from s to t: counted level by level, none listed."""
+    w = cut(w.select("u", "v"))
+    now = w.sparkSession.createDataFrame([(s, 1)], "node long, n long")
+    before = None
+    while True:
+        hit = now.filter(F.col("node") == t).select("n").first()
+        if hit is not None:
+            return hit.n
+        met = now.join(w, F.col("node") == F.col("u")).groupBy(F.col("v").alias("node")).agg(F.sum("n").alias("n")).join(now.select("node"), "node", "left_anti")
+        if before is not None:
+            met = met.join(before.select("node"), "node", "left_anti")
+        before, now = now, cut(met)
+        if now.isEmpty():
+            return 0
+
+
 def steps_of(paths: DataFrame, incidence: DataFrame, bridges: DataFrame | None = None) -> DataFrame:
     """path_no, pos, a, b, via, inst_id: what each step of the paths runs through, all shared instances or a bridge."""
     numbered = paths.select(F.md5(F.concat_ws(",", F.transform("path", lambda x: x.cast("string")))).alias("path_no"), F.posexplode(F.arrays_zip(F.slice("path", 1, F.size("path") - 1).alias("a"), F.slice("path", 2, F.size("path") - 1).alias("b"))).alias("pos", "p")).select("path_no", "pos", "p.a", "p.b")
@@ -161,7 +185,36 @@ def explain_subgraph(edges: DataFrame, bridges: DataFrame, found: DataFrame, pat
     return kept.join(crossed, ["src", "dst"], "left_anti").unionByName(crossed)
 
 
-def component_stats(w: DataFrame, components: DataFrame, max_depth: int = 64) -> DataFrame:
+def component_stats(w: DataFrame, components: DataFrame, max_depth: int | None = None) -> DataFrame:
     """comp, size, diameter: nodes and longest finite distance of each component; isolated nodes have diameter 0."""
     far = all_pairs(w, None, max_depth).groupBy(F.col("src").alias("node")).agg(F.max("dist").alias("ecc"))
     return components.join(far, "node", "left").groupBy("comp").agg(F.count(F.lit(1)).alias("size"), F.coalesce(F.max("ecc"), F.lit(0)).alias("diameter"))
+
+
+def edge_sharing(found: DataFrame, wanted: DataFrame, max_depth: int | None = None) -> DataFrame:
+    """wanted(s, t) -> s, t, dist, reachable: chains in which neighbouring instances share an edge and not just a node.
+
+    found(inst_id, members) are induced instances with their edges in ``pattern_edges``: ARRAY<STRUCT<u, v>>. The
+    search runs over data edges, two being neighbours if one instance holds both; a pair's ends enter and leave it by
+    the instance edges they are on. Equal nodes have distance 0.
+    """
+    name = lambda u, v: F.concat_ws(",", F.least(u, v).cast("string"), F.greatest(u, v).cast("string"))
+    held = cut(found.select("inst_id", F.explode("pattern_edges").alias("p")).select("inst_id", name(F.col("p.u"), F.col("p.v")).alias("e"), F.array("p.u", "p.v").alias("ends")))
+    near = held.select("inst_id", F.col("e").alias("u")).join(held.select("inst_id", F.col("e").alias("v")), "inst_id").filter("u <> v").select("u", "v").distinct()
+    at = held.select("e", F.explode("ends").alias("x")).distinct()
+    enter = at.select(F.concat(F.lit("from:"), F.col("x").cast("string")).alias("u"), F.col("e").alias("v"))
+    leave = at.select(F.col("e").alias("u"), F.concat(F.lit("to:"), F.col("x").cast("string")).alias("v"))
+    wanted = cut(wanted.select("s", "t").distinct())
+    far = levels(near.unionByName(enter).unionByName(leave), wanted.select(F.concat(F.lit("from:"), F.col("s").cast("string")).alias("src")), None if max_depth is None else max_depth + 2)
+    met = far.filter("node LIKE 'to:%'").groupBy("src", "node").agg(F.min("dist").alias("d"))
+    out = wanted.join(met, (F.concat(F.lit("from:"), F.col("s").cast("string")) == F.col("src")) & (F.concat(F.lit("to:"), F.col("t").cast("string")) == F.col("node")), "left")
+    dist = F.when(F.col("s") == F.col("t"), F.lit(0)).otherwise(F.greatest(F.col("d") - 2, F.lit(1)))
+    dist = F.when((F.col("s") != F.col("t")) & F.col("d").isNull(), F.lit(None).cast("int")).otherwise(dist)
+    return out.select("s", "t", dist.alias("dist"), dist.isNotNull().alias("reachable"))
+
+
+def with_edges(found: DataFrame, edges: DataFrame) -> DataFrame:
+    """found(inst_id, members) with ``pattern_edges``, the data edges between members: of induced instances the pattern's own."""
+    inside = found.select("inst_id", F.explode("members").alias("src"), "members").select("inst_id", "src", F.explode("members").alias("dst")).filter("src < dst")
+    own = inside.join(edges, ["src", "dst"], "left_semi").groupBy("inst_id").agg(F.collect_list(F.struct(F.col("src").alias("u"), F.col("dst").alias("v"))).alias("pattern_edges"))
+    return found.join(own, "inst_id")

@@ -59,7 +59,7 @@ def apply(edges: DataFrame, w: DataFrame, mode: str = "none", comp: DataFrame |
     raise ValueError("mode: none, bridges or enhance")
 
 
-def bridged_distance(edges: DataFrame, w: DataFrame, wanted: DataFrame, comp: DataFrame | None = None, policy: str = "component_first", max_depth: int = 64) -> DataFrame:
+def bridged_distance(edges: DataFrame, w: DataFrame, wanted: DataFrame, comp: DataFrame | None = None, policy: str = "component_first", max_depth: int | None = None) -> DataFrame:
     """wanted(s, t) -> s, t, dist, reachable, in two phases.
 
     component_first: a pair within one motif component is measured on w alone, any other on w with the bridges.
@@ -118,7 +118,7 @@ def bridged_distance_online(edges: list[tuple[int, int]], instances: list[tuple[
     return seen.get(t)
 
 
-def report(edges: DataFrame, w: DataFrame, n_instances: int | None = None, diameters: bool = True, max_depth: int = 64) -> dict:
+def report(edges: DataFrame, w: DataFrame, n_instances: int | None = None, diameters: bool = True, max_depth: int | None = None) -> dict:
     """Counts and longest distances of a graph, its motif graph, and both repairs."""
     w = cut(w)
     comp = cut(components(edges, w))

@@ -5,7 +5,7 @@ Every function takes pairs(x, y) and returns x, y, score, one row for each disti
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.catalog import Motif, motifs
@@ -95,13 +95,13 @@ def motif_common_neighbours(pairs: DataFrame, incidence: DataFrame) -> DataFrame
     return _filled(pairs, pairs.select("x", "y").distinct().join(a, "x").join(b, ["y", "inst_id"]).groupBy("x", "y").agg(F.count(F.lit(1)).alias("score")))
 
 
-def inverse_distance(pairs: DataFrame, w: DataFrame, max_depth: int = 64) -> DataFrame:
+def inverse_distance(pairs: DataFrame, w: DataFrame, max_depth: int | None = None) -> DataFrame:
     """1 / distance on w; with w the motif adjacency (bridged, enhanced or not) the motif-chain score."""
     found = distance.pairs(w, pairs.select(F.col("x").alias("s"), F.col("y").alias("t")).distinct(), max_depth)
     return found.select(F.col("s").alias("x"), F.col("t").alias("y"), F.when(F.col("dist") > 0, 1.0 / F.col("dist")).otherwise(0.0).alias("score"))
 
 
-def inverse_motif_distance_bridged(pairs: DataFrame, edges: DataFrame, w: DataFrame, policy: str = "component_first", max_depth: int = 64) -> DataFrame:
+def inverse_motif_distance_bridged(pairs: DataFrame, edges: DataFrame, w: DataFrame, policy: str = "component_first", max_depth: int | None = None) -> DataFrame:
     from .fragments import bridged_distance
 
     found = bridged_distance(edges, w, pairs.select(F.col("x").alias("s"), F.col("y").alias("t")).distinct(), None, policy, max_depth)
@@ -148,11 +148,11 @@ def motif_katz(pairs: DataFrame, incidence: DataFrame, length: int = 4, eps: flo
         layer = own.select(F.col("x").alias("root")).distinct().select("root", F.col("root").alias("node"))
         for i in range(length):
             met = layer.join(inc, "node").select("root", "inst_id").distinct()
-            held = cut(met.join(inc, "inst_id"))
-            part = own.join(held, (F.col("x") == F.col("root")) & (F.col("y") == F.col("node"))).groupBy("x", "y").agg((F.count(F.lit(1)) * F.lit(eps**i)).alias("score"))
+            held = cut(met.join(inc, "inst_id").groupBy("root", "node").agg(F.count(F.lit(1)).alias("n")))  # one row a root and node, not one a member
+            part = own.join(held, (F.col("x") == F.col("root")) & (F.col("y") == F.col("node"))).select("x", "y", (F.col("n") * F.lit(eps**i)).alias("score"))
             scored = part if scored is None else scored.unionByName(part)
             if i + 1 < length:
-                layer = cut(held.select("root", "node").distinct().join(layer, ["root", "node"], "left_anti"))
+                layer = cut(held.select("root", "node").join(layer, ["root", "node"], "left_anti"))
     elif mode == "chains":
         other = inc.select(F.col("inst_id").alias("next"), "node")
         near = cut(inc.join(other, "node").filter("inst_id <> next").select("inst_id", "next").distinct())
@@ -174,7 +174,7 @@ def with_bridges(incidence: DataFrame, bridge: DataFrame) -> DataFrame:
     return incidence.select("inst_id", "node").unionByName(bridge.select(name.alias("inst_id"), F.explode(F.array("src", "dst")).alias("node")))
 
 
-def similarity_matrix(nodes: DataFrame, w: DataFrame, max_depth: int = 64) -> DataFrame:
+def similarity_matrix(nodes: DataFrame, w: DataFrame, max_depth: int | None = None) -> DataFrame:
     """s, t, similarity = 1 / distance for all ordered pairs of nodes(id), whose number the caller keeps small."""
     ids = nodes.select(F.col("id").alias("s"))
     pairs = ids.join(ids.select(F.col("s").alias("t")), F.col("s") != F.col("t"))
@@ -248,7 +248,3 @@ def score_gbt(model, rows: DataFrame) -> DataFrame:
 
 def named(method: str, scores: DataFrame) -> DataFrame:
     return scores.select(F.lit(method).alias("method"), "x", "y", "score")
-
-
-def score_column(scores: DataFrame) -> Column:
-    return scores["score"]

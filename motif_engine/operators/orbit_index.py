@@ -69,7 +69,7 @@ class OrbitIndex:
         """seed, node: nodes that share an instance with a seed. Looking those up in turn is switching the seed."""
         return self.lookup(m, seeds).select("seed", F.explode("members").alias("node")).filter("seed <> node").distinct()
 
-    def attach_distances(self, landmarks: DataFrame | None = None, max_depth: int = 64) -> None:
+    def attach_distances(self, landmarks: DataFrame | None = None, max_depth: int | None = None) -> None:
         """Plain distances beside the index: from every node, or from landmarks(id) only."""
         from .distance import all_pairs
 

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from ..plans.lineage import cut
 from ..sources.io import both_ways
+from .distance import depths
 
 
 def pagerank_weighted(adj: DataFrame, nodes: DataFrame, alpha: float = 0.85, iters: int = 20) -> DataFrame:
@@ -36,11 +37,11 @@ def motif_pagerank(edges: DataFrame, counted: DataFrame, nodes: DataFrame, mix:
     return pagerank_weighted(a.unionByName(b).groupBy("u", "v").agg(F.sum("weight").alias("weight")), nodes, alpha, iters)
 
 
-def _forward(w: DataFrame, sources: DataFrame, max_depth: int) -> list[DataFrame]:
+def _forward(w: DataFrame, sources: DataFrame, max_depth: int | None) -> list[DataFrame]:
     """Levels of (src, node, paths), level 0 first."""
     now = cut(sources.select(F.col("id").alias("src"), F.col("id").alias("node"), F.lit(1.0).alias("paths")))
     out, before = [now], None
-    for _ in range(max_depth):
+    for _ in depths(max_depth):
         met = now.join(w, F.col("node") == F.col("u")).groupBy("src", F.col("v").alias("node")).agg(F.sum("paths").alias("paths"))
         met = met.join(now.select("src", "node"), ["src", "node"], "left_anti")
         if before is not None:
@@ -53,7 +54,7 @@ def _forward(w: DataFrame, sources: DataFrame, max_depth: int) -> list[DataFrame
     raise RuntimeError(f"nodes are left beyond depth {max_depth}")
 
 
-def motif_betweenness(w: DataFrame, nodes: DataFrame | None = None, mode: str = "sum_of_ratios", pivots: DataFrame | None = None, max_depth: int = 64) -> DataFrame:
+def motif_betweenness(w: DataFrame, nodes: DataFrame | None = None, mode: str = "sum_of_ratios", pivots: DataFrame | None = None, max_depth: int | None = None) -> DataFrame:
     """node, score: the share of shortest paths of w that run through a node, ends left out, each pair of ends once.
 
     sum_of_ratios adds the pairs' shares; ratio_of_sums divides all paths through the node by all paths of the pairs

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterable
+from collections.abc import Iterable, Sequence
 from dataclasses import dataclass
 from functools import cache
 from itertools import combinations, permutations
@@ -222,8 +222,21 @@ def lattice(found: Iterable[Motif]) -> list[LatticeNode]:
     return out
 
 
-def choose_source(node: LatticeNode, counts: dict[int | None, int]) -> int | None:
-    """Of parent and the sibling before, the stored shape with fewer rows; a sibling serves only if the shape contains it."""
-    if node.before is None or counts.get(node.before, 1 << 62) >= counts.get(node.parent, 0):
+def contains(shape: Shape, smaller: Shape) -> bool:
+    """Whether ``smaller`` is a shape of the same depth that ``shape`` holds whole: seed on seed, layer on layer, induced."""
+    if smaller.depth != shape.depth or smaller.n >= shape.n:
+        return False
+    a, b = shape.pattern, smaller.pattern
+    for some in permutations(range(1, a.n), b.n - 1):
+        at = (0, *some)
+        if all(shape.layers[at[i]] == smaller.layers[i] for i in range(b.n)) and all(a.adjacent(at[i], at[j]) == b.adjacent(i, j) for i in range(b.n) for j in range(i)):
+            return True
+    return False
+
+
+def choose_source(node: LatticeNode, counts: dict[int | None, int], nodes: Sequence[LatticeNode] = ()) -> int | None:
+    """Of the parent and the sibling before, the stored shape with fewer rows; a sibling serves only if the shape contains it."""
+    sibling = next((n for n in nodes if n.number == node.before), None)
+    if sibling is None or not contains(node.shape, sibling.shape) or counts.get(node.before, 1 << 62) >= counts.get(node.parent, 0):
         return node.parent
     return node.before

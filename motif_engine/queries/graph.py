@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -36,9 +37,23 @@ def r6(column):
     return F.round(F.col(column) if isinstance(column, str) else column, 6)
 
 
-def numbered_nodes(edges: DataFrame) -> DataFrame:
-    """id, r: nodes by digest of the id."""
-    return nodes_of(edges).withColumn("r", F.row_number().over(Window.orderBy(F.md5(F.col("id").cast("string")))))
+def seeds_of(edges: DataFrame, name: str = "seed") -> DataFrame:
+    """The query set of every search: the nodes whose id 20 divides."""
+    return nodes_of(edges).filter(F.pmod("id", F.lit(20)) == 0).select(F.col("id").alias(name))
+
+
+def seed_pairs(edges: DataFrame) -> DataFrame:
+    """s, t: each seed with the node 20 further on, where there is one. Ids say nothing of nearness, so distances are mixed."""
+    nodes = nodes_of(edges)
+    return seeds_of(edges, "s").join(nodes.select((F.col("id") - 20).alias("s"), F.col("id").alias("t")), "s")
+
+
+def link_pairs(edges: DataFrame) -> DataFrame:
+    """x, y: each seed with all nodes two steps away, and the seed pairs."""
+    adj = both_ways(edges)
+    near = seeds_of(edges, "u").join(adj, "u").select(F.col("u").alias("x"), "v").join(adj.select(F.col("u").alias("v"), F.col("v").alias("y")), "v").select("x", "y").filter("x <> y").distinct()
+    free = near.join(adj.select(F.col("u").alias("x"), F.col("v").alias("y")), ["x", "y"], "left_anti")
+    return cut(free.union(seed_pairs(edges)).distinct())
 
 
 def some_nodes(edges: DataFrame, n: int, name: str) -> DataFrame:
@@ -46,19 +61,11 @@ def some_nodes(edges: DataFrame, n: int, name: str) -> DataFrame:
 
 
 def some_pairs(edges: DataFrame, n: int = 20) -> DataFrame:
-    """s, t: the i-th node by digest with the one n places further on."""
+    """s, t: n random pairs, the i-th node by digest with the one n places further on."""
     few = cut(graphs.first_by_digest(nodes_of(edges), ["id"], 2 * n)).withColumn("r", F.row_number().over(Window.orderBy(F.md5(F.col("id").cast("string")))))
     return few.select(F.col("id").alias("s"), F.col("r").alias("k")).join(few.select(F.col("id").alias("t"), (F.col("r") - n).alias("k")), "k").select("s", "t")
 
 
-def open_pairs(edges: DataFrame, n: int = 200) -> DataFrame:
-    """x, y: pairs two steps apart, the first by digest."""
-    adj = both_ways(edges)
-    far = adj.join(adj.select(F.col("u").alias("v"), F.col("v").alias("y")), "v").select(F.col("u").alias("x"), "y").filter("x < y").distinct()
-    free = far.join(edges.select(F.col("src").alias("x"), F.col("dst").alias("y")), ["x", "y"], "left_anti")
-    return cut(graphs.first_by_digest(free, ["x", "y"], n))
-
-
 def shown(found: DataFrame) -> DataFrame:
     """Distances with -1 for a pair out of reach, so that every engine returns integers."""
     return found.withColumn("dist", F.coalesce("dist", F.lit(-1)))
@@ -127,7 +134,7 @@ def _(s, d):
     edges = g1(s, d)
     m = catalog.motif("tail2_triangle")
     end = next(o for o in orbits.detect(m) if o.depth == 3 and o.size == 1)
-    return enum.by_orbit(edges, end, some_nodes(edges, 50, "id")).groupBy("seed").agg(F.count(F.lit(1)).alias("n"))
+    return enum.by_orbit(edges, end, seeds_of(edges, "id")).groupBy("seed").agg(F.count(F.lit(1)).alias("n"))
 
 
 @query("motif_incidence_topk")
@@ -137,7 +144,7 @@ def _(s, d):
 
 @query("motif_orbit_counts_per_node")
 def _(s, d):
-    return enum.orbit_counts(g1(s, d), catalog.motif("tailed_triangle")).groupBy("node", "orbit").agg(F.sum("n").alias("n")).filter("orbit = 0").select("node", "n")
+    return enum.orbit_counts(g1(s, d), catalog.motif("tailed_triangle")).groupBy("node", "orbit").agg(F.sum("n").alias("n"))
 
 
 # index
@@ -151,7 +158,7 @@ def _lookup(k: int) -> Query:
     def run(s, d):
         edges = g1(s, d)
         built = orbit_index.build(edges, [catalog.motif("tailed_triangle")], k) if k else orbit_index.OrbitIndex(edges, None, orbits.lattice([catalog.motif("tailed_triangle")]), 0)
-        return built.lookup(catalog.motif("tailed_triangle"), some_nodes(edges, 30, "id")).select("seed", text().alias("members"))
+        return built.lookup(catalog.motif("tailed_triangle"), seeds_of(edges, "id")).select("seed", text().alias("members"))
 
     return run
 
@@ -165,6 +172,79 @@ def _(s, d):
     return orbit_index.cost(orbit_index.build(edges, [catalog.motif(n) for n in catalog.INDEXED[:5]]))
 
 
+@query("efficiency_index_depth")
+def _(s, d):
+    """Lookup time and index size by number of stored layers, for the seventh pattern of the index example."""
+    edges, m = g2(s, d), catalog.motif("tailed_diamond")
+    seeds, out = cut(seeds_of(edges, "id")), []
+    for k in range(4):
+        began = time.perf_counter()
+        built = orbit_index.build(edges, [m], k) if k else orbit_index.OrbitIndex(edges, None, orbits.lattice([m]), 0)
+        rows = orbit_index.cost(built).agg(F.sum("n_rows"), F.sum("n_values")).first() if k else (0, 0)
+        built_in = time.perf_counter() - began
+        began = time.perf_counter()
+        found = built.lookup(m, seeds).count()
+        out.append((k, rows[0] or 0, rows[1] or 0, found, round(built_in, 3), round(time.perf_counter() - began, 3)))
+    return s.createDataFrame(out, "layers int, n_rows long, n_values long, n_found long, build_seconds double, lookup_seconds double")
+
+
+@query("efficiency_growth_series")
+def _(s, d):
+    """Time and rows of one index layer on synthetic graphs of 2 * 10^i nodes."""
+    out = []
+    for i in (2, 3, 4):
+        edges = cut(synthetic.preferential_attachment(s, 2 * 10**i))
+        began = time.perf_counter()
+        rows = orbit_index.build(edges, [TRIANGLE], 1).rows.count()
+        out.append((2 * 10**i, edges.count(), rows, round(time.perf_counter() - began, 3)))
+    return s.createDataFrame(out, "n_nodes long, n_edges long, n_rows long, seconds double")
+
+
+def _timed(edges: DataFrame, name: str) -> tuple:
+    """Rows of the motif adjacency, reachable seed pairs with bridges, seconds to build and to answer all seed pairs."""
+    began = time.perf_counter()
+    w = cut(adjacency.build(edges, catalog.motif(name)))
+    n, built = w.count(), time.perf_counter() - began
+    pairs = cut(seed_pairs(edges))
+    began = time.perf_counter()
+    plain = distance.pairs(w, pairs).filter("reachable").count()
+    chained = time.perf_counter() - began
+    began = time.perf_counter()
+    met = fragments.bridged_distance(edges, w, pairs).filter("reachable").count()
+    return n // 2, pairs.count(), plain, met, round(built, 3), round(chained, 3), round(time.perf_counter() - began, 3)
+
+
+TIMED = "w_pairs long, n_pairs long, n_reached long, n_reached_bridged long, build_seconds double, query_seconds double, bridged_seconds double"
+
+
+@query("efficiency_families")
+def _(s, d):
+    edges = g2(s, d)
+    return s.createDataFrame([(n, *_timed(edges, n)) for n in ("triangle", "clique4", "clique5", "cycle4", "cycle5", "tail2_triangle", "tailed_diamond")], "motif string, " + TIMED)
+
+
+@query("efficiency_graphs")
+def _(s, d):
+    made = {"copart_sparse": graphs.copart_sparse, "cosupp_1.5": graphs.cosupp, "cosupp_2.0": lambda s, d: graphs.cosupp(s, d, 2.0), "embknn": graphs.embknn, "couser": graphs.couser, "supp_part": graphs.supp_part}
+    out = []
+    for name, make in made.items():
+        edges = cut(make(s, d))
+        out.append((name, nodes_of(edges).count(), *_timed(edges, "triangle")))
+    return s.createDataFrame(out, "graph string, nodes long, " + TIMED)
+
+
+@query("efficiency_weighted_time")
+def _(s, d):
+    """Mean seconds a pair over two graphs, weighted by their nodes: single searches, plain and by motif chains."""
+    out = []
+    for z in (1.5, 2.0):
+        edges = g2(s, d, z)
+        n, asked = nodes_of(edges).count(), [(r.s, r.t) for r in seed_pairs(edges).limit(2).collect()]
+        for name, w in (("plain", both_ways(edges)), ("motif", tri_w(edges))):
+            out.append((name, measures.time_queries(lambda a, b, w=w: distance.single_pair(w, a, b), asked), n))
+    return measures.weighted_time(s.createDataFrame(out, "method string, seconds double, nodes long"))
+
+
 # adjacency
 QUERIES |= {
     "adjacency_triangle": lambda s, d: one_way(adjacency.build(g1(s, d), TRIANGLE)),
@@ -180,25 +260,25 @@ QUERIES |= {
 @query("distance_pairs_triangle")
 def _(s, d):
     edges = g1(s, d)
-    return shown(distance.pairs(tri_w(edges), some_pairs(edges)))
+    return shown(distance.pairs(tri_w(edges), seed_pairs(edges)))
 
 
 @query("distance_pairs_edge")
 def _(s, d):
     edges = g1(s, d)
-    return shown(distance.pairs(both_ways(edges), some_pairs(edges)))
+    return shown(distance.pairs(both_ways(edges), seed_pairs(edges)))
 
 
 @query("distance_levels_from_sources")
 def _(s, d):
     edges = g1(s, d)
-    return distance.levels(tri_w(edges), some_nodes(edges, 20, "src")).filter("dist > 0").groupBy("src", "dist").agg(F.count(F.lit(1)).alias("n"))
+    return distance.levels(tri_w(edges), seeds_of(edges, "src")).filter("dist > 0").groupBy("src", "dist").agg(F.count(F.lit(1)).alias("n"))
 
 
 @query("distance_unreachable_pairs")
 def _(s, d):
     edges = g1(s, d)
-    return distance.pairs(tri_w(edges), some_pairs(edges)).filter("NOT reachable").select("s", "t")
+    return distance.pairs(tri_w(edges), seed_pairs(edges)).filter("NOT reachable").select("s", "t")
 
 
 @query("distance_component_stats")
@@ -211,7 +291,7 @@ def _(s, d):
 @query("distance_lower_bound_check")
 def _(s, d):
     edges = g1(s, d)
-    pairs = some_pairs(edges)
+    pairs = cut(seed_pairs(edges))
     least = distance.lower_bound(distance.pairs(both_ways(edges), pairs), TRIANGLE.diameter)
     far = distance.pairs(tri_w(edges), pairs)
     return far.join(least, ["s", "t"]).agg(F.sum(F.when(F.col("dist") < F.col("least"), 1).otherwise(0)).alias("violations"), F.count(F.lit(1)).alias("n"))
@@ -220,22 +300,43 @@ def _(s, d):
 @query("distance_brute_force")
 def _(s, d):
     edges = g2(s, d)
-    return shown(baseline.higher_order_distance(edges, TRIANGLE, some_pairs(edges)))
+    return shown(baseline.higher_order_distance(edges, TRIANGLE, seed_pairs(edges)))
 
 
 def _pair(guided: bool) -> Query:
     def run(s, d):
         edges = g2(s, d)
         w = tri_w(edges)
-        a, b = some_pairs(edges).orderBy("s", "t").first()
+        a, b = seed_pairs(edges).orderBy("s", "t").first()
         plain = distance.levels(both_ways(edges), s.createDataFrame([(b,)], "src long")).select("node", "dist") if guided else None
         far, _ = distance.single_pair(w, a, b, plain, TRIANGLE.diameter)
         return s.createDataFrame([(a, b, -1 if far is None else far)], "s long, t long, dist int")
 
+
+    return run
+
+
+def _effort() -> Query:
+    def run(s, d):
+        """Frontier rows that the unguided and the guided search of each seed pair expand."""
+        edges = g2(s, d)
+        w, out = tri_w(edges), []
+        for a, b in [(r.s, r.t) for r in seed_pairs(edges).collect()]:
+            plain = distance.levels(both_ways(edges), s.createDataFrame([(b,)], "src long")).select("node", "dist")
+            out.append((a, b, distance.single_pair(w, a, b)[1], distance.single_pair(w, a, b, plain, TRIANGLE.diameter)[1]))
+        return s.createDataFrame(out, "s long, t long, expanded long, expanded_guided long")
+
     return run
 
 
-QUERIES |= {"distance_single_pair": _pair(False), "distance_single_pair_guided": _pair(True)}
+QUERIES |= {"distance_single_pair": _pair(False), "distance_single_pair_guided": _pair(True), "distance_search_effort": _effort()}
+
+
+@query("distance_edge_sharing")
+def _(s, d):
+    edges = g2(s, d)
+    found = distance.with_edges(enum.triangles(edges), edges)
+    return shown(distance.edge_sharing(found, seed_pairs(edges)))
 
 
 # fragments
@@ -254,7 +355,7 @@ def _(s, d):
 def _bridged(policy: str) -> Query:
     def run(s, d):
         edges = g1(s, d)
-        return shown(fragments.bridged_distance(edges, tri_w(edges), some_pairs(edges), None, policy))
+        return shown(fragments.bridged_distance(edges, tri_w(edges), seed_pairs(edges), None, policy))
 
     return run
 
@@ -271,6 +372,29 @@ def _(s, d):
     return s.createDataFrame([tuple(r[k] for k in keys)], ", ".join(f"{k} long" for k in keys))
 
 
+REPORT_GRAPHS = {"copart": graphs.copart, "copart_returned": graphs.copart_returned, "cosupp_1.5": graphs.cosupp, "cosupp_2.0": lambda s, d: graphs.cosupp(s, d, 2.0), "embknn": graphs.embknn, "couser": graphs.couser, "cocust": graphs.cocust, "supp_part": graphs.supp_part}
+
+
+@query("fragments_table")
+def _(s, d):
+    """Size, fragments, bridges and the rival's edges of every derived graph."""
+    keys = ["nodes", "edges", "instances", "w_pairs", "components", "isolated", "bridges", "enhanced"]
+    out = []
+    for name, make in REPORT_GRAPHS.items():
+        edges = cut(make(s, d))
+        r = fragments.report(edges, adjacency.build(edges, TRIANGLE), enum.triangles(edges).count(), diameters=False)
+        out.append((name, *(r[k] for k in keys)))
+    return s.createDataFrame(out, "graph string, " + ", ".join(f"{k} long" for k in keys))
+
+
+@query("fragments_diameters_sparse")
+def _(s, d):
+    edges = g2(s, d, 2.0)
+    r = fragments.report(edges, tri_w(edges))
+    keys = ["diam_plain", "diam_motif", "diam_bridged", "diam_enhanced"]
+    return s.createDataFrame([tuple(r[k] for k in keys)], ", ".join(f"{k} int" for k in keys))
+
+
 @query("fragments_diameters")
 def _(s, d):
     edges = g2(s, d)
@@ -300,17 +424,17 @@ def _(s, d):
 
 
 # links
-def _plain(f, *more, digits=True, **options) -> Query:
+def _plain(f, *more, wanted=link_pairs, **options) -> Query:
     def run(s, d):
         edges = g1(s, d)
-        return f(open_pairs(edges), both_ways(edges), *more, **options).select("x", "y", r6("score").alias("score"))
+        return f(wanted(edges), both_ways(edges), *more, **options).select("x", "y", r6("score").alias("score"))
 
     return run
 
 
 QUERIES |= {
     "links_common_neighbours": _plain(links.common_neighbours), "links_jaccard": _plain(links.jaccard), "links_adamic_adar": _plain(links.adamic_adar), "links_pref_attachment": _plain(links.preferential_attachment),
-    "links_friends_measure": _plain(links.friends_measure), "links_hitting_time": _plain(links.hitting_time), "links_rooted_pagerank": _plain(links.rooted_pagerank),
+    "links_friends_measure": _plain(links.friends_measure), "links_hitting_time": _plain(links.hitting_time, wanted=lambda e: seed_pairs(e).toDF("x", "y")), "links_rooted_pagerank": _plain(links.rooted_pagerank),
     "links_katz_walk": _plain(links.katz), "links_katz_simple": _plain(links.katz, length=3, mode="simple"), "links_inverse_distance": _plain(links.inverse_distance),
 }
 
@@ -318,7 +442,7 @@ QUERIES |= {
 @query("links_motif_common_neighbours")
 def _(s, d):
     edges = g1(s, d)
-    return links.motif_common_neighbours(open_pairs(edges), enum.incidence(enum.instances(edges, catalog.motif("wedge")))).select("x", "y", r6("score").alias("score"))
+    return links.motif_common_neighbours(link_pairs(edges), enum.incidence(enum.instances(edges, catalog.motif("wedge")))).select("x", "y", r6("score").alias("score"))
 
 
 def _mkatz(bridges: bool, mode: str = "layered", length: int = 4) -> Query:
@@ -327,7 +451,7 @@ def _mkatz(bridges: bool, mode: str = "layered", length: int = 4) -> Query:
         inc = cut(enum.incidence(enum.triangles(edges)))
         if bridges:
             inc = cut(links.with_bridges(inc, fragments.bridges(edges, fragments.components(edges, tri_w(edges)))))
-        return links.motif_katz(open_pairs(edges), inc, length, mode=mode).select("x", "y", r6("score").alias("score"))
+        return links.motif_katz(link_pairs(edges), inc, length, mode=mode).select("x", "y", r6("score").alias("score"))
 
     return run
 
@@ -338,7 +462,7 @@ QUERIES |= {"links_motif_katz": _mkatz(False), "links_motif_katz_bridged": _mkat
 def _mdist(mode: str) -> Query:
     def run(s, d):
         edges = g1(s, d)
-        pairs, w = open_pairs(edges), tri_w(edges)
+        pairs, w = link_pairs(edges), tri_w(edges)
         if mode == "bridges":
             found = links.inverse_motif_distance_bridged(pairs, edges, w)
         else:
@@ -354,46 +478,93 @@ QUERIES |= {"links_inverse_motif_distance": _mdist("none"), "links_inverse_motif
 @query("links_motif_features")
 def _(s, d):
     edges = g1(s, d)
-    pairs = graphs.first_by_digest(open_pairs(edges), ["x", "y"], 50)
-    found = links.motif_features(pairs, edges, (3,), [catalog.motif("wedge"), TRIANGLE])
+    found = links.motif_features(link_pairs(edges), edges, (3,), [catalog.motif("wedge"), TRIANGLE])
     return found.select("x", "y", F.element_at("features", 1).alias("n_wedge"), F.element_at("features", 2).alias("n_triangle"))
 
 
-def candidate_scores(s, d, make=g1, limit: int = 300) -> DataFrame:
-    """method, x, y, is_link, score of the plain, motif and bridged scores on held-out links and matched non-links."""
+def candidates(s, d, make=g1) -> tuple[DataFrame, DataFrame]:
+    """(training edges, matched pairs x, y, is_link, stratum): a tenth of the edges held out, those with both ends still in the graph."""
     training, held = measures.holdout(make(s, d))
     training = cut(training)
     known = nodes_of(training)
     held = held.join(known.select(F.col("id").alias("src")), "src", "left_semi").join(known.select(F.col("id").alias("dst")), "dst", "left_semi")
-    pairs = cut(measures.matched_pairs(training, cut(held), max_distance=4))
-    adj, w = cut(both_ways(training)), tri_w(training)
-    xy = pairs.select("x", "y")
+    return training, cut(measures.matched_pairs(training, cut(held)))
+
+
+def candidate_scores(training: DataFrame, pairs: DataFrame) -> DataFrame:
+    """method, x, y, is_link, score of the plain, motif and bridged scores on held-out links and matched non-links."""
+    adj, w, xy = cut(both_ways(training)), tri_w(training), pairs.select("x", "y")
     bridge = cut(fragments.bridges(training, fragments.components(training, w)))
     inc = cut(enum.incidence(enum.triangles(training)))
+    fifth = enum.incidence(enum.instances(training, catalog.motif("diamond")))
     scored = {
         "common_neighbours": links.common_neighbours(xy, adj), "jaccard": links.jaccard(xy, adj), "adamic_adar": links.adamic_adar(xy, adj), "preferential_attachment": links.preferential_attachment(xy, adj),
-        "friends_measure": links.friends_measure(xy, adj), "motif_common_neighbours": links.motif_common_neighbours(xy, inc), "katz": links.katz(xy, adj), "motif_katz": links.motif_katz(xy, inc),
-        "motif_katz_bridged": links.motif_katz(xy, links.with_bridges(inc, bridge)), "inverse_distance": links.inverse_distance(xy, adj), "inverse_motif_distance": links.inverse_distance(xy, w),
-        "inverse_motif_distance_bridged": links.inverse_motif_distance_bridged(xy, training, w),
+        "friends_measure": links.friends_measure(xy, adj), "hitting_time": links.hitting_time(xy, adj), "rooted_pagerank": links.rooted_pagerank(xy, adj), "motif_common_neighbours": links.motif_common_neighbours(xy, fifth),
+        "katz": links.katz(xy, adj), "motif_katz": links.motif_katz(xy, inc), "motif_katz_bridged": links.motif_katz(xy, links.with_bridges(inc, bridge)),
+        "inverse_distance": links.inverse_distance(xy, adj), "inverse_motif_distance": links.inverse_distance(xy, w), "inverse_motif_distance_bridged": links.inverse_motif_distance_bridged(xy, training, w),
     }
     out = None
     for name, found in scored.items():
         out = links.named(name, found) if out is None else out.unionByName(links.named(name, found))
-    return out.join(pairs.select("x", "y", "is_link"), ["x", "y"])
+    return out.join(pairs.select("x", "y", "is_link"), ["x", "y"]).withColumn("score", F.round("score", 9))
+
+
+def _auc(make) -> Query:
+    return lambda s, d: measures.exact_auc(cut(candidate_scores(*candidates(s, d, make)))).select("method", r6("auc").alias("auc"))
+
+
+QUERIES["links_auc_table"] = _auc(g1)
+QUERIES["links_auc_table_couser"] = _auc(lambda s, d: cut(graphs.couser(s, d)))
 
 
-@query("links_auc_table")
+@query("links_matched_strata")
 def _(s, d):
-    return measures.exact_auc(cut(candidate_scores(s, d))).select("method", r6("auc").alias("auc"))
+    _, pairs = candidates(s, d)
+    return pairs.groupBy("stratum").agg(F.sum(F.col("is_link").cast("long")).alias("n_links"), F.sum((~F.col("is_link")).cast("long")).alias("n_others"))
 
 
 @query("links_auc_inverse_distance")
 def _(s, d):
-    training, held = measures.holdout(g1(s, d))
-    training = cut(training)
-    pairs = cut(measures.matched_pairs(training, held, max_distance=4))
+    training, pairs = candidates(s, d)
     found = links.inverse_distance(pairs.select("x", "y"), both_ways(training)).join(pairs.select("x", "y", "is_link"), ["x", "y"]).withColumn("method", F.lit("inverse_distance"))
-    return measures.exact_auc(found).select("method", r6("auc").alias("auc"))
+    return measures.exact_auc(found.withColumn("score", F.round("score", 9))).select("method", r6("auc").alias("auc"))
+
+
+@query("links_auc_draws")
+def _(s, d):
+    """AUC by 1,000 draws beside the exact value, for the neighbourhood score."""
+    training, pairs = candidates(s, d)
+    found = cut(links.named("adamic_adar", links.adamic_adar(pairs.select("x", "y"), both_ways(training))).join(pairs.select("x", "y", "is_link"), ["x", "y"]))
+    return measures.paired_auc(found, 1000).join(measures.exact_auc(found).withColumnRenamed("auc", "exact"), "method")
+
+
+@query("links_auc_boosted")
+def _(s, d):
+    """Pattern features (all patterns of 3 to 5 nodes) with boosted trees: half of the matched pairs train, the others are scored."""
+    training, pairs = candidates(s, d, g2)
+    features = cut(links.motif_features(pairs.select("x", "y"), training, (3, 4, 5)).join(pairs, ["x", "y"]).withColumn("half", F.pmod(measures.pair_number("y", "x"), F.lit(2))))
+    fit = features.filter("half = 0").select("features", F.col("is_link").cast("int").alias("label"))
+    if fit.select("label").distinct().count() < 2:
+        return s.createDataFrame([], "method string, auc double")
+    found = links.score_gbt(links.train_gbt(fit), features.filter("half = 1")).join(pairs.select("x", "y", "is_link"), ["x", "y"]).withColumn("method", F.lit("motif_features_boosted"))
+    return measures.exact_auc(found)
+
+
+#: The sweep's families: cliques, cycles, a star and a quasi-clique.
+SWEEP = ("edge", "triangle", "clique4", "cycle4", "star4", "clique5", "cycle5", *[m.name for m in catalog.quasi_cliques(5)][:1])
+
+
+@query("links_motif_sweep")
+def _(s, d):
+    """AUC of the inverse motif distance for each family member, on the motif graph alone and with its bridges."""
+    training, pairs = candidates(s, d, g2)
+    out = None
+    for name in SWEEP:
+        w = cut(adjacency.build(training, catalog.motif(name)))
+        for mode in ("none", "bridges"):
+            found = links.named(f"{name}|{mode}", links.inverse_distance(pairs.select("x", "y"), fragments.apply(training, w, mode)))
+            out = found if out is None else out.unionByName(found)
+    return measures.exact_auc(cut(out.join(pairs.select("x", "y", "is_link"), ["x", "y"]))).select("method", r6("auc").alias("auc"))
 
 
 # clusters
@@ -401,7 +572,7 @@ def _knn(mode: str | None, k: int = 15) -> Query:
     def run(s, d):
         edges = g1(s, d)
         w = both_ways(edges) if mode is None else fragments.apply(edges, tri_w(edges), mode)
-        return cluster.motif_knn(w, some_nodes(edges, 20, "seed"), k)
+        return cluster.motif_knn(w, seeds_of(edges), k)
 
     return run
 
@@ -409,16 +580,46 @@ def _knn(mode: str | None, k: int = 15) -> Query:
 QUERIES |= {"cluster_knn": _knn(None), "cluster_motif_knn": _knn("none"), "cluster_motif_knn_bridged": _knn("bridges"), "cluster_motif_knn_enhanced": _knn("enhance")}
 
 
-def _quality(ks) -> Query:
+def quality(clusters: DataFrame, community: DataFrame, ks, seeds: DataFrame) -> DataFrame:
+    out = measures.cluster_quality(cut(clusters), community, ks, seeds)
+    return out.select("k", r6("precision").alias("precision"), r6("recall").alias("recall"), r6("f1").alias("f1"), "n_queries")
+
+
+def _quality(ks, mode: str | None = "bridges", make=g1, kind: str = "brand") -> Query:
     def run(s, d):
-        found = _knn("bridges", max(ks))(s, d)
-        out = measures.cluster_quality(cut(found), graphs.communities(s, d, "brand"), ks)
-        return out.select("k", r6("precision").alias("precision"), r6("recall").alias("recall"), r6("f1").alias("f1"), "n_queries")
+        edges = make(s, d)
+        w = both_ways(edges) if mode is None else fragments.apply(edges, tri_w(edges), mode)
+        seeds = cut(seeds_of(edges))
+        return quality(cluster.motif_knn(w, seeds, max(ks)), graphs.communities(s, d, kind), ks, seeds)
 
     return run
 
 
-QUERIES |= {"cluster_quality_k15": _quality((15,)), "cluster_quality_curve": _quality((1, 2, 5, 10, 20, 30))}
+KS = tuple(range(1, 101))
+QUERIES |= {"cluster_quality_k15": _quality((15,)), "cluster_quality_curve": _quality(KS), "cluster_quality_curve_plain": _quality(KS, None), "cluster_quality_curve_motif": _quality(KS, "none")}
+
+
+def f1_table(edges: DataFrame, community: DataFrame, k: int = 15) -> DataFrame:
+    """method, precision, recall, f1, n_queries of the six clustering methods."""
+    w, seeds = tri_w(edges), cut(seeds_of(edges))
+    clusters = {
+        "plain_knn": cluster.motif_knn(both_ways(edges), seeds, k), "motif_knn": cluster.motif_knn(w, seeds, k), "motif_knn_bridged": cluster.motif_knn(fragments.apply(edges, w, "bridges"), seeds, k),
+        "triangle_partition": cluster.partition_clusters(cluster.triangle_reweighted_partition(edges, 0.15), seeds, k),
+        "enhanced_partition": cluster.partition_clusters(cluster.enhanced_partition(edges, w), seeds, k),
+        "motif_ppr_sweep": cluster.motif_ppr_sweep(edges, cut(adjacency.build(edges, TRIANGLE, counts=True)), seeds).filter(F.col("pos") <= k),
+    }
+    out = None
+    for name, found in clusters.items():
+        part = quality(found.select("seed", "node", "dist", "pos"), community, (k,), seeds).withColumn("method", F.lit(name)).drop("k")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+F1_GRAPHS = {"copart": (g1, "brand"), "embknn": (lambda s, d: cut(graphs.embknn(s, d)), "label"), "cocust": (lambda s, d: cut(graphs.cocust(s, d)), "nation")}
+QUERIES |= {f"cluster_f1_table_{n}": (lambda s, d, m=m, c=c: f1_table(m(s, d), graphs.communities(s, d, c))) for n, (m, c) in F1_GRAPHS.items()}
+QUERIES |= {
+    f"cluster_f1_{n}_{short}": _quality((15,), mode, m, c) for n, (m, c) in F1_GRAPHS.items() for short, mode in (("plain", None), ("motif", "none"), ("bridged", "bridges"))
+}
 
 
 @query("cluster_triangle_reweighted")
@@ -436,7 +637,7 @@ def _(s, d):
 def _(s, d):
     edges = g1(s, d)
     weighted = cut(adjacency.build(edges, TRIANGLE, counts=True))
-    return cluster.motif_ppr_sweep(edges, weighted, some_nodes(edges, 20, "seed"))
+    return cluster.motif_ppr_sweep(edges, weighted, seeds_of(edges))
 
 
 # rankings
@@ -457,25 +658,32 @@ QUERIES |= {
 }
 
 
-@query("ranking_ndcg_table")
-def _(s, d):
-    e = g2(s, d)
-    w, nodes = tri_w(e), nodes_of(e)
-    ranks = {
-        "pagerank": ranking.pagerank(e, nodes), "betweenness": ranking.betweenness(e), "motif_pagerank": ranking.motif_pagerank(e, adjacency.build(e, TRIANGLE, counts=True), nodes),
-        "motif_betweenness": ranking.motif_betweenness(w, nodes), "motif_betweenness_bridged": ranking.motif_betweenness(fragments.apply(e, w, "bridges"), nodes),
-    }
-    out = None
-    for name, found in ranks.items():
-        part = found.select(F.lit(name).alias("method"), "node", F.round("score", 9).alias("score"))
-        out = part if out is None else out.unionByName(part)
-    return measures.ndcg(out, graphs.supplier_hindex(s, d)).select("method", "k", r6("ndcg").alias("ndcg"))
+def _ndcg(z: float) -> Query:
+    def run(s, d):
+        e = g2(s, d, z)
+        w, nodes = tri_w(e), nodes_of(e)
+        ranks = {
+            "pagerank": ranking.pagerank(e, nodes), "weighted_pagerank": ranking.pagerank(graphs.heavy(graphs.cosupp_weighted(s, d), z), nodes, "weight"),
+            "motif_pagerank": ranking.motif_pagerank(e, adjacency.build(e, TRIANGLE, counts=True), nodes), "betweenness": ranking.betweenness(e),
+            "motif_betweenness": ranking.motif_betweenness(w, nodes), "motif_betweenness_rival": ranking.motif_betweenness(fragments.enhance(e, w, cut(fragments.components(e, w)), "module_cliques"), nodes),
+            "motif_betweenness_bridged": ranking.motif_betweenness(fragments.apply(e, w, "bridges"), nodes),
+        }
+        out = None
+        for name, found in ranks.items():
+            part = found.select(F.lit(name).alias("method"), "node", F.round("score", 9).alias("score"))
+            out = part if out is None else out.unionByName(part)
+        return measures.ndcg(cut(out), graphs.supplier_hindex(s, d)).select("method", "k", r6("ndcg").alias("ndcg"))
+
+    return run
+
+
+QUERIES |= {"ranking_ndcg_table": _ndcg(1.5), "ranking_ndcg_table_sparse": _ndcg(2.0)}
 
 
 # case studies
 def _case_pair(s, edges, w):
     comp = cut(fragments.components(edges, w))
-    ids = comp.select("node", "comp").join(graphs.first_by_digest(nodes_of(edges), ["id"], 20), F.col("node") == F.col("id")).select("node", "comp")
+    ids = comp.select("node", "comp").join(seeds_of(edges, "id"), F.col("node") == F.col("id")).select("node", "comp")
     met = ids.select(F.col("node").alias("s"), F.col("comp").alias("cs")).join(ids.select(F.col("node").alias("t"), F.col("comp").alias("ct")), (F.col("cs") != F.col("ct")) & (F.col("s") < F.col("t")))
     row = graphs.first_by_digest(met, ["s", "t"], 1).first()
     return (row.s, row.t, comp) if row else (None, None, comp)
@@ -488,8 +696,8 @@ def _(s, d):
     a, b, comp = _case_pair(s, edges, w)
     if a is None:
         return s.createDataFrame([], "s long, t long, n_plain long, n_chains long")
-    plain = distance.witness(both_ways(edges), a, b, every=True).count()
-    chains = distance.witness(fragments.bridged(w, fragments.bridges(edges, comp)), a, b, every=True).count()
+    plain = distance.count_paths(both_ways(edges), a, b)
+    chains = distance.count_paths(fragments.bridged(w, fragments.bridges(edges, comp)), a, b)
     return s.createDataFrame([(a, b, plain, chains)], "s long, t long, n_plain long, n_chains long")
 
 
@@ -509,5 +717,6 @@ def _(s, d):
 def _(s, d):
     edges = cut(graphs.copart_returned(s, d))
     nodes = graphs.communities(s, d, "brand").filter("community_id = 'Brand#11'").select(F.col("node").alias("id")).join(nodes_of(edges), "id", "left_semi")
-    few = cut(graphs.first_by_digest(nodes, ["id"], 20))
-    return links.similarity_matrix(few, tri_w(edges)).select("s", "t", r6("similarity").alias("similarity"))
+    few = cut(nodes)
+    plain = links.similarity_matrix(few, both_ways(edges)).select("s", "t", r6("similarity").alias("plain_similarity"))
+    return links.similarity_matrix(few, tri_w(edges)).select("s", "t", r6("similarity").alias("similarity")).join(plain, ["s", "t"])

@@ -51,16 +51,25 @@ def cosupp(spark, sf_dir, z: float = 1.5) -> DataFrame:
     return heavy(cosupp_weighted(spark, sf_dir), z).select("src", "dst")
 
 
-def knn(df: DataFrame, id_col: str, vec_col: str, k: int, block: int = 64) -> DataFrame:
-    """An edge where either vector is among the other's k nearest by cosine, ties to the smaller id; all pairs, in blocks."""
+def knn(df: DataFrame, id_col: str, vec_col: str, k: int, rows_a_block: int = 4096) -> DataFrame:
+    """An edge where either vector is among the other's k nearest by cosine, ties to the smaller id; all pairs, in blocks.
+
+    The number of blocks follows the table. A pair of blocks keeps only the k best of each of its rows, so what is
+    shuffled is blocks * k rows a vector and not all pairs.
+    """
     v = F.col(vec_col).cast("array<double>")
     rows = df.select(F.col(id_col).cast("long").alias("i"), v.alias("v"))
+    blocks = max(1, -(-rows.count() // rows_a_block))
     norm = F.sqrt(F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x))
-    rows = rows.withColumn("n", norm).withColumn("b", F.pmod("i", F.lit(block)))
-    others = rows.select(F.col("i").alias("j"), F.col("v").alias("w"), F.col("n").alias("m")).withColumn("b", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(block - 1).cast("long"))))
+    rows = rows.withColumn("n", norm).withColumn("b", F.pmod(F.xxhash64("i"), F.lit(blocks)))
+    every = F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long")))
+    left = rows.withColumn("c", every)
+    right = rows.select(F.col("i").alias("j"), F.col("v").alias("w"), F.col("n").alias("m"), F.col("b").alias("c")).withColumn("b", every)
     dot = F.aggregate(F.zip_with("v", "w", lambda x, y: x * y), F.lit(0.0), lambda a, x: a + x)
-    scored = rows.join(others, "b").filter("i <> j").select("i", "j", (dot / (F.col("n") * F.col("m"))).alias("s"))
-    best = scored.withColumn("r", F.row_number().over(Window.partitionBy("i").orderBy(F.desc("s"), "j"))).filter(F.col("r") <= k)
+    scored = left.join(right, ["b", "c"]).filter("i <> j").select("i", "j", "b", "c", (dot / (F.col("n") * F.col("m"))).alias("s"))
+    nearest = lambda *by: F.row_number().over(Window.partitionBy(*by).orderBy(F.desc("s"), "j"))
+    inner = scored.withColumn("r", nearest("b", "c", "i")).filter(F.col("r") <= k).select("i", "j", "s")
+    best = inner.withColumn("r", nearest("i")).filter(F.col("r") <= k)
     return canonical(best.select(F.col("i").alias("src"), F.col("j").alias("dst")))
 
 
