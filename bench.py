@@ -24,7 +24,7 @@ def main() -> None:
     from motif_engine.operators import enumerate as enum
     from motif_engine.plans import catalog
     from motif_engine.plans.lineage import cut
-    from motif_engine.queries.graph import open_pairs, some_nodes, some_pairs
+    from motif_engine.queries.graph import link_pairs, some_nodes, some_pairs
     from motif_engine.sources import graphs
     from motif_engine.sources.io import both_ways
 
@@ -55,10 +55,10 @@ def main() -> None:
     comp = cut(fragments.components(edges, w))
     run("bridges", lambda: fragments.bridges(edges, comp))
     whole = cut(fragments.bridged(w, fragments.bridges(edges, comp)))
-    run("bridged_distance_20_pairs", lambda: fragments.bridged_distance(edges, w, some_pairs(edges, 20), comp))
-    run("plain_distance_20_pairs", lambda: distance.pairs(both_ways(edges), some_pairs(edges, 20)))
+    run("bridged_distance_500_pairs", lambda: fragments.bridged_distance(edges, w, some_pairs(edges, 500), comp))
+    run("plain_distance_500_pairs", lambda: distance.pairs(both_ways(edges), some_pairs(edges, 500)))
     run("cluster_k15_500_seeds", lambda: cluster.motif_knn(whole, some_nodes(edges, 500, "seed"), 15))
-    pairs = open_pairs(edges, 500)
+    pairs = cut(graphs.first_by_digest(link_pairs(edges), ["x", "y"], 500))
     run("motif_katz_500_pairs", lambda: links.motif_katz(pairs, links.with_bridges(enum.incidence(enum.triangles(edges)), fragments.bridges(edges, comp))))
     run("katz_500_pairs", lambda: links.katz(pairs, both_ways(edges)))
     run("adamic_adar_500_pairs", lambda: links.adamic_adar(pairs, both_ways(edges)))

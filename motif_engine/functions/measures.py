@@ -11,26 +11,21 @@ from pyspark.sql import functions as F
 from ..plans.lineage import cut
 
 
-def paired_auc(scores: DataFrame, draws: int = 1000, seed: int = 1) -> DataFrame:
+def paired_auc(scores: DataFrame, draws: int = 1000, seed: int = 1, parts: int = 256) -> DataFrame:
     """scores(method, x, y, is_link, score) -> method, auc, n_draws: a missing link against a non-link, ties a half.
 
-    Both draws pick a pair by hash: of the pairs of its kind the one whose hash is next above a drawn value. The pairs
-    are cut into ranges of the hash, so no window holds more than the rows of one range.
+    A draw is a rank among the pairs of its kind in order of a hash. The hash is cut into ``parts``, so that no window
+    holds more than one of them, and the counts of the parts before are added from a small table.
     """
-    parts = 256
-    mark = F.xxhash64("method", "x", "y", F.lit(seed)).bitwiseAND(F.lit((1 << 62) - 1))
-    rows = scores.select("method", "is_link", "score", mark.alias("h"), (mark / F.lit((1 << 62) // parts)).cast("int").alias("p"))
-    first = rows.groupBy("method", "is_link", "p").agg(F.min(F.struct("h", "score")).alias("lead"))  # parts rows a method and kind
-    around = Window.partitionBy("method", "is_link").orderBy("p")
-    total = Window.partitionBy("method", "is_link")
-    ranges = first.withColumn("next", F.coalesce(F.lead("lead").over(around), F.first("lead").over(around))).withColumn("n", F.count(F.lit(1)).over(total))
-    filled = ranges.groupBy("method", "is_link").agg(F.map_from_entries(F.collect_list(F.struct("p", "lead"))).alias("leads"), F.array_sort(F.collect_list("p")).alias("ps"))
-    draw = F.xxhash64("method", "draw", "is_link", F.lit(seed + 7)).bitwiseAND(F.lit((1 << 62) - 1))
-    asked = filled.withColumn("draw", F.explode(F.sequence(F.lit(1), F.lit(draws)))).withColumn("h", draw).withColumn("want", (F.col("h") / F.lit((1 << 62) // parts)).cast("int"))
-    later = F.element_at(F.filter("ps", lambda p: p > F.col("want")), 1)
-    asked = asked.withColumn("over", F.element_at("leads", F.coalesce(later, F.element_at("ps", 1)))).select("method", "is_link", "draw", "h", "want", "over")
-    own = asked.join(rows.select(F.col("method").alias("m2"), F.col("is_link").alias("l2"), F.col("p"), F.col("h").alias("h2"), F.col("score").alias("s2")), (F.col("method") == F.col("m2")) & (F.col("is_link") == F.col("l2")) & (F.col("want") == F.col("p")) & (F.col("h2") >= F.col("h")), "left")
-    got = own.groupBy("method", "is_link", "draw").agg(F.coalesce(F.min(F.when(F.col("s2").isNotNull(), F.struct("h2", "s2")))["s2"], F.any_value("over")["score"]).alias("score"))
+    kind = ["method", "is_link"]
+    mark = F.xxhash64("method", "x", "y", F.lit(seed))
+    rows = scores.select(*kind, "x", "y", "score", mark.alias("h"), F.pmod(mark, F.lit(parts)).alias("part"))
+    counts = cut(rows.groupBy(*kind, "part").agg(F.count(F.lit(1)).alias("n")))
+    ahead = counts.withColumn("ahead", F.sum("n").over(Window.partitionBy(*kind).orderBy("part")) - F.col("n")).drop("n")
+    place = F.row_number().over(Window.partitionBy(*kind, "part").orderBy("h", "x", "y")) - 1
+    ranked = rows.withColumn("place", place).join(ahead, [*kind, "part"]).select(*kind, (F.col("place") + F.col("ahead")).alias("rank"), "score")
+    draw = counts.groupBy(*kind).agg(F.sum("n").alias("n")).withColumn("draw", F.explode(F.sequence(F.lit(1), F.lit(draws)))).select(*kind, "draw", F.pmod(F.xxhash64("draw", "is_link", F.lit(seed + 7)), F.col("n")).alias("rank"))
+    got = draw.join(ranked, [*kind, "rank"])
     pos, neg = got.filter("is_link").select("method", "draw", F.col("score").alias("sp")), got.filter("NOT is_link").select("method", "draw", F.col("score").alias("sn"))
     win = F.when(F.col("sp") > F.col("sn"), 1.0).when(F.col("sp") == F.col("sn"), 0.5).otherwise(0.0)
     return pos.join(neg, ["method", "draw"]).groupBy("method").agg(F.avg(win).alias("auc"), F.count(F.lit(1)).alias("n_draws"))

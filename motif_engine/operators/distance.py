@@ -194,7 +194,7 @@ def component_stats(w: DataFrame, components: DataFrame, max_depth: int | None =
 def edge_sharing(found: DataFrame, wanted: DataFrame, max_depth: int | None = None) -> DataFrame:
     """wanted(s, t) -> s, t, dist, reachable: chains in which neighbouring instances share an edge and not just a node.
 
-    found(inst_id, members) are induced instances with their edges in ``pattern_edges``: ARRAY<STRUCT<u, v>>. The
+    found(inst_id, pattern_edges) are instances with their edges, ARRAY<STRUCT<u, v>>, as with_edges() makes them. The
     search runs over data edges, two being neighbours if one instance holds both; a pair's ends enter and leave it by
     the instance edges they are on. Equal nodes have distance 0.
     """
@@ -214,7 +214,7 @@ def edge_sharing(found: DataFrame, wanted: DataFrame, max_depth: int | None = No
 
 
 def with_edges(found: DataFrame, edges: DataFrame) -> DataFrame:
-    """found(inst_id, members) with ``pattern_edges``, the data edges between members: of induced instances the pattern's own."""
-    inside = found.select("inst_id", F.explode("members").alias("src"), "members").select("inst_id", "src", F.explode("members").alias("dst")).filter("src < dst")
-    own = inside.join(edges, ["src", "dst"], "left_semi").groupBy("inst_id").agg(F.collect_list(F.struct(F.col("src").alias("u"), F.col("dst").alias("v"))).alias("pattern_edges"))
-    return found.join(own, "inst_id")
+    """found(members) -> inst_id, pattern_edges: the data edges between members, of induced instances the pattern's own."""
+    named = found.select(F.concat_ws(",", F.transform("members", lambda x: x.cast("string"))).alias("inst_id"), "members").distinct()
+    inside = named.select("inst_id", F.explode("members").alias("src"), "members").select("inst_id", "src", F.explode("members").alias("dst")).filter("src < dst")
+    return inside.join(edges, ["src", "dst"], "left_semi").groupBy("inst_id").agg(F.collect_list(F.struct(F.col("src").alias("u"), F.col("dst").alias("v"))).alias("pattern_edges"))
