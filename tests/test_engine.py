@@ -2,6 +2,7 @@
 
 import pytest
 from brute import FX1, FX2, FX3, chain_distance, induced, random_graph
+from pyspark.sql import functions as F
 
 from motif_engine.operators import adjacency, cluster, distance, fragments, links, orbit_index, ranking
 from motif_engine.operators import baseline
@@ -154,3 +155,68 @@ def test_no_python_or_cartesian_in_core_plans(spark, small):
     plan = df._jdf.queryExecution().toString()
     assert "Cartesian" not in plan and "EvalPython" not in plan
     assert "PushedFilters: [IsNotNull(l_quantity), LessThanOrEqual(l_quantity,10.0)" in plan
+
+
+def test_searches_have_no_depth_of_their_own(spark):
+    path = frame(spark, [(i, i + 1) for i in range(66)])
+    far = distance.pairs(both_ways(path), spark.createDataFrame([(0, 66), (0, 99)], "s long, t long")).orderBy("t").collect()
+    assert [(r.dist, r.reachable) for r in far] == [(66, True), (None, False)]
+    near = distance.pairs(both_ways(path), spark.createDataFrame([(0, 7)], "s long, t long"), max_depth=5).first()
+    assert not near.reachable
+
+
+def test_edge_sharing_chains(spark):
+    # two triangles that share an edge, and a third that shares only node 4 with them
+    edges = frame(spark, [(1, 2), (1, 3), (2, 3), (2, 4), (3, 4), (4, 5), (4, 6), (5, 6)])
+    found = distance.with_edges(enum.triangles(edges), edges)
+    wanted = spark.createDataFrame([(1, 4), (1, 5), (4, 5), (2, 2), (2, 3)], "s long, t long")
+    got_ = {(r.s, r.t): r.dist for r in distance.edge_sharing(found, wanted).collect()}
+    assert got_ == {(1, 4): 2, (1, 5): None, (4, 5): 1, (2, 2): 0, (2, 3): 1}
+    assert distance.count_paths(both_ways(edges), 1, 4) == 2 and distance.count_paths(both_ways(edges), 1, 99) == 0
+
+
+def test_index_attachments_and_seed_switching(spark):
+    tri = catalog.motif("triangle")
+    edges = frame(spark, [(1, 2), (1, 3), (2, 3), (3, 4), (3, 5), (4, 5), (5, 6)])
+    index = orbit_index.build(edges, [tri], 1)
+    index.attach_distances()
+    assert {(r.src, r.node): r.dist for r in index.distances.filter("src = 1").collect()} == {(1, 1): 0, (1, 2): 1, (1, 3): 1, (1, 4): 2, (1, 5): 2, (1, 6): 3}
+    index.attach_distances(spark.createDataFrame([(6,)], "id long"))
+    assert {r.src for r in index.distances.collect()} == {6}
+    index.attach_components(tri)
+    assert {r.node: r.comp for r in index.components.collect()} == {1: 1, 2: 1, 3: 1, 4: 1, 5: 1, 6: 6}
+    assert [(r.src, r.dst) for r in index.bridges.collect()] == [(5, 6)]
+    first = index.neighbours(tri, spark.createDataFrame([(1,)], "id long"))
+    assert {r.node for r in first.collect()} == {2, 3}
+    second = index.neighbours(tri, first.select(F.col("node").alias("id")).distinct())
+    assert {r.node for r in second.collect()} == {1, 2, 3, 4, 5}
+
+
+def test_source_choice_asks_for_containment():
+    nodes = orbits.lattice([catalog.motif(n) for n in ("wedge", "triangle", "diamond", "clique4")])
+    by = {n.number: n for n in nodes}
+    few = {n.number: 1 for n in nodes} | {None: 10**6}
+    for n in nodes:
+        chosen = orbits.choose_source(n, few, nodes)
+        assert chosen == n.parent or orbits.contains(n.shape, by[chosen].shape)
+    triangle, clique = (orbits.detect(catalog.motif(n))[0].shape for n in ("triangle", "clique4"))
+    wedge = next(o.shape for o in orbits.detect(catalog.motif("wedge")) if o.depth == 1)
+    assert orbits.contains(clique, triangle) and not orbits.contains(clique, wedge) and not orbits.contains(triangle, clique)
+
+
+def test_walk_cluster_and_enhanced_partition(spark):
+    # two 4-cliques joined by one edge
+    sides = [[(a, b) for a in nodes for b in nodes if a < b] for nodes in ((1, 2, 3, 4), (11, 12, 13, 14))]
+    edges = frame(spark, sides[0] + sides[1] + [(4, 11)])
+    tri = catalog.motif("triangle")
+    seeds = spark.createDataFrame([(1,), (12,)], "seed long")
+    swept = cluster.motif_ppr_sweep(edges, adjacency.build(edges, tri, counts=True), seeds).collect()
+    assert {s: {r.node for r in swept if r.seed == s} for s in (1, 12)} == {1: {2, 3, 4}, 12: {11, 13, 14}}
+    parts = {r.node: r.cluster for r in cluster.enhanced_partition(edges, adjacency.build(edges, tri)).collect()}
+    assert len({parts[n] for n in (1, 2, 3)}) == 1 and len({parts[n] for n in (12, 13, 14)}) == 1 and parts[1] != parts[13]
+
+
+def test_boosted_features(spark):
+    rows = spark.createDataFrame([(i, i + 1000, [i % 2 * 5, i % 3], i % 2) for i in range(60)], "x long, y long, features array<bigint>, label int")
+    scored = links.score_gbt(links.train_gbt(rows, rounds=3, depth=2), rows).join(rows.select("x", "label"), "x").collect()
+    assert all((r.score > 0.5) == (r.label == 1) for r in scored)

@@ -28,8 +28,11 @@ def test_cluster_quality(spark):
     c = spark.createDataFrame([(1, 2, 1), (1, 3, 2), (1, 4, 3)], "seed long, node long, pos int")
     com = spark.createDataFrame([(1, "a"), (2, "a"), (4, "a"), (3, "b"), (5, "a")], "node long, community_id string")
     r = measures.cluster_quality(c, com, [2, 3]).orderBy("k").collect()
-    assert abs(r[0].precision - 0.5) < 1e-12 and abs(r[0].recall - 1 / 3) < 1e-12
-    assert abs(r[1].f1 - 2 / 3) < 1e-12
+    assert abs(r[0].precision - 0.5) < 1e-12 and abs(r[0].recall - 1 / 4) < 1e-12
+    assert abs(r[1].f1 - 4 / 7) < 1e-12
+    asked = spark.createDataFrame([(1,), (5,), (77,)], "seed long")  # 5 has a community and no cluster, 77 neither
+    half = measures.cluster_quality(c, com, [2], asked).first()
+    assert half.n_queries == 2 and abs(half.precision - 0.25) < 1e-12
 
 
 def test_matched_pairs_make_plain_distance_useless(spark, small):
@@ -39,10 +42,10 @@ def test_matched_pairs_make_plain_distance_useless(spark, small):
 
     training, held = measures.holdout(graphs.copart(spark, small))
     pairs = measures.matched_pairs(training, held).cache()
-    n = {r.is_link: r["count"] for r in pairs.groupBy("is_link").count().collect()}
-    assert n[True] == n[False]
+    n = {(r.stratum, r.is_link): r["count"] for r in pairs.groupBy("stratum", "is_link").count().collect()}
+    assert n and all(n[k, True] == n[k, False] for k, _ in n)
     scored = links.inverse_distance(pairs.select("x", "y"), both_ways(training)).join(pairs, ["x", "y"]).withColumn("method", F.lit("d"))
-    assert abs(measures.exact_auc(scored).first().auc - 0.5) < 0.1
+    assert abs(measures.exact_auc(scored).first().auc - 0.5) < 1e-9
     assert measures.relative_gain(1.5, 1.0) == 0.5
 
 
@@ -53,3 +56,20 @@ def test_components_of_a_long_path_and_strings(spark):
     named = spark.createDataFrame([("b", "a"), ("c", "b")], "src string, dst string")
     assert {r.comp for r in connected_components(named).collect()} == {"a"}
     assert connected_components(path.limit(0)).count() == 0
+
+
+def test_times(spark):
+    assert measures.time_queries(lambda a, b: None, [(1, 2), (3, 4)]) < 1 and measures.time_queries(lambda a, b: None, []) == 0
+    rows = spark.createDataFrame([("a", 1.0, 10), ("a", 4.0, 30), ("b", 2.0, 5)], "method string, seconds double, nodes long")
+    assert {r.method: r.seconds for r in measures.weighted_time(rows).collect()} == {"a": 3.25, "b": 2.0}
+
+
+def test_exact_auc_over_many_ranges(spark):
+    import random
+
+    r = random.Random(2)
+    rows = [("m" if i % 2 else "k", i, -i, r.random() < 0.4, round(r.random(), 2)) for i in range(1200)]
+    df = spark.createDataFrame(rows, "method string, x long, y long, is_link boolean, score double")
+    for got in measures.exact_auc(df, parts=16).collect():
+        pos, neg = ([x[4] for x in rows if x[0] == got.method and x[3] == link] for link in (True, False))
+        assert abs(got.auc - sum((p > n) + 0.5 * (p == n) for p in pos for n in neg) / len(pos) / len(neg)) < 1e-9
