@@ -26,6 +26,7 @@ class OrbitIndex:
     distances: DataFrame | None = None
     components: DataFrame | None = None
     bridges: DataFrame | None = None
+    sources: dict[int, int | None] | None = None  # the shape that each stored shape was grown from; None is the seed alone
 
     def number(self, shape: orbits.Shape) -> int:
         return next(n.number for n in self.nodes if n.shape == shape)
@@ -86,7 +87,7 @@ class OrbitIndex:
         self.rows.write.mode("overwrite").partitionBy("layer", "shape_id").parquet(path)
 
     def load(self, spark: SparkSession, path: str) -> OrbitIndex:
-        return OrbitIndex(self.edges, spark.read.parquet(path), self.nodes, self.layers, self.distances, self.components, self.bridges)
+        return OrbitIndex(self.edges, spark.read.parquet(path), self.nodes, self.layers, self.distances, self.components, self.bridges, self.sources)
 
 
 def _key(n: int):
@@ -96,42 +97,66 @@ def _key(n: int):
 def build(edges: DataFrame, found: Iterable[Motif], layers: int | None = None) -> OrbitIndex:
     """Materialise the shapes of the motifs' orbits for all seeds, layer after layer, down to ``layers`` (all if None).
 
-    A key identifies a row among those of its seed and shape only, so 64 bits are enough at any size of the graph. A
-    layer without rows ends its branch.
+    A shape grows from its parent, or from the sibling before it if that has fewer rows and lacks but one node. A key
+    identifies a row among those of its seed and shape only, so 64 bits are enough at any size of the graph. A layer
+    without rows ends its branch.
     """
     nodes = orbits.lattice(list(found))
     deepest = max(n.shape.depth for n in nodes)
     layers = deepest if layers is None else min(layers, deepest)
     adj = both_ways(edges)
-    start = adj.select(F.col("u").alias("x0")).distinct()
-    stored: dict[orbits.Shape, DataFrame] = {}
+    start = cut(adj.select(F.col("u").alias("x0")).distinct())
+    stored: dict[int | None, DataFrame] = {None: start}
+    counts: dict[int | None, int] = {None: start.count()}
+    sources: dict[int, int | None] = {}
     out = None
     for node in nodes:
         shape = node.shape
         if shape.depth > layers:
             continue
-        parent, ways = orbits.growth(shape)
-        old = parent.n
-        parts = None
-        base = start if parent.n == 1 else stored[parent]
-        for way in ways:
-            grown = shape_rows_from(adj, base, way)
-            # where each old node of the child stands in the parent's numbering
-            places = [0] * old
-            for i in range(old):
-                places[way.to_child[i]] = i + 1
-            grown = grown.select(
-                *[F.col(f"x{i}").alias(f"y{way.to_child[i]}") for i in range(shape.n)], _key(old).alias("parent_key"), F.array(*[F.lit(p) for p in places]).alias("parent_places")
-            )
-            parts = grown if parts is None else parts.unionByName(grown)
-        rows = cut(parts.select(*[F.col(f"y{i}").alias(f"x{i}") for i in range(shape.n)], "parent_key", "parent_places"))
-        stored[shape] = rows.select(*[f"x{i}" for i in range(shape.n)])
+        sources[node.number] = chosen = orbits.choose_source(node, counts, nodes)
+        old = sum(d < shape.depth for d in shape.layers)
+        grown = _from_parent(adj, stored[chosen], shape) if chosen == node.parent else _from_sibling(adj, stored[chosen], shape, nodes[chosen].shape)
+        rows = cut(grown.select(*[F.col(f"y{i}").alias(f"x{i}") for i in range(shape.n)], "parent_key", "parent_places"))
+        stored[node.number], counts[node.number] = rows, rows.count()
         layer = rows.select(
             F.col("x0").alias("seed"), F.lit(shape.depth).alias("layer"), F.lit(node.number).alias("shape_id"), _key(shape.n).alias("key"), "parent_key", "parent_places",
             F.array(*[F.col(f"x{i}") for i in range(old, shape.n)]).alias("new_nodes"),
         )
         out = layer if out is None else out.unionByName(layer)
-    return OrbitIndex(edges, out, nodes, layers)
+    return OrbitIndex(edges, out, nodes, layers, sources=sources)
+
+
+def _from_parent(adj: DataFrame, base: DataFrame, shape: orbits.Shape) -> DataFrame:
+    """y0..y{n-1}, parent_key, parent_places: the shape's instances, the whole last layer grown on its parent's rows."""
+    parent, ways = orbits.growth(shape)
+    parts = None
+    for way in ways:
+        # where each old node of the child stands in the parent's numbering
+        places = [0] * parent.n
+        for i in range(parent.n):
+            places[way.to_child[i]] = i + 1
+        grown = shape_rows_from(adj, base.select(*[f"x{i}" for i in range(parent.n)]), way).select(
+            *[F.col(f"x{i}").alias(f"y{way.to_child[i]}") for i in range(shape.n)], _key(parent.n).alias("parent_key"), F.array(*[F.lit(p) for p in places]).alias("parent_places")
+        )
+        parts = grown if parts is None else parts.unionByName(grown)
+    return parts
+
+
+def _from_sibling(adj: DataFrame, base: DataFrame, shape: orbits.Shape, sibling: orbits.Shape) -> DataFrame:
+    """The same from the rows of a sibling that lacks one node; both hang on the same rows of the same parent."""
+    ways, lacking = orbits.widening(shape, sibling)
+    old = [a for a, d in enumerate(shape.layers) if d < shape.depth]
+    parts = None
+    for way in ways:
+        at, added = way.to_child, way.to_child[-1]
+        grown = shape_rows_from(adj, base, way).select(
+            *[F.col(f"x{i}").alias(f"y{a}") for i, a in enumerate(at)], "parent_key", F.array(*[F.element_at("parent_places", at.index(a) + 1) for a in old]).alias("parent_places")
+        )
+        for v in lacking - {added}:
+            grown = grown.filter(F.col(f"y{added}") < F.col(f"y{v}"))
+        parts = grown if parts is None else parts.unionByName(grown)
+    return parts
 
 
 def shape_rows_from(adj: DataFrame, base: DataFrame, way: orbits.Growth) -> DataFrame:

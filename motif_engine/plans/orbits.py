@@ -234,9 +234,33 @@ def contains(shape: Shape, smaller: Shape) -> bool:
     return False
 
 
+@cache
+def widening(shape: Shape, sibling: Shape) -> tuple[tuple[Growth, ...], frozenset[int]]:
+    """Ways to reach ``shape`` from the stored rows of a sibling that lacks one node of its last layer, and the nodes
+    that a sibling may lack. No ways where the sibling is not contained or lacks more.
+
+    An instance is met once for each of those nodes, so it is taken where the node added has the smallest id of them.
+    """
+    if sibling.n != shape.n - 1 or not contains(shape, sibling):
+        return (), frozenset()
+    a, b, s = shape.pattern, sibling.pattern, sibling.n
+    found: dict[frozenset[int], Growth] = {}
+    lacking = set()
+    for some in permutations(range(1, a.n), s - 1):
+        at = (0, *some)
+        if any(shape.layers[at[i]] != sibling.layers[i] for i in range(s)) or any(a.adjacent(at[i], at[j]) != b.adjacent(i, j) for i in range(s) for j in range(i)):
+            continue
+        (left,) = set(range(a.n)) - set(at)
+        lacking.add(left)
+        near = [i for i in range(s) if a.adjacent(at[i], left)]
+        step = Step(s, near[0], tuple(near[1:]), tuple(i for i in range(s) if i not in near), ())
+        found.setdefault(frozenset(near), Growth((step,), (*at, left)))
+    return tuple(found.values()), frozenset(lacking)
+
+
 def choose_source(node: LatticeNode, counts: dict[int | None, int], nodes: Sequence[LatticeNode] = ()) -> int | None:
-    """Of the parent and the sibling before, the stored shape with fewer rows; a sibling serves only if the shape contains it."""
+    """Of the parent and the sibling before, the stored shape with fewer rows; a sibling serves only if ``widening`` starts from it."""
     sibling = next((n for n in nodes if n.number == node.before), None)
-    if sibling is None or not contains(node.shape, sibling.shape) or counts.get(node.before, 1 << 62) >= counts.get(node.parent, 0):
+    if sibling is None or not widening(node.shape, sibling.shape)[0] or counts.get(node.before, 1 << 62) >= counts.get(node.parent, 0):
         return node.parent
     return node.before

@@ -204,6 +204,20 @@ def test_source_choice_asks_for_containment():
     assert orbits.contains(clique, triangle) and not orbits.contains(clique, wedge) and not orbits.contains(triangle, clique)
 
 
+def test_index_grown_from_siblings_equals_growth_from_the_seed(spark):
+    found = [catalog.motif(n) for n in ("edge", "wedge", "triangle", "tailed_triangle", "cycle4", "clique4", "house")]
+    alone = [(a + i, b + i) for i in range(100, 140, 4) for a, b in ((0, 1), (0, 2), (1, 2))]
+    mixed = [(0, 1), (1, 2), (2, 3), (3, 0), (2, 4), (3, 4), (4, 5), (3, 6), (4, 6), (6, 7), (7, 8), (8, 9), (9, 6), (8, 10), (9, 10)]
+    edges = alone + mixed
+    e = frame(spark, edges)
+    index = orbit_index.build(e, found)
+    by = {n.number: n for n in index.nodes}
+    assert sum(source is not None and source == by[n].before for n, source in index.sources.items()) >= 2
+    for m in found[2:]:
+        have = [(r.seed, tuple(r.members)) for r in index.lookup(m).collect()]
+        assert sorted(have) == sorted((a, members) for members in induced(edges, m) for a in members)
+
+
 def test_walk_cluster_and_enhanced_partition(spark):
     # two 4-cliques joined by one edge
     sides = [[(a, b) for a in nodes for b in nodes if a < b] for nodes in ((1, 2, 3, 4), (11, 12, 13, 14))]
