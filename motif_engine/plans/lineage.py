@@ -47,4 +47,14 @@ def stored(df: DataFrame) -> DataFrame:
     finally:
         if before is not None:
             spark.conf.set(_TIDY, before)
-    return spark.read.schema(df.schema).parquet(at)
+    out = spark.read.schema(df.schema).parquet(at)
+    out.stored_at = at
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """The files of ``stored`` tables go. For steps whose readers have all been stored or cut themselves."""
+    for df in tables:
+        hadoop = df.sparkSession._jvm.org.apache.hadoop.fs
+        path = hadoop.Path(df.stored_at)
+        path.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(path, True)
