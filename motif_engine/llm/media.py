@@ -23,6 +23,7 @@ import math
 import struct
 import zlib
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -30,7 +31,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.components import connected_components
-from ..plans.lineage import cut, stored
+from ..plans.lineage import cut, discard, stored
 from .common import bitmap, col, give_back, need, slot
 
 SCALES = (1.0, 0.84, 0.71)
@@ -286,6 +287,7 @@ def _rest(points: DataFrame, comps: DataFrame, large: DataFrame) -> DataFrame:
     per = tagged.groupBy("key", "comp").agg(F.count(F.lit(1)).alias("n"))
     top = cut(per.groupBy(F.col("key").alias("t_key")).agg(F.max_by("comp", F.struct("n", "comp")).alias("top"), F.count(F.lit(1)).alias("comps"), F.ceil(F.sum("n") / BLOCK).cast("int").alias("blocks")).filter("comps > 1").drop("comps"))
     entries = stored(tagged.join(top, F.col("key") == F.col("t_key")).withColumn("outside", F.col("comp") != F.col("top")).drop("t_key", "top"))
+    discard(tagged)
     one = entries.filter("outside").withColumn("block", F.explode(F.expr("sequence(0, blocks - 1)"))).select(*[F.col(c).alias(f"a_{c}") for c in ("key", "block", "m_id", "point", "comp", *WORDS)])
     other = entries.withColumn("block", F.pmod(F.xxhash64("m_id", "point"), F.col("blocks")).cast("int"))
     apart = sum((F.bit_count(F.col(w).bitwiseXOR(F.col(f"a_{w}"))) for w in WORDS), F.lit(0))
@@ -297,7 +299,9 @@ def _rest(points: DataFrame, comps: DataFrame, large: DataFrame) -> DataFrame:
         (F.col("a_key") == F.col("key")) & (F.col("a_block") == F.col("block")) & (F.col("a_comp") != F.col("comp")) & (~F.col("outside") | (F.col("a_m_id") < F.col("m_id"))) & (apart <= DISTANCE) & first_time,
     )
     side = lambda c, low: F.when((F.col("a_m_id") < F.col("m_id")) == F.lit(low), F.col(f"a_{c}")).otherwise(F.col(c))
-    return met.select(side("m_id", True).alias("a"), side("point", True).alias("a_point"), side("m_id", False).alias("b"), side("point", False).alias("b_point"))
+    out = stored(met.select(side("m_id", True).alias("a"), side("point", True).alias("a_point"), side("m_id", False).alias("b"), side("point", False).alias("b_point")))
+    discard(entries)
+    return out
 
 
 def links(classes: DataFrame) -> DataFrame:
@@ -306,16 +310,19 @@ def links(classes: DataFrame) -> DataFrame:
     The links join what all links would join, but within a group some of them are left out.
     """
     points = stored(classes.mapInArrow(_described, "m_id long, point long, w1 long, w2 long, w3 long, w4 long"))
-    met = None
+    parts = []
     for t in range(TABLES):
         dealt = points.select(_key(t).alias("key"), *points.columns).repartition(F.col("key")).sortWithinPartitions("key", "m_id", "point")
-        part = stored(dealt.mapInArrow(_meet(t), "a long, a_point long, b long, b_point long"))
-        met = part if met is None else met.unionByName(part)
+        parts.append(stored(dealt.mapInArrow(_meet(t), "a long, a_point long, b long, b_point long")))
+    met = reduce(DataFrame.unionByName, parts)
     meetings, large = met.filter("b >= 0"), cut(met.filter("b < 0").select(F.col("a").alias("l_key")).distinct())
     first = stored(_agreeing(meetings))
-    more = stored(_rest(points, connected_components(first, "a", "b"), large))
+    more = _rest(points, connected_components(first, "a", "b"), large)
+    discard(points)
     again = meetings.join(more.select("a", "b").distinct(), ["a", "b"], "left_semi").select(*more.columns)
-    return first.unionByName(stored(_agreeing(more.unionByName(again))))
+    last = stored(_agreeing(more.unionByName(again)))
+    discard(more, *parts)
+    return first.unionByName(last)
 
 
 def _agreeing(meetings: DataFrame) -> DataFrame:
