@@ -38,3 +38,28 @@ def test_pairs_search_half_the_way_from_each_end(spark, kept):
     rows = kept(distance)
     assert distance.pairs(adj, wanted.filter("s = 18 AND t = 110")).first().dist == 5
     assert max(n for n in rows if n != adj.count()) < 40, "the ring of four steps holds 57 nodes"
+
+
+def test_all_nodes_are_searched_in_blocks_of_64(spark, kept):
+    # a path of 70 nodes from -3, each tenth with nine leaves: 133 nodes, 17,689 pairs of them
+    path, leaves = [(i, i + 1) for i in range(-3, 66)], [(i, 10_000 + 10 * i + j) for i in range(0, 67, 10) for j in range(9)]
+    edges = spark.createDataFrame(path + leaves, "src long, dst long")
+    w, nodes = both_ways(edges), spark.createDataFrame([(0,), (20,), (66,), (10_005,), (-77,)], "src long")
+    want = {}
+    for r in distance.levels(w, nodes).filter("dist > 0").groupBy("src", "dist").count().collect():
+        want[r.src, r.dist] = r["count"]
+    assert {(r.src, r.dist): r.n for r in distance.ring_sizes(w, nodes).collect()} == want
+    assert max(d for _, d in want) > 60 and not any(s == -77 for s, _ in want)
+    rows = kept(distance)
+    comp = spark.createDataFrame([(i, 0) for i in range(-3, 67)] + [(b, 0) for _, b in leaves] + [(-9, -9)], "node long, comp long")
+    got = {r.comp: (r["size"], r.diameter) for r in distance.component_stats(w, comp).collect()}
+    assert got == {0: (133, 69), -9: (1, 0)}
+    assert max(rows) < 1000, "a row for each pair of a ring was kept"
+
+
+def test_longest_distance_through_groups(spark):
+    # two groups, joined by the edge 2-3 and with a tail 5-6-7 behind the second: 1-2, 2-3, 3-5, 5-6, 6-7
+    comp = spark.createDataFrame([(1, 1), (2, 1), (3, 3), (4, 3), (5, 3), (6, 6), (7, 7)], "node long, comp long")
+    bridge = spark.createDataFrame([(2, 3), (5, 6), (6, 7)], "src long, dst long")
+    assert distance.longest(both_ways(bridge), None, comp) == 5
+    assert distance.longest(both_ways(bridge.filter("false"))) == 0
