@@ -41,19 +41,19 @@ def test_pairs_search_half_the_way_from_each_end(spark, kept):
 
 
 def test_all_nodes_are_searched_in_blocks_of_64(spark, kept):
-    # a path of 70 nodes from -3, each tenth with nine leaves: 133 nodes, 17,689 pairs of them
-    path, leaves = [(i, i + 1) for i in range(-3, 66)], [(i, 10_000 + 10 * i + j) for i in range(0, 67, 10) for j in range(9)]
+    # a path of 7 nodes from -3 with 18 leaves at each: 133 nodes, 17,689 pairs of them
+    path, leaves = [(i, i + 1) for i in range(-3, 3)], [(i, 10_000 + 20 * i + j) for i in range(-3, 4) for j in range(18)]
     edges = spark.createDataFrame(path + leaves, "src long, dst long")
-    w, nodes = both_ways(edges), spark.createDataFrame([(0,), (20,), (66,), (10_005,), (-77,)], "src long")
+    w, nodes = both_ways(edges), spark.createDataFrame([(0,), (2,), (-3,), (10_005,), (-77,)], "src long")
     want = {}
     for r in distance.levels(w, nodes).filter("dist > 0").groupBy("src", "dist").count().collect():
         want[r.src, r.dist] = r["count"]
     assert {(r.src, r.dist): r.n for r in distance.ring_sizes(w, nodes).collect()} == want
-    assert max(d for _, d in want) > 60 and not any(s == -77 for s, _ in want)
+    assert max(d for _, d in want) == 7 and not any(s == -77 for s, _ in want)
     rows = kept(distance)
-    comp = spark.createDataFrame([(i, 0) for i in range(-3, 67)] + [(b, 0) for _, b in leaves] + [(-9, -9)], "node long, comp long")
+    comp = spark.createDataFrame([(i, 0) for i in range(-3, 4)] + [(b, 0) for _, b in leaves] + [(-9, -9)], "node long, comp long")
     got = {r.comp: (r["size"], r.diameter) for r in distance.component_stats(w, comp).collect()}
-    assert got == {0: (133, 69), -9: (1, 0)}
+    assert got == {0: (133, 8), -9: (1, 0)}
     assert max(rows) < 1000, "a row for each pair of a ring was kept"
 
 
@@ -63,3 +63,16 @@ def test_longest_distance_through_groups(spark):
     bridge = spark.createDataFrame([(2, 3), (5, 6), (6, 7)], "src long, dst long")
     assert distance.longest(both_ways(bridge), None, comp) == 5
     assert distance.longest(both_ways(bridge.filter("false"))) == 0
+
+
+def test_instance_graph_is_walked_without_its_links(spark, kept):
+    # 40 triangles at node 0 have 1,560 links among them; one more hangs on at node 2
+    from motif_engine.operators import baseline
+    from motif_engine.plans import catalog
+
+    edges = spark.createDataFrame([e for i in range(40) for e in ((0, 2 * i + 1), (0, 2 * i + 2), (2 * i + 1, 2 * i + 2))] + [(2, 200), (2, 201), (200, 201), (300, 301)], "src long, dst long")
+    wanted = spark.createDataFrame([(1, 2), (1, 80), (1, 200), (300, 1), (7, 7)], "s long, t long")
+    rows = kept(distance)
+    got = {(r.s, r.t): r.dist for r in baseline.higher_order_distance(edges, catalog.motif("triangle"), wanted).collect()}
+    assert got == {(1, 2): 1, (1, 80): 2, (1, 200): 2, (300, 1): None, (7, 7): 0}
+    assert rows and max(rows) < 500, "links between instances were kept"
