@@ -76,3 +76,13 @@ def test_instance_graph_is_walked_without_its_links(spark, kept):
     got = {(r.s, r.t): r.dist for r in baseline.higher_order_distance(edges, catalog.motif("triangle"), wanted).collect()}
     assert got == {(1, 2): 1, (1, 80): 2, (1, 200): 2, (300, 1): None, (7, 7): 0}
     assert rows and max(rows) < 500, "links between instances were kept"
+
+
+def test_nearest_vectors_are_compared_as_matrices(spark):
+    from motif_engine.sources import graphs
+
+    vectors = [(i, [1.0, float(i % 3)]) for i in range(9)] + [(9, [-1.0, 0.5])]
+    found = graphs.knn(spark.createDataFrame(vectors, "vec_id long, embedding array<double>"), "vec_id", "embedding", 2, 4)
+    want = {(a, b) for i in range(9) for a, b in [tuple(sorted((i, j))) for j in [x for x in range(9) if x % 3 == i % 3 and x != i][:2]]} | {(2, 9), (5, 9)}
+    assert {(r.src, r.dst) for r in found.collect()} == want
+    assert "FlatMapCoGroupsInPandas" in found._jdf.queryExecution().executedPlan().toString()
