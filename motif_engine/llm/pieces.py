@@ -3,7 +3,9 @@
 The text is normalised as the model asks (spaces become the mark, one mark in front) and cut into marked words: a run
 of marks and the characters up to the next mark. No piece of the vocabulary spans such a cut, so words are encoded on
 their own, each distinct word of a batch once. The distinct words are sorted, which is a walk through their trie
-depth-first: of the word before, the forward states of the common prefix stay, and only the rest is worked out.
+depth-first: of the word before, the forward states of the common prefix stay, and only the rest is worked out. Beside
+its state a prefix has its end: its longest last part with which a piece begins. The pieces that end there hang on it,
+and the next character leads to the next end, so no part of the word is looked up that is not a piece.
 
 A model's file says which of two kinds it is, and each kind has its own forward state.
 
@@ -22,8 +24,9 @@ from __future__ import annotations
 import re
 import struct
 from array import array
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
+from itertools import chain, islice
 
 import numpy as np
 import pyarrow as pa
@@ -32,10 +35,8 @@ from pyspark.sql import DataFrame
 from .common import col, give_back, need, slices
 
 MARK = "▁"
-#: Lengths of pieces too short to have three last characters.
-SHORT = (2, 1)
-#: Pair checks and encoded words that a worker remembers.
-MOST_PAIRS, MOST_WORDS = 100_000, 150_000
+#: Pair checks, encoded words and steps between ends that a worker remembers.
+MOST_PAIRS, MOST_WORDS, MOST_STEPS = 100_000, 300_000, 400_000
 #: What a character without a piece costs more than the worst piece.
 PENALTY = 10.0
 # Model kinds and piece kinds as the public file format numbers them.
@@ -77,9 +78,12 @@ class PieceModel:
     kind: int = MERGES
     rank: list[int] = field(default_factory=list)  # place by falling score
     usable: dict[str, int] = field(default_factory=dict)  # pieces that merging can make
-    lengths: dict[str, tuple[int, ...]] = field(default_factory=dict)  # by last three characters, longest first
+    begins: set[str] = field(default_factory=set)  # what a usable piece begins with
+    ends: dict[str, tuple[list, dict, str]] = field(default_factory=dict)  # the pieces ending there, the next ends by character
+    n_steps: int = 0
     split: dict[int, tuple[int, int] | None] = field(default_factory=dict)
-    pairs: dict[tuple[int, int], bool] = field(default_factory=dict)
+    fits: dict[int, dict[int, bool]] = field(default_factory=dict)  # by right and left piece
+    n_pairs: int = 0
     byte_of: dict[int, int] = field(default_factory=dict)
     floor: float | None = None  # the score of a character without a piece
 
@@ -114,13 +118,35 @@ class PieceModel:
         model = PieceModel(pieces, scores, ids, byte_ids, kind, rank)
         model.usable = dict(ids) if kind == UNIGRAM else {p: i for p, i in ids.items() if model.reachable(i)}
         model.split.clear()
-        tails: dict[str, set[int]] = {}
-        for p in model.usable:
-            if len(p) > 2:
-                tails.setdefault(p[-3:], set()).add(len(p))
-        model.lengths = {t: (*sorted(found, reverse=True), *SHORT) for t, found in tails.items()}
         return model
 
+    def __getstate__(self) -> dict:
+        """What is worked out on the way is left behind: each worker makes its own."""
+        return self.__dict__ | {"begins": set(), "ends": {}, "n_steps": 0, "fits": {}, "n_pairs": 0}
+
+    def end_of(self, text: str) -> tuple[list, dict, str]:
+        """([(length, piece, known pairs)] of the pieces that ``text`` ends with, longest first; ends by next character; the end)."""
+        if not self.begins:
+            self.begins = {p[:n] for p in self.usable for n in range(len(p) + 1)} | {""}
+        while text not in self.begins:
+            text = text[1:]
+        end = self.ends.get(text)
+        if end is None:
+            ids = self.usable
+            found = [(len(text) - i, ids[text[i:]]) for i in range(len(text)) if text[i:] in ids]
+            end = self.ends[text] = [(n, k, self.fits.setdefault(k, {})) for n, k in found], {}, text
+        return end
+
+    def step(self, end: tuple[list, dict, str], character: str) -> tuple[list, dict, str]:
+        if self.n_steps > MOST_STEPS:
+            for old in self.ends.values():
+                old[1].clear()
+            self.ends.clear()
+            self.n_steps = 0
+        self.n_steps += 1
+        found = end[1][character] = self.end_of(end[2] + character)
+        return found
+
     def merged(self, text: str) -> list[str]:
         """Plain merging by score, leftmost first: for single pieces and pairs of pieces only."""
         parts = list(text)
@@ -161,11 +187,15 @@ class PieceModel:
         Goes back in time: of the two pieces at the border the one merged later (the right one of equals) is taken
         apart, and before that a merge across the border must not have come first.
         """
-        known = self.pairs.get((a, b))
+        pairs = self.fits.setdefault(b, {})
+        known = pairs.get(a)
         if known is None:
-            if len(self.pairs) > MOST_PAIRS:
-                self.pairs.clear()
-            known = self.pairs[a, b] = self._apart(a, b)
+            if self.n_pairs > MOST_PAIRS:
+                for old in self.fits.values():
+                    old.clear()
+                self.n_pairs = 0
+            self.n_pairs += 1
+            known = pairs[a] = self._apart(a, b)
         return known
 
     def _apart(self, a: int, b: int) -> bool:
@@ -183,18 +213,21 @@ class PieceModel:
             else:
                 limit, b = rank[b] + 1, right[0]
 
-    def encode_words(self, words: list[str]) -> dict[str, list[int]]:
+    def encode_words(self, words: Iterable[str]) -> dict[str, list[int]]:
         """Encodings of distinct words, by one walk over their sorted order."""
-        out: dict[str, list[int]] = {}
-        before = ""
-        last_id, last_len, total = [-1], [0], [0.0]  # the state after each prefix; -2 stands for a character without a piece
+        return dict(self.walk(sorted(words)))
+
+    def walk(self, words: Iterable[str]) -> Iterator[tuple[str, list[int]]]:
+        """(word, encoding) of words in sorted order."""
+        before, last_id, last_len, total = "", [-1], [0], [0.0]  # the state after each prefix; -2 stands for a character without a piece
+        ends = [self.end_of("")]
         extend = self._extend_scores if self.kind == UNIGRAM else self._extend_merges
-        for word in sorted(words):
+        for word in words:
             same, most = 0, min(len(before), len(word))
             while same < most and before[same] == word[same]:
                 same += 1
-            del last_id[same + 1 :], last_len[same + 1 :], total[same + 1 :]
-            extend(word, same + 1, last_id, last_len, total)
+            del last_id[same + 1 :], last_len[same + 1 :], total[same + 1 :], ends[same + 1 :]
+            extend(word[same:], ends, last_id, last_len, total)
             before = word
             path, end = [], len(word)
             while end:
@@ -204,46 +237,42 @@ class PieceModel:
                     path.extend(self.byte_ids[b] for b in reversed(word[end - 1].encode("utf-8", "surrogatepass")))
                 end -= last_len[end]
             path.reverse()
-            out[word] = path
-        return out
+            yield word, path
 
-    def _extend_merges(self, word: str, start: int, last_id: list[int], last_len: list[int], total: list[float]) -> None:
-        """The states of the prefixes of ``word`` from length ``start`` on, for a model of merges."""
-        ids, lengths, pairs = self.usable, self.lengths, self.pairs
-        for end in range(start, len(word) + 1):
+    def _extend_merges(self, rest: str, ends: list[tuple], last_id: list[int], last_len: list[int], total: list[float]) -> None:
+        """The states of the prefixes up to each character of ``rest``, for a model of merges."""
+        end = ends[-1]
+        for character in rest:
+            end = end[1].get(character) or self.step(end, character)
             found, size = -2, 1
-            for n in lengths.get(word[end - 3 : end], SHORT) if end > 2 else SHORT:
-                if n > end:
-                    continue
-                piece = ids.get(word[end - n : end])
-                if piece is None:
-                    continue
-                previous = last_id[end - n]
+            for n, piece, known in end[0]:
+                previous = last_id[-n]
                 if previous >= 0:
-                    fits = pairs.get((previous, piece))
+                    fits = known.get(previous)
                     if not (self.apart(previous, piece) if fits is None else fits):
                         continue
                 found, size = piece, n
                 break
+            ends.append(end)
             last_id.append(found)
             last_len.append(size)
-            total.append(0.0)
 
-    def _extend_scores(self, word: str, start: int, last_id: list[int], last_len: list[int], total: list[float]) -> None:
-        """The states of the prefixes of ``word`` from length ``start`` on, for a model of scores: the largest sum wins."""
-        ids, lengths, scores = self.usable, self.lengths, self.scores
+    def _extend_scores(self, rest: str, ends: list[tuple], last_id: list[int], last_len: list[int], total: list[float]) -> None:
+        """The states of the prefixes up to each character of ``rest``, for a model of scores: the largest sum wins."""
+        ids, scores = self.usable, self.scores
         unknown = min((scores[i] for i in ids.values()), default=0.0) - PENALTY if self.floor is None else self.floor
         self.floor = unknown
-        for end in range(start, len(word) + 1):
+        end = ends[-1]
+        for character in rest:
+            end = end[1].get(character) or self.step(end, character)
             found, size, best = -2, 1, None
-            for n in lengths.get(word[end - 3 : end], SHORT) if end > 2 else SHORT:  # longest first, so that it wins ties
-                piece = ids.get(word[end - n : end]) if n <= end else None
-                if piece is not None:
-                    sum_ = total[end - n] + scores[piece]
-                    if best is None or sum_ > best:
-                        found, size, best = piece, n, sum_
-            if word[end - 1] not in ids and (best is None or total[end - 1] + unknown > best):
-                found, size, best = -2, 1, total[end - 1] + unknown
+            for n, piece, _ in end[0]:  # longest first, so that it wins ties
+                sum_ = total[-n] + scores[piece]
+                if best is None or sum_ > best:
+                    found, size, best = piece, n, sum_
+            if character not in ids and (best is None or total[-1] + unknown > best):
+                found, size, best = -2, 1, total[-1] + unknown
+            ends.append(end)
             last_id.append(found)
             last_len.append(size)
             total.append(best)
@@ -276,12 +305,21 @@ class PieceModel:
         return self.surface(ids).removeprefix(" ")
 
 
-#: A marked word: marks, then anything but marks; a line break is a word of its own, as no piece holds one.
-WORDS = re.compile(f"\n|{MARK}*[^{MARK}\n]+|{MARK}+")
+#: A word with the spaces before it, which stand for marks; a line break is a word of its own, as no piece holds one.
+WORDS = re.compile("\n| *[^ \n]+| +")
+
+
+def spaced_words(text: str) -> list[str]:
+    """The words of a text; a mark in it is taken as a space. Kept with spaces, most texts stay at a byte a character."""
+    return WORDS.findall(" " + text.replace(MARK, " ")) if text else []
+
 
+class Numbers(dict):
+    """Words numbered as they are first asked for."""
 
-def marked_words(text: str) -> list[str]:
-    return WORDS.findall(MARK + text.replace(" ", MARK)) if text else []
+    def __missing__(self, word: str) -> int:
+        n = self[word] = len(self)
+        return n
 
 
 class Encoder:
@@ -291,46 +329,53 @@ class Encoder:
     """
 
     def __init__(self, model: PieceModel) -> None:
-        self.model = model
-        self.known: dict[str, int] = {}
-        self.flat, self.ends = np.zeros(0, np.int32), np.zeros(1, np.int64)
+        self.model, self.shown = model, model.shown()
+        self.known = Numbers()
+        self.flat, self.starts, self.sizes = np.zeros(0, np.int32), np.zeros(0, np.int64), np.zeros(0, np.int64)
         self.safe, self.uses = np.zeros(0, bool), np.zeros(0, np.int64)
 
     def forget(self) -> None:
         keep = np.sort(np.argsort(-self.uses, kind="stable")[: MOST_WORDS // 2])
-        place = np.full(len(self.uses), -1, np.int64)
-        place[keep] = np.arange(len(keep))
-        self.known = {w: int(place[i]) for w, i in self.known.items() if place[i] >= 0}
-        self.flat, sizes = self.ids_of(keep)
-        self.ends = np.concatenate([[0], np.cumsum(sizes)])
+        stays = np.zeros(len(self.uses), bool)
+        stays[keep] = True
+        self.known = Numbers((w, i) for i, w in enumerate(w for w, stay in zip(self.known, stays.tolist(), strict=True) if stay))
+        self.flat, self.sizes = self.ids_of(keep)
+        self.starts = np.cumsum(self.sizes) - self.sizes
         self.safe, self.uses = self.safe[keep], self.uses[keep] // 2
 
     def ids_of(self, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """The ids of the words numbered ``which`` one after another, and the number of ids of each."""
-        sizes = self.ends[which + 1] - self.ends[which]
+        sizes = self.sizes[which]
         starts = np.cumsum(sizes) - sizes
-        return self.flat[np.arange(int(sizes.sum())) + np.repeat(self.ends[which] - starts, sizes)], sizes
+        return self.flat[np.arange(int(sizes.sum())) + np.repeat(self.starts[which] - starts, sizes)], sizes
 
     def learn(self, words: list[str]) -> None:
-        flat, ends, safe, shown = array("i"), array("q"), bytearray(), self.model.shown()
-        base = len(self.flat)
-        for word, ids in self.model.encode_words(words).items():
-            self.known[word] = len(self.known)
+        """Encode words that follow the known ones in number."""
+        marked = [w.replace(" ", MARK) for w in words]
+        order = sorted(range(len(words)), key=marked.__getitem__)
+        flat, sizes, safe, shown = array("i"), array("q"), bytearray(), self.shown
+        for i, (_, ids) in zip(order, self.model.walk(map(marked.__getitem__, order)), strict=True):
             flat.extend(ids)
-            ends.append(base + len(flat))
-            text = word.replace(MARK, " ")
-            safe.append("".join([shown[i] for i in ids]) == text or self.model.surface(ids) == text)
-        self.flat, self.ends = np.concatenate([self.flat, np.array(flat, np.int32)]), np.concatenate([self.ends, np.array(ends, np.int64)])
-        self.safe, self.uses = np.concatenate([self.safe, np.frombuffer(bytes(safe), bool)]), np.concatenate([self.uses, np.zeros(len(safe), np.int64)])
+            sizes.append(len(ids))
+            safe.append("".join([shown[k] for k in ids]) == words[i] or self.model.surface(ids) == words[i])
+        place = np.argsort(np.array(order, np.int64))
+        n = np.array(sizes, np.int64)
+        self.starts = np.concatenate([self.starts, (len(self.flat) + np.cumsum(n) - n)[place]])
+        self.sizes = np.concatenate([self.sizes, n[place]])
+        self.safe = np.concatenate([self.safe, np.frombuffer(bytes(safe), bool)[place]])
+        self.flat, self.uses = np.concatenate([self.flat, np.array(flat, np.int32)]), np.concatenate([self.uses, np.zeros(len(n), np.int64)])
 
     def arrays(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(ids of all texts one after another, number of ids of each text, whether decoding gives each text back)."""
         if len(self.known) > MOST_WORDS:
             self.forget()
-        cut = [marked_words(t) if t else [] for t in texts]
-        self.learn(list(set().union(*cut).difference(self.known)))
+        cut = [spaced_words(t) if t else [] for t in texts]
         per = np.fromiter(map(len, cut), np.int64, len(cut))
-        which = np.fromiter(map(self.known.__getitem__, (w for words in cut for w in words)), np.int64, int(per.sum()))
+        before = len(self.known)
+        which = np.fromiter(map(self.known.__getitem__, chain.from_iterable(cut)), np.int64, int(per.sum()))
+        fresh = list(islice(reversed(self.known), len(self.known) - before))
+        fresh.reverse()
+        self.learn(fresh)
         self.uses += np.bincount(which, minlength=len(self.uses))
         ids, sizes = self.ids_of(which)
         of = np.repeat(np.arange(len(cut)), per)

@@ -122,3 +122,30 @@ def test_keep_one_with_repeats_clashes_and_long_texts(spark):
     got = sorted(((r.doc_id, (r.text or "")[:3]) for r in out.collect()), key=str)
     assert got == sorted([(1, "w0 "), (3, "a b"), (3, "c d"), (4, ""), (4, ""), (5, ""), (6, "  ")], key=str)
     assert neardup.keep_one(docs.limit(0)).count() == 0
+
+
+def test_pieces_look_up_nothing_but_pieces():
+    """F (op5_pieces): a word's parts that are no pieces cost nothing once their characters have been seen."""
+    import pickle
+
+    class Counting(dict):
+        asked = 0
+
+        def get(self, *args):
+            Counting.asked += 1
+            return super().get(*args)
+
+        def __contains__(self, key):
+            Counting.asked += 1
+            return super().__contains__(key)
+
+    model = pieces.PieceModel.load(pieces.default_model())
+    words = [pieces.MARK + w for w in ("straßenbahn", "strassenbahnen", "información", "zzzqx", "\U0001f642x")]
+    want = {w: model.encode_words([w])[w] for w in words}
+    model.usable = Counting(model.usable)
+    assert model.encode_words(words) == want and Counting.asked == 0
+    model.usable = dict(model.usable)
+    assert pickle.loads(pickle.dumps(model)).ends == {}
+    assert [model.pieces[k] for _, k, _ in model.end_of("▁qstr")[0]] == [p for p in ("▁qstr", "qstr", "str", "tr", "r") if p in model.usable]
+    encoder = pieces.Encoder(model)
+    assert encoder(["a b  a\nb", None, " a", "b"]) == [[k for w in words_ for k in model.encode_words([w])[w]] for words_ in (["▁a", "▁b", "▁▁a", "\n", "b"], [], ["▁▁a"], ["▁b"])]
